@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from flowtrace.llm import ann, chat, mixing, packing, quality, sharding, topk
+from flowtrace.llm import ann, chat, induced, mixing, packing, prefix_trees, quality, sharding, topk
 from flowtrace.llm.common import table
 
 
@@ -35,18 +35,26 @@ def op6_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"), packing.vocabulary())
 
 
+def op7_prefix_suffix_trees(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return prefix_trees.dedup_digests(table(spark, sf_dir, "documents"))
+
+
 def op8_rule_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     rows = quality.scored(docs, quality.train(docs, table(spark, sf_dir, "labels")))
     return rows.select("doc_id", quality.held_out().alias("held_out"), "score", (F.col("score") >= 0.3).cast("int").alias("predicted"))
 
 
+def op9_induced_suffix_array(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return induced.dedup_digests(table(spark, sf_dir, "documents"))
+
+
 def op10_inverted_file(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ann.search(table(spark, sf_dir, "embeddings"), 100, 10)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    own = [op2_chat_formatting, op3_hypergeometric_shards, op4_temperature_mixing, op5_exact_top_k, op6_best_fit_packing, op8_rule_classifier, op10_inverted_file]
+    own = [op2_chat_formatting, op3_hypergeometric_shards, op4_temperature_mixing, op5_exact_top_k, op6_best_fit_packing, op7_prefix_suffix_trees, op8_rule_classifier, op9_induced_suffix_array, op10_inverted_file]
     return {f.__name__: f for f in own}
 
 
