@@ -7,10 +7,14 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from flowtrace.llm import ann, chat, induced, mixing, packing, prefix_trees, quality, sharding, topk
+from flowtrace.llm import ann, chat, induced, mixing, packing, parity, prefix_trees, quality, sharding, topk
 from flowtrace.llm.common import table
 
 
+def op1_parity_sketch_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return parity.join(table(spark, sf_dir, "documents")).select("doc_id", "n_shingles", "component_id")
+
+
 def op2_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
     probe = "\\### Assistant: </turn> ok"
     rows = table(spark, sf_dir, "conversations").select(F.col("conv_id").cast("long").alias("conv_id"), F.col("turn").cast("long").alias("turn"), "role", "text")
@@ -54,7 +58,7 @@ def op10_inverted_file(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    own = [op2_chat_formatting, op3_hypergeometric_shards, op4_temperature_mixing, op5_exact_top_k, op6_best_fit_packing, op7_prefix_suffix_trees, op8_rule_classifier, op9_induced_suffix_array, op10_inverted_file]
+    own = [op1_parity_sketch_join, op2_chat_formatting, op3_hypergeometric_shards, op4_temperature_mixing, op5_exact_top_k, op6_best_fit_packing, op7_prefix_suffix_trees, op8_rule_classifier, op9_induced_suffix_array, op10_inverted_file]
     return {f.__name__: f for f in own}
 
 
