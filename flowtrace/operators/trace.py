@@ -40,7 +40,7 @@ class TraceResult:
         on = self.states.select("target", F.col("system_id").alias("node"), *self.dims).join(self.facts, ["node", *self.dims])
         flags = on.groupBy("target", F.col("node").alias("system_id")).agg(F.max(F.col("next") == F.col("node")).alias("c"), F.max(F.col("next") != F.col("node")).alias("fed"))
         out = own.join(flags, ["target", "system_id"], "left")
-        return out.select("target", "system_id", "hop", "n_combos", F.coalesce("c", F.lit(False)).alias("is_creator"), ~F.coalesce("fed", F.lit(False)).alias("is_terminal"))
+        return out.select("target", "system_id", "hop", "n_combos", F.coalesce("c", F.lit(False)).alias("is_creator"), (~F.coalesce("fed", F.lit(False))).alias("is_terminal"))
 
     def edges(self) -> DataFrame:
         """(target, src, dst, n_combos): edges with a combination whose far end is reached."""

@@ -64,6 +64,10 @@ class Template:
         return F.concat(*parts)
 
 
+def _triples(objects: Column, subject: Column, predicate: str, prefix: str) -> Column:
+    return F.transform(objects, lambda o: F.struct(subject.alias("s"), F.lit(predicate).alias("p"), F.concat(F.lit(prefix), o).alias("o")))
+
+
 def ingest(rows: DataFrame, templates: Sequence[Template]) -> DataFrame:
     """All templates in one pass over ``rows``: each row makes an array of triples, which is unfolded."""
     made = []
@@ -73,7 +77,7 @@ def ingest(rows: DataFrame, templates: Sequence[Template]) -> DataFrame:
             for f in transforms:
                 value = f(value)
             many = value if any(getattr(f, "__qualname__", "").startswith("T.split") for f in transforms) else F.array(value)
-            made.append(F.transform(many, lambda o, s=t.subject_column(), p=predicate, x=prefix: F.struct(s.alias("s"), F.lit(p).alias("p"), F.concat(F.lit(x), o).alias("o"))))
+            made.append(_triples(many, t.subject_column(), predicate, prefix))
     out = rows.select(F.explode(F.flatten(F.array(*[F.coalesce(m, F.array().cast("array<struct<s:string,p:string,o:string>>")) for m in made]))).alias("t")).select("t.*")
     return out.where("s is not null and o is not null and trim(o) <> ''").distinct()
 

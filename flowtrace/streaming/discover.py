@@ -66,7 +66,6 @@ def stale(found: DataFrame, ttl_ms: int = 3 * 86_400_000) -> DataFrame:
         newest = max(newest, state.get[0]) if state.exists else newest
         state.update((newest,))
         state.setTimeoutTimestamp(max(newest + ttl_ms, state.getCurrentWatermarkMs() + 1))
-        yield pd.DataFrame({"src": [], "dst": [], "status": [], "last_seen": []}).astype({"last_seen": "datetime64[ns]"})
 
     shape = "src string, dst string, status string, last_seen timestamp"
     return found.groupBy("src", "dst").applyInPandasWithState(run, shape, "seen long", "append", "EventTimeTimeout")

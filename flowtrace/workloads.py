@@ -261,7 +261,7 @@ def _paths(s: SparkSession, d: str) -> DataFrame:
 
 
 add("trace_paths", _paths, f"""WITH RECURSIVE {R.SQL_LADDER}, p AS (SELECT DISTINCT ['C7'] path, {C3} FROM facts WHERE dst = 'C7' UNION SELECT list_append(p.path, x.src), x.concept, x.business, x.product FROM p JOIN facts x ON x.dst = p.path[-1] AND x.concept = p.concept AND x.business = p.business AND x.product = p.product
-WHERE NOT list_contains(p.path, x.src) OR (x.src = p.path[-1] AND len(list_filter(p.path, y -> y = x.src)) = 1)) SELECT 'C7' target, array_to_string(path, '>') path, count(*) n_combos FROM p GROUP BY ALL""")
+WHERE NOT list_contains(p.path, x.src) OR (x.src = p.path[-1] AND (len(p.path) = 1 OR p.path[-2] <> x.src))) SELECT 'C7' target, array_to_string(path, '>') path, count(*) n_combos FROM p GROUP BY ALL""")
 add("trace_edges", lambda s, d: trace.trace(saved(R.ladder(s, d)), ["C7"]).edges(), _sql_trace(R.SQL_LADDER, "'C7'") + f" SELECT st.target, x.src, x.dst, count(*) n_combos FROM st JOIN facts x ON x.dst = st.system_id AND x.concept = st.concept AND x.business = st.business AND x.product = st.product GROUP BY ALL")
 
 
