@@ -1,4 +1,4 @@
-"""Shared pieces of the training-data operators: a scratch area in the shared folder, skew-proof ranks, hashing kernels.
+"""Shared pieces of the training-data operators: skew-proof ranks and hashing kernels.
 
 Rows are told apart by ``row_key`` (a hash of doc_id and text), never by doc_id alone: repeated rows, null ids and
 two texts under one id all keep a defined meaning that way.
@@ -6,9 +6,6 @@ two texts under one id all keep a defined meaning that way.
 
 from __future__ import annotations
 
-import gc
-import tempfile
-import uuid
 from collections.abc import Iterator
 
 import numpy as np
@@ -16,6 +13,10 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from flowtrace.plans.scratch import Scratch, local_table
+
+__all__ = ["Scratch", "local_table"]
+
 WHITE = np.zeros(256, dtype=bool)
 WHITE[[0x20, *range(0x09, 0x0E)]] = True
 LOWER = np.arange(256, dtype=np.uint8)
@@ -24,36 +25,6 @@ _BASE = np.uint64(0x9E3779B97F4A7C55)
 _U = np.uint64
 
 
-class Scratch:
-    """Written tables below ``spark.checkpoint.dir``: they cut lineage and outlive lost executors."""
-
-    def __init__(self, spark: SparkSession):
-        root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-        if not root:  # tests and single machines only
-            root = tempfile.gettempdir() + "/flowtrace-scratch"
-        self.spark, self.root = spark, f"{root.rstrip('/')}/flowtrace-{uuid.uuid4().hex}"
-        self.codec = "zstd"
-
-    def save(self, df: DataFrame, name: str) -> DataFrame:
-        path = f"{self.root}/{name}"
-        df.write.option("compression", self.codec).mode("overwrite").parquet(path)
-        del df
-        self.release()
-        return self.spark.read.schema(self.spark.read.parquet(path).schema).parquet(path)
-
-    def drop(self, *names: str) -> None:
-        """Deletes tables that no later step reads."""
-        jvm, conf = self.spark._jvm, self.spark._jsc.hadoopConfiguration()
-        for name in names:
-            path = jvm.org.apache.hadoop.fs.Path(f"{self.root}/{name}")
-            path.getFileSystem(conf).delete(path, True)
-
-    def release(self) -> None:
-        """Lets Spark remove shuffle files of plans that are no longer referenced."""
-        gc.collect()
-        self.spark._jvm.System.gc()
-
-
 def partitions(spark: SparkSession) -> int:
     return max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
 
@@ -87,13 +58,6 @@ def ranked(df: DataFrame, keys: list[str], order: list[Column], out: str, salt:
     return running(df, keys, order, F.lit(1), out, salt, spread)
 
 
-def local_table(spark: SparkSession, rows: list[dict], schema: str) -> DataFrame:
-    """A small driver-made table as one JSON literal: it stays a plain projection, without Python on the executors."""
-    import json
-
-    return spark.range(1).select(F.explode(F.from_json(F.lit(json.dumps(rows)), f"array<struct<{schema}>>")).alias("x")).select("x.*")
-
-
 def mix(x: np.ndarray) -> np.ndarray:
     """A bijective scrambler of 64-bit words."""
     x = x ^ (x >> _U(32))
