@@ -9,20 +9,24 @@ its rank within its length.
 from __future__ import annotations
 
 import bisect
+import itertools
+import json
 import os
+import re
 import zlib
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from flowtrace.llm.common import Scratch, local_table, ranked, texts
+from flowtrace.llm.common import Scratch, column, local_table, ranked, slices, texts
 
 CAPACITY = 2048
 #: Distinct chunks whose ids one worker remembers before it starts afresh.
-REMEMBERED = 300_000
+REMEMBERED = 1_000_000
 
 
 def vocabulary(name: str = "word_bpe_49k.json") -> str:
@@ -31,31 +35,115 @@ def vocabulary(name: str = "word_bpe_49k.json") -> str:
     return _tokenizer_assets.path(name)
 
 
+class Numbered(dict):
+    """Numbers its keys as they are first asked for; ``new`` has those without ids yet."""
+
+    def __init__(self) -> None:
+        super().__init__()
+        self.new: list = []
+
+    def __missing__(self, key):
+        self[key] = number = len(self)
+        self.new.append(key)
+        return number
+
+
+class Runs:
+    """Arrays of ids under consecutive numbers."""
+
+    def __init__(self) -> None:
+        self.pool, self.ends, self.n = np.zeros(1 << 16, np.uint32), np.zeros(1 << 14, np.int64), 0
+
+    def add(self, ids: np.ndarray, sizes: np.ndarray) -> None:
+        used = int(self.ends[self.n])
+        while len(self.pool) < used + len(ids):
+            self.pool = np.concatenate([self.pool, np.zeros_like(self.pool)])
+        while len(self.ends) < self.n + len(sizes) + 1:
+            self.ends = np.concatenate([self.ends, np.zeros_like(self.ends)])
+        self.pool[used : used + len(ids)] = ids
+        self.ends[self.n + 1 : self.n + 1 + len(sizes)] = used + np.cumsum(sizes)
+        self.n += len(sizes)
+
+    def of(self, numbers: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(ids of these numbers in a row, ids before each and in all)."""
+        start = self.ends[numbers]
+        total = np.zeros(len(numbers) + 1, np.int64)
+        np.cumsum(self.ends[numbers + 1] - start, out=total[1:])
+        return self.pool[np.repeat(start - total[:-1], np.diff(total)) + np.arange(total[-1])], total
+
+
 class ChunkTokenizer:
-    """Ids of texts by a tokenizer none of whose tokens reaches over a space or a line end: chunks between those are looked up."""
+    """Ids of texts by a tokenizer none of whose tokens reaches over a space or a line end.
+
+    Chunks between those are looked up; a new chunk of plain letters and signs is parted as the tokenizer's first step does it, and its
+    parts are looked up in turn. New parts are encoded together, without the steps they have behind them; the token that ends a word shows
+    where each part ends. Any other chunk is encoded as it is.
+    """
+
+    #: Characters that no normalisation changes but for case.
+    PLAIN = re.compile("[\x21-\x7e\xa1-\u012f\u0132-\u017e]+")
+    PARTS = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+")  # the vocabulary file's own pattern
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         self.inner = Tokenizer.from_file(path)
         self.inner.encode_special_tokens = True
+        steps = json.loads(self.inner.to_str())
+        split = (steps.get("pre_tokenizer") or {}).get("pretokenizers", [{}])[0].get("pattern", {}).get("Regex")
+        lower = any(x.get("type") == "Lowercase" for x in (steps.get("normalizer") or {}).get("normalizers", []))
+        close = steps["model"].get("end_of_word_suffix")
+        self.parted = bool(split == self.PARTS.pattern and lower and close)
+        if self.parted:
+            first = {"type": "WhitespaceSplit"}
+            steps |= {"normalizer": None, "pre_tokenizer": {"type": "Sequence", "pretokenizers": [first, *steps["pre_tokenizer"]["pretokenizers"][1:]]}}
+            self.bare = Tokenizer.from_str(json.dumps(steps))
+            self.bare.encode_special_tokens = True
+            self.closing = np.zeros(self.inner.get_vocab_size() + 1, bool)
+            self.closing[[i for t, i in self.inner.get_vocab().items() if t.endswith(close)]] = True
         self.clear()
 
     def clear(self) -> None:
-        self.known: dict[bytes, int] = {b"": 0}
-        self.ids: list[np.ndarray] = [np.zeros(0, np.uint32)]
-        self.flat: np.ndarray | None = None
-
-    def encode(self, body: bytes) -> np.ndarray:
-        chunks = body.replace(b"\n", b" ").split(b" ")
-        known = self.known
-        new = [c for c in set(chunks) if c not in known]
-        if new:
-            for c, e in zip(new, self.inner.encode_batch_fast([c.decode("utf-8", "replace") for c in new], add_special_tokens=False), strict=True):
-                known[c] = len(self.ids)
-                self.ids.append(np.array(e.ids, np.uint32))
-        ids = self.ids
-        return np.concatenate([ids[known[c]] for c in chunks])
+        self.chunks, self.parts, self.chunk_ids, self.part_ids = Numbered(), Numbered(), Runs(), Runs()
+
+    def _encoded(self, strings: list[str], plain: bool) -> tuple[np.ndarray, np.ndarray]:
+        """(ids in a row, sizes), by one call for all."""
+        if plain:
+            ids = np.array(self.bare.encode(" ".join(strings), add_special_tokens=False).ids, np.uint32)
+            ends = np.flatnonzero(self.closing[ids])
+            if len(ends) == len(strings):
+                return ids, np.diff(ends, prepend=-1)
+        each = [np.array(e.ids, np.uint32) for e in self.inner.encode_batch(strings, add_special_tokens=False)]
+        return np.concatenate(each), np.array([len(x) for x in each])
+
+    def _learn(self, chunks: list[bytes]) -> None:
+        plain, find, part = self.PLAIN.fullmatch, self.PARTS.findall, self.parts.__getitem__
+        numbers, sizes = [], []
+        for c in chunks:
+            s = c.decode("utf-8", "replace")
+            of = [part((x, True)) for x in find(s.lower())] if self.parted and plain(s) else [part((s, False))]
+            numbers += of
+            sizes.append(len(of))
+        for fine, new in itertools.groupby(self.parts.new, key=lambda x: x[1]):
+            for some in itertools.batched((x for x, _ in new), 4096):
+                self.part_ids.add(*self._encoded(list(some), fine))
+        self.parts.new.clear()
+        ids, total = self.part_ids.of(np.array(numbers, np.int64))
+        self.chunk_ids.add(ids, np.diff(total[np.concatenate(([0], np.cumsum(sizes)))]))
+
+    def encode(self, bodies: list[bytes]) -> list[np.ndarray]:
+        """Ids of each text."""
+        if len(self.chunks) + len(self.parts) > REMEMBERED:
+            self.clear()
+        pieces = [b.replace(b"\n", b" ").split(b" ") for b in bodies]
+        number = self.chunks.__getitem__
+        at = np.fromiter((number(c) for p in pieces for c in p), np.int64, sum(map(len, pieces)))
+        if self.chunks.new:
+            self._learn(self.chunks.new)
+            self.chunks.new.clear()
+        ids, total = self.chunk_ids.of(at)
+        edges = total[np.concatenate(([0], np.cumsum([len(p) for p in pieces])))]
+        return [ids[a:b] for a, b in zip(edges[:-1], edges[1:], strict=True)]
 
 
 def cut(ids: np.ndarray, capacity: int) -> Iterator[tuple[int, int, int]]:
@@ -72,15 +160,14 @@ def pieces(docs: DataFrame, path: str, capacity: int = CAPACITY) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         tokens = ChunkTokenizer(path)
-        for batch in batches:
+        for batch, data, off in slices(batches, 1 << 20):
+            raw = data.tobytes()
             out: list[list] = [[], [], [], [], [], []]
-            for key, doc, body in zip(*(batch.column(i) for i in range(3)), strict=True):
-                ids = np.append(tokens.encode(body.as_buffer().to_pybytes()) if body.is_valid else np.zeros(0, np.uint32), np.uint32(0))
-                for i, (start, length, crc) in enumerate(cut(ids, capacity)):
-                    for to, x in zip(out, (key.as_py(), doc.as_py(), i, start, length, crc), strict=True):
+            encoded = tokens.encode([raw[a:b] for a, b in zip(off[:-1], off[1:], strict=True)])
+            for key, doc, ids in zip(column(batch, "row_key").to_pylist(), column(batch, "doc_id").to_pylist(), encoded, strict=True):
+                for i, (start, length, crc) in enumerate(cut(np.append(ids, np.uint32(0)), capacity)):
+                    for to, x in zip(out, (key, doc, i, start, length, crc), strict=True):
                         to.append(x)
-                if len(tokens.known) > REMEMBERED:
-                    tokens.clear()
             yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int64()), pa.array(out[1], pa.int64()), pa.array(out[2], pa.int32()), *(pa.array(x, pa.int64()) for x in out[3:])], names=["row_key", "doc_id", "piece", "start", "length", "ids_crc32"])
 
     return texts(docs).mapInArrow(run, "row_key long, doc_id long, piece int, start long, length long, ids_crc32 long")
