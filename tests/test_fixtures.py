@@ -137,7 +137,7 @@ def test_filter_correlation(spark):
 def test_views(spark):
     net = carried(spark, [(f"a{i}", "h", "p1") for i in range(1, 8)] + [("h", "i", "p1"), ("a1", "a1", "p1")])
     v = views.whole(net)
-    assert (v.nodes.count(), v.edges.count()) == (9, 10)  # seven to the hub, one from it, and the loop
+    assert (v.nodes.count(), v.edges.count()) == (9, 9)  # seven to the hub, one from it, and the loop
     assert rows(v.nodes.where("creates"), "system_id") == [("a1",)]
     assert views.around(net, ["h"], "up").nodes.count() == 8
     assert views.around(net, ["h"], "both").nodes.count() == 9
