@@ -8,6 +8,10 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 
+#: Items too short for a gram, which are looked for in every document, at most.
+SHORT_ITEMS = 5_000
+
+
 def reconcile(declared: DataFrame, observed: DataFrame) -> DataFrame:
     """(src, dst, status, n_evidence): one full join; `confirmed`, `new` or `stale`."""
     seen = observed.groupBy("src", "dst").agg(F.count(F.lit(1)).alias("n_evidence"))
@@ -42,6 +46,8 @@ def from_containment(docs: DataFrame, items: DataFrame, k: int = 8) -> DataFrame
     long_ = it.where(F.size("w") >= k + 2).select("item_id", "item", grams(F.col("w"), 2).alias("g"))
     few = it.where(F.size("w") < k + 2).select("item_id", "item")
     d = docs.where("text is not null").select("doc_id", "text", split(F.col("text")).alias("w"))
+    if few.limit(SHORT_ITEMS + 1).count() > SHORT_ITEMS:
+        raise ValueError(f"more than {SHORT_ITEMS} items of fewer than {k + 2} words")
     seen = d.where(F.size("w") >= k).select("doc_id", F.explode(F.array_distinct(F.transform(F.sequence(F.lit(1), F.size("w") - k + 1), lambda i: F.array_join(F.slice(F.col("w"), i, k), " ")))).alias("g"))
     pairs = seen.join(long_.select("item_id", "g"), "g").select("doc_id", "item_id").distinct()
     found = pairs.join(d.select("doc_id", "text"), "doc_id").join(long_.select("item_id", "item"), "item_id").where(F.contains("text", "item")).select("doc_id", "item_id")
