@@ -15,6 +15,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from flowtrace.functions.codec import Codec, numbered
 from flowtrace.operators.network import Network
 from flowtrace.plans.fixpoint import Rounds, fixpoint
 from flowtrace.plans.scratch import Scratch
@@ -94,6 +95,24 @@ def trace(net: Network, targets: Sequence[str] | DataFrame, direction: str = "up
     return TraceResult(net, direction, rounds.states, facts, rounds)
 
 
+def packed(net: Network, scratch: Scratch | None = None) -> tuple[Network, Codec, DataFrame]:
+    """The network with each combination packed into one bigint, the codec, and the dictionary (dim, leaf_id, number)."""
+    facts, leaves = net.combos(), None
+    scratch = scratch or Scratch(facts.sparkSession)
+    for d in net.dims:
+        part = facts.select(F.lit(d).alias("dim"), F.col(d).alias("leaf_id")).distinct()
+        leaves = part if leaves is None else leaves.unionByName(part)
+    numbers = scratch.save(numbered(leaves), "numbers", release=False)
+    codec = Codec.of(numbers, net.dims)
+    return Network(("combo",), facts=scratch.save(codec.encode(facts, numbers), "packed", release=False)), codec, numbers
+
+
+def trace_packed(net: Network, targets: Sequence[str] | DataFrame, direction: str = "up", **options) -> DataFrame:
+    """States (target, system_id, dims, hop) of a trace that ran on packed combinations."""
+    small, codec, numbers = packed(net)
+    return codec.decode(trace(small, targets, direction, **options).states, numbers)
+
+
 def trace_paths(net: Network, target: str, direction: str = "up", max_paths: int = 10_000, scratch: Scratch | None = None) -> DataFrame:
     """The literal form: (target, path, n_combos, status) for every path looked at, `kept`, `empty` or `loop`.
 

@@ -481,3 +481,45 @@ def _measures(s: SparkSession, d: str) -> DataFrame:
 
 
 add("trace_rounds", _measures)
+
+# --- further measures ---------------------------------------------------------------------------------------------------
+add("trace_packed", lambda s, d: trace.trace_packed(saved(R.ladder(s, d)), ["C7"]).groupBy("target", "system_id").agg(F.count(F.lit(1)).alias("n_combos")), _sql_trace(R.SQL_LADDER, "'C7'") + _COUNT)
+
+
+def _packed_and_back(s: SparkSession, d: str) -> DataFrame:
+    small, codec, numbers = trace.packed(R.exchange(s, d))
+    return codec.decode(small.combos(), numbers).select("src", "dst", "concept", "product")
+
+
+add("codec_roundtrip", _packed_and_back, f"WITH {R.SQL_EXCHANGE} SELECT src, dst, concept, product FROM facts")
+add("view_isolated", lambda s, d: views.whole(saved(R.paper_shape(s, d))).nodes.where("n_in = 0 and n_out = 0 and not creates").groupBy("node_type").agg(F.count(F.lit(1)).alias("n")), f"WITH {R.SQL_PAPER_SHAPE} SELECT CASE substr(system_id, 1, 1) WHEN 'C' THEN 'report' WHEN 'S' THEN 'external' ELSE 'model' END node_type, count(*) n FROM sys WHERE system_id NOT IN (SELECT src FROM facts UNION SELECT dst FROM facts) GROUP BY 1")
+add("discover_share", lambda s, d: _reconciled(s, d).groupBy("status").agg(F.count(F.lit(1)).alias("n")), f"""{_RL} SELECT CASE WHEN a.src IS NULL THEN 'new' WHEN b.src IS NULL THEN 'stale' ELSE 'confirmed' END status, count(*) n
+FROM (SELECT DISTINCT src, dst FROM q WHERE od < TIMESTAMP '1998-07-01') a FULL JOIN (SELECT DISTINCT src, dst FROM q WHERE od >= TIMESTAMP '1998-01-01') b ON a.src = b.src AND a.dst = b.dst GROUP BY 1""")
+add("trace_path_status", lambda s, d: trace.trace_paths(saved(R.ladder(s, d)), "C7").groupBy("status").agg(F.count(F.lit(1)).alias("n_paths")))
+
+
+def _hll_error(s: SparkSession, d: str) -> DataFrame:
+    """Estimated against exact reach, per system, in thousandths of the exact one."""
+    net = saved(R.exchange(s, d))
+    exact = trace.critical(net, 25, "reach").select("system_id", F.col("value").alias("exact"))
+    about = trace.critical(net, 25, "reach_hll").select("system_id", F.col("value").alias("about"))
+    return exact.join(about, "system_id").select("system_id", "exact", "about", F.round(1000 * (F.col("about") - F.col("exact")) / F.col("exact")).cast("long").alias("error_per_mille"))
+
+
+add("critical_reach_error", _hll_error)
+add("stream_windows", lambda s, d: live.drained(live.windowed(live.events_stream(s, d).select(F.col("event_type").alias("src"), F.lit("log").alias("dst"), "ts")), "windows").groupBy("src", "dst").agg(F.count(F.lit(1)).alias("n_windows")))
+
+
+def _latency(s: SparkSession, d: str) -> DataFrame:
+    """Milliseconds and rows of one query as four, as one plan, as parallel jobs and as serial jobs."""
+    import time
+
+    net, rows = saved(R.exchange(s, d)), []
+    for name, how in (("one_plan", {}), ("parallel_jobs", {"single_plan": False}), ("serial_jobs", {"single_plan": False, "parallel": False})):
+        began = time.time()
+        n = fusion.run(fusion.partition(_pairs(net), "src", 4), ["src", "dst", "n_combos"], **how).count()
+        rows.append({"how": name, "queries": 4, "fused_rows": n, "ms": round(1000 * (time.time() - began))})
+    return local_table(s, rows, "how:string,queries:bigint,fused_rows:bigint,ms:bigint")
+
+
+add("fusion_latency", _latency)
