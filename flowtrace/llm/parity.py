@@ -9,7 +9,8 @@ with one token, and in the last resort its empty ones, to others in the same pos
 
 Candidates are compared by a second, narrow parity sketch (Hamming distance against the same bound) and then verified on the
 tokens. Documents with equal sets are one class throughout. Within a key, links to the key's smallest member come first; what
-they connect needs no more pairs, and only pairs between different components of a key are looked at further, in blocks.
+they connect needs no more pairs. Then members of one key in different components are compared in blocks: at first each with its
+nearest by sketch alone, as long as that joins components, and at last all pairs that are left. Pairs inside a component are never made.
 """
 
 from __future__ import annotations
@@ -27,6 +28,8 @@ from flowtrace.llm.common import LOWER, Scratch, column, components, grams, mix,
 _U = np.uint64
 #: Members of a key that one block of pairs holds.
 BLOCK = 512
+#: Rounds of nearest pairs before all pairs that are left.
+NEAREST = 3
 _KEY = np.dtype([("low", "<u4"), ("high", "<u2"), ("sid", "<i8")])
 
 
@@ -72,12 +75,12 @@ def band_of(size: np.ndarray) -> np.ndarray:
 
 
 def sketches(tokens: np.ndarray, before: np.ndarray) -> list[bytes | None]:
-    """Parity of tokens by bit, 4 * 2^band bits; halves of a sketch, XORed, are the sketch of the band below."""
+    """Parity of tokens by bit, 8 * 2^band bits; halves of a sketch, XORed, are the sketch of the band below."""
     size = np.diff(before)
     bits = mix(tokens ^ _U(0x2545F4914F6CDD1D))
     out: list[bytes | None] = []
     for i, band in enumerate(band_of(size)):
-        m = 4 << int(band)
+        m = 8 << int(band)
         at = (bits[before[i] : before[i + 1]] & _U(m - 1)).astype(np.int64)
         out.append(np.packbits((np.bincount(at, minlength=max(m, 8)) & 1).astype(np.uint8)).tobytes() if size[i] else None)
     return out
@@ -224,8 +227,11 @@ def near(pairs: DataFrame, sketched: DataFrame) -> DataFrame:
     return both.mapInPandas(run, "a long, b long")
 
 
-def across(rows: DataFrame, tasks: int) -> DataFrame:
-    """Pairs (a, b) of one group with different labels whose sizes and sketches allow a link; rows: grp, size, sid, label, n, sketch."""
+def across(rows: DataFrame, tasks: int, nearest: bool) -> DataFrame:
+    """Pairs (a, b) of one group with different labels whose sizes and sketches allow a link; rows: grp, size, sid, label, n, sketch, asks.
+
+    ``nearest``: for each row that asks, and each block, the member with the least distance, so no more pairs than documents.
+    """
     blocks = F.ceil(F.col("size") / BLOCK).cast("int")
     own = F.pmod(F.xxhash64("sid"), blocks).cast("int")
     cut = rows.withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1)))
@@ -238,16 +244,20 @@ def across(rows: DataFrame, tasks: int) -> DataFrame:
             s = np.stack([folded(x, to) for x in g["sketch"]])
             sid, label, n, block = g["sid"].to_numpy(), g["label"].to_numpy(), g["n"].to_numpy(), g["own"].to_numpy()
             mixed = block.min() != block.max()
-            for i in range(len(g) - 1):
-                j = np.arange(i + 1, len(g))
+            for i in np.flatnonzero(g["asks"].to_numpy()) if nearest else range(len(g)):
+                j = np.arange(0 if nearest else i + 1, len(g))
                 j = j[(label[j] != label[i]) & (5 * n[j] >= 4 * n[i]) & (5 * n[i] >= 4 * n[j])]
                 if mixed:
                     j = j[block[j] != block[i]]
-                j = j[np.bitwise_count(s[j] ^ s[i]).sum(1, dtype=np.int64) * 9 <= n[j] + n[i]]
+                far = np.bitwise_count(s[j] ^ s[i]).sum(1, dtype=np.int64)
+                fits = far * 9 <= n[j] + n[i]
+                j = j[fits]
+                if nearest and len(j):
+                    j = j[[int(np.argmin(far[fits] / (n[j] + n[i])))]]
                 out += [(min(sid[i], x), max(sid[i], x)) for x in sid[j]]
         return pd.DataFrame(out, columns=["a", "b"]).drop_duplicates() if out else pd.DataFrame({"a": np.zeros(0, np.int64), "b": np.zeros(0, np.int64)})
 
-    packed = cut.select("cell", "own", "sid", "label", "n", "sketch", F.pmod(F.xxhash64("cell"), F.lit(tasks)).alias("task"))
+    packed = cut.select("cell", "own", "sid", "label", "n", "sketch", "asks", F.pmod(F.xxhash64("cell"), F.lit(tasks)).alias("task"))
     return packed.groupBy("task").applyInPandas(run, "a long, b long").distinct()
 
 
@@ -308,16 +318,33 @@ def join(docs: DataFrame, n: int = 5, scratch: Scratch | None = None) -> DataFra
     tokens = scratch.save(tokens_of(docs, reps.join(wanted, "sid").select("row_key"), n), "tokens")
     links = scratch.save(verified(first, tokens), "links")
     labels = components(scratch, links, "cc1")
-    more = held.where("size > 2").select("grp", "size", "sid").join(labels.select(F.col("node").alias("sid"), "root"), "sid", "left").withColumn("label", F.coalesce("root", "sid"))
-    more = scratch.save(more.select("grp", "size", "sid", "label"), "labelled")
-    split = more.groupBy("grp").agg(F.min("label").alias("x"), F.max("label").alias("y")).where("x <> y").select("grp")
-    second = scratch.save(across(more.join(split, "grp", "left_semi").join(sketched, "sid"), tasks), "second")
     checked = first.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
-    second = second.join(checked, ["a", "b"], "left_anti")
-    new = scratch.save(verified(second, tokens), "links2")
-    if not new.isEmpty():
-        labels = components(scratch, links.union(new), "cc2")
-    scratch.drop("first", "second", "tokens", "members", "sketches", "labelled")
+    wide = held.where("size > 2").select("grp", "size", "sid")
+
+    def further(k: int, nearest: bool) -> tuple[DataFrame, DataFrame]:
+        """(pairs looked at, links) between components that share a key."""
+        more = wide.join(labels.select(F.col("node").alias("sid"), "root"), "sid", "left").withColumn("label", F.coalesce("root", "sid"))
+        more = scratch.save(more.select("grp", "size", "sid", "label"), f"labelled{k}")
+        split = more.groupBy("grp").agg(F.min("label").alias("x"), F.max("label").alias("y")).where("x <> y").select("grp")
+        open_ = more.join(split, "grp", "left_semi")
+        order = F.struct(F.col("size") if k == 0 else F.xxhash64("grp", "sid", F.lit(k)), "grp")  # a document asks in one group, at first its largest
+        asked = open_.groupBy("sid").agg(F.max(order).alias("best")).select("sid", F.col("best.grp").alias("ask"))
+        found = across(open_.join(asked, "sid").withColumn("asks", F.col("grp") == F.col("ask")).join(sketched, "sid"), tasks, nearest)
+        pairs = scratch.save(found.join(checked, ["a", "b"], "left_anti"), f"pairs{k}")
+        return pairs, scratch.save(verified(pairs, tokens), f"links{k}")
+
+    for k in range(NEAREST + 1):
+        pairs, new = further(k, k < NEAREST)
+        if k < NEAREST and new.isEmpty():
+            pairs, new = further(NEAREST, False)
+            k = NEAREST
+        checked = checked.union(pairs)
+        if not new.isEmpty():
+            links = links.union(new)
+            labels = components(scratch, links, f"cc{k}-")
+        if k == NEAREST:
+            break
+    scratch.drop("first", "tokens", "members", "sketches", *[f"{x}{k}" for x in ("labelled", "pairs") for k in range(NEAREST + 1)])
     rooted = reps.join(labels.select(F.col("node").alias("sid"), "root"), "sid", "left").select("sid", "least", F.coalesce("root", "sid").alias("root"))
     least = rooted.groupBy("root").agg(F.min("least").alias("component"))
     found = rooted.join(least, "root").select("sid", "component")
@@ -325,9 +352,9 @@ def join(docs: DataFrame, n: int = 5, scratch: Scratch | None = None) -> DataFra
 
 
 def one_of_each(docs: DataFrame, n: int = 5, scratch: Scratch | None = None) -> DataFrame:
-    """``docs`` less the rows whose component has a row with a smaller id; of repeated rows of one document one stays.
+    """``docs`` less the documents whose component has one with a smaller id; repeated rows (same id, same text) are one document.
 
-    Rows without words are kept, all of them. Rows with null ids go only if their component has an id.
+    Documents without words stay. Those with null ids go only if another of their component stays.
     """
     found = join(docs, n, scratch).where("n_shingles > 0").withColumn("rank_key", F.struct(F.coalesce("doc_id", F.lit(2**63 - 1)), "row_key"))
     best = found.groupBy("component_id", "set_id").agg(F.min("rank_key").alias("k"))  # sets first: copies of one text combine early
@@ -335,4 +362,4 @@ def one_of_each(docs: DataFrame, n: int = 5, scratch: Scratch | None = None) ->
     gone = found.select(F.col("row_key").alias("__key")).distinct().join(best, "__key", "left_anti")
     keyed_docs = docs.withColumn("__key", F.xxhash64("doc_id", "text"))
     rest = keyed_docs.join(gone, "__key", "left_anti")
-    return rest.select(*docs.columns)
+    return rest.dropDuplicates(["__key"]).select(*docs.columns)
