@@ -65,7 +65,9 @@ def dedup_digests(docs: DataFrame, kind: Windows = WORDS, scratch: Scratch | Non
 
 def deduplicated(docs: DataFrame, kind: Windows = WORDS, scratch: Scratch | None = None) -> DataFrame:
     """``docs`` with repeated words removed from the texts that have any (kept words joined by one space); other texts stay as they are."""
+    scratch = scratch or Scratch(docs.sparkSession)
     _, less = removals(docs, kind, subtree, _as_is, lambda body, spans: (b" ".join(kept_words(body, spans)).decode("utf-8", "replace"),), "__text string", scratch)
+    scratch.drop("anchors")
     less = less.withColumnRenamed("row_key", "__key")
     out = docs.withColumn("__key", F.xxhash64("doc_id", "text")).join(less, "__key", "left")
     changed = {"text": F.coalesce("__text", "text")}

@@ -177,12 +177,12 @@ def meet(seen: DataFrame) -> DataFrame:
     return seen.where("kind = 0").select("bucket", "payload").groupBy("bucket").applyInPandas(run, "row_key long, payload binary")
 
 
-_CONTEXT = "row_key long, at int, ctx binary, prefix long, mult int, left binary, right binary, low int, high int, shift int"
+_CONTEXT = "row_key long, at binary, ctx binary, prefix long, mult int, left binary, right binary, low int, high int, shift int"
 
 
 def contexts(hits: DataFrame, kind: Windows) -> DataFrame:
-    """Rows with row_key: where a context stands. Rows without: a context of a part, with the windows ``low`` .. ``high`` symbols left of its anchor."""
-    types = {"row_key": pa.int64(), "at": pa.int32(), "ctx": pa.binary(), "prefix": pa.int64(), "mult": pa.int32(), "left": pa.binary(), "right": pa.binary(), "low": pa.int32(), "high": pa.int32(), "shift": pa.int32()}
+    """Rows with row_key: the places where a context stands in a document. Rows without: a context of a part, with the windows ``low`` .. ``high`` symbols left of its anchor."""
+    types = {"row_key": pa.int64(), "at": pa.binary(), "ctx": pa.binary(), "prefix": pa.int64(), "mult": pa.int32(), "left": pa.binary(), "right": pa.binary(), "low": pa.int32(), "high": pa.int32(), "shift": pa.int32()}
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known: dict[bytes, list] = {}
@@ -204,21 +204,19 @@ def contexts(hits: DataFrame, kind: Windows) -> DataFrame:
             a, first, last, h = anchors(sym, before, kind)
             at = np.flatnonzero(np.isin(a, want))
             doc = np.searchsorted(before, a, "right") - 1
-            rows: dict[str, list] = {"row_key": [], "at": [], "ctx": []}
+            stands: dict[tuple[int, bytes], list[int]] = {}
             for i in at:
                 s, lo, hi = int(a[i]), int(first[i]), int(last[i])
                 left, right = kind.cut(raw, starts, ends, lo, s), kind.cut(raw, starts, ends, s, hi + kind.length)
                 ctx = hashlib.blake2b(b"%d %d %d " % (s - hi, s - lo, len(left)) + left + right, digest_size=16).digest()
-                rows["row_key"].append(keys[doc[i]])
-                rows["at"].append(lo - int(before[doc[i]]))
-                rows["ctx"].append(ctx)
+                stands.setdefault((int(doc[i]), ctx), []).append(lo - int(before[doc[i]]))
                 if ctx in known:
                     known[ctx][1] += 1
                 else:
                     known[ctx] = [h[i].view(np.int64), 1, left, right, s - hi, s - lo]
                     held += len(left) + len(right) + 300
-            n = len(at)
-            yield _table(rows | {c: [None] * n for c in types if c not in rows}, types)
+            rows = {"row_key": [keys[d] for d, _ in stands], "ctx": [c for _, c in stands], "at": [np.array(x, "<i4").tobytes() for x in stands.values()]}
+            yield _table(rows | {c: [None] * len(stands) for c in types if c not in rows}, types)
             if held > 96 << 20:
                 yield flush()
                 held = 0
@@ -370,10 +368,12 @@ def removals(docs: DataFrame, kind: Windows, sort: Sorter, digest: Callable[[byt
     hits = scratch.save(texts(docs).drop("doc_id").join(places, "row_key"), "hits")
     found = scratch.save(contexts(hits, kind), "contexts")
     rows = found.where(F.col("row_key").isNull()).select("ctx", "prefix", "mult", "left", "right", "low", "high", "shift")
-    marked = scratch.save(groups(rows, kind, sort, scratch), "marks").groupBy("ctx").agg(F.collect_set("spans").alias("spans"))
-    stands = found.where(F.col("row_key").isNotNull()).select("row_key", "at", "ctx")
     tops = rows.groupBy("ctx").agg(F.max("high").alias("high"))
-    spans = stands.join(marked.join(tops, "ctx"), "ctx").groupBy("row_key").agg(F.collect_list(F.struct("at", "high", "spans")).alias("spans"))
+    marked = groups(rows, kind, sort, scratch).groupBy("ctx").agg(F.collect_set("spans").alias("spans")).join(tops, "ctx")
+    marked = scratch.save(marked, "marks")  # written, so that the next join has two plain sides and a context in very many documents is split
+    scratch.drop(*[f"{x}{k}" for x in ("hot", "rows") for k in range(8)])
+    stands = found.where(F.col("row_key").isNotNull()).select("row_key", "at", "ctx")
+    spans = stands.join(marked, "ctx").groupBy("row_key").agg(F.collect_list(F.struct("at", "high", "spans")).alias("spans"))
     fields = [x.split()[0] for x in shape.split(", ")]
     length = kind.length
 
@@ -384,8 +384,8 @@ def removals(docs: DataFrame, kind: Windows, sort: Sorter, digest: Callable[[byt
                 parts = []
                 for x in held.as_py():
                     pairs = np.frombuffer(b"".join(x["spans"]), "<i4").reshape(-1, 2)
-                    start = x["at"] + x["high"]
-                    parts.append(np.stack([start - pairs[:, 1], start - pairs[:, 0] + length], 1))
+                    start = np.frombuffer(x["at"], "<i4").astype(np.int64)[:, None] + x["high"]
+                    parts.append(np.stack([start - pairs[:, 1], start - pairs[:, 0] + length], 2).reshape(-1, 2))
                 r = np.concatenate(parts)
                 r = r[np.argsort(r[:, 0], kind="stable")]
                 top = np.maximum.accumulate(r[:, 1])
