@@ -121,10 +121,10 @@ def words(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray
     return h, starts, ends, np.searchsorted(starts, offsets)
 
 
-def slices(batches: Iterator[pa.RecordBatch], most: int = 3 << 20) -> Iterator[tuple[pa.RecordBatch, np.ndarray, np.ndarray]]:
-    """Small runs of rows with the bytes of column ``body`` and their offsets; a run has over ``most`` bytes only if one text has."""
+def slices(batches: Iterator[pa.RecordBatch], most: int = 3 << 20, name: str = "body") -> Iterator[tuple[pa.RecordBatch, np.ndarray, np.ndarray]]:
+    """Small runs of rows with the bytes of column ``name`` and their offsets; a run has over ``most`` bytes only if one text has."""
     for batch in batches:
-        body = batch.column(batch.schema.get_field_index("body")).cast(pa.large_binary())
+        body = batch.column(batch.schema.get_field_index(name)).cast(pa.large_binary())
         if not len(body):
             continue
         off = np.frombuffer(body.buffers()[1], np.int64)[body.offset : body.offset + len(body) + 1]

@@ -1,39 +1,62 @@
 """Quality classifier: a sparse ensemble of rules.
 
-Statistics of a text are Spark columns. Shallow trees are boosted on a bounded sample of labelled rows; every path of every
+Statistics of a text are taken in one Arrow pass and become columns. Shallow trees are boosted on a bounded sample of labelled rows; every path of every
 tree is a rule, a conjunction of thresholds on statistics; a lasso logistic regression keeps a few rules with weights; and
-the kept rules are compiled into one Spark column, so scoring a corpus is a projection of its scan.
+the kept rules are compiled into one Spark column, so scoring is a projection over the statistics.
 """
 
 from __future__ import annotations
 
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, StructField, StructType
+
+from flowtrace.llm.common import slices, words
 
 #: Labelled rows that the rules are fitted on, at most; the first by a hash of their id.
 SAMPLE = 20_000
-UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
-SIGNS = "#$%&*@^~_=<>{}[]\\/+"
+#: Byte classes whose shares are statistics.
+CLASSES = {"upper": b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", "digits": b"0123456789", "bars": b"|", "bangs": b"!?", "signs": b"#$%&*@^~_=<>{}[]\\/+", "stops": b".,;:", "lines": b"\n"}
+NAMES = ["bytes", "words", "word_length", "different", *CLASSES]
+_CLASS = np.zeros(256, np.uint8)
+for _k, _bytes in enumerate(CLASSES.values(), 1):
+    _CLASS[list(_bytes)] = _k
+
+
+def statistics(data: np.ndarray, off: np.ndarray) -> dict[str, np.ndarray]:
+    """Statistics of whole texts; a null or empty text has zeros."""
+    size = np.diff(off)
+    h, _, _, before = words(data, off)
+    n = np.diff(before)
+    doc = np.repeat(np.arange(len(n)), n)
+    order = np.lexsort((h, doc))
+    new = np.ones(len(h), bool)
+    new[1:] = (h[order][1:] != h[order][:-1]) | (doc[1:] != doc[:-1])
+    distinct = np.bincount(doc[new], minlength=len(n))
+    out = {"bytes": np.log1p(size), "words": np.log1p(n), "word_length": size / np.maximum(n, 1), "different": distinct / np.maximum(n, 1)}
+    kinds = _CLASS[data]
+    for k, name in enumerate(CLASSES, 1):
+        total = np.concatenate(([0], np.cumsum(kinds == k)))
+        out[name] = (total[off[1:]] - total[off[:-1]]) / np.maximum(size, 1)
+    return out
 
 
-def statistics(text: Column) -> dict[str, Column]:
-    """Statistics of a whole text; a null or empty text has zeros. ASCII classes are counted in bytes."""
-    t = F.coalesce(text, F.lit(""))
-    chars = F.char_length(t)
-    parts = F.split(t, "[ \\n]")
-    n = F.size(parts)
+def measured(docs: DataFrame) -> DataFrame:
+    """``docs`` with the statistics of ``text`` as columns ``__s_...``."""
+    plain = docs.columns
 
-    def share(of: str) -> Column:
-        return (chars - F.char_length(F.translate(t, of, ""))) / F.greatest(chars, F.lit(1))
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch, data, off in slices(batches, name="text"):
+            stats = statistics(data, off)
+            yield pa.RecordBatch.from_arrays([*batch.columns, *[pa.array(stats[k], pa.float64()) for k in NAMES]], names=[*plain, *[f"__s_{k}" for k in NAMES]])
 
-    return {
-        "chars": F.log1p(chars.cast("double")), "words": F.log1p(n.cast("double")), "word_length": chars / n,
-        "different": F.size(F.array_distinct(parts)) / n, "upper": share(UPPER), "digits": share("0123456789"), "bars": share("|"), "bangs": share("!?"),
-        "signs": share(SIGNS), "stops": share(".,;:"), "lines": share("\n"),
-    }
+    schema = StructType([*docs.schema.fields, *[StructField(f"__s_{k}", DoubleType()) for k in NAMES]])
+    return docs.mapInArrow(run, schema)
 
 
 @dataclass(frozen=True)
@@ -46,10 +69,10 @@ class Rule:
             out &= (x[:, f] > at) == above
         return out
 
-    def column(self, names: list[str]) -> Column:
+    def column(self, names: list[str], get: Callable[[str], Column]) -> Column:
         out = F.lit(True)
         for f, at, above in self.tests:
-            out = out & ((F.col(names[f]) > at) if above else (F.col(names[f]) <= at))
+            out = out & ((get(names[f]) > at) if above else (get(names[f]) <= at))
         return out
 
 
@@ -94,11 +117,11 @@ class RuleModel:
     weights: np.ndarray
     bias: float
 
-    def column(self) -> Column:
-        """Score in 0..1 over columns named like the statistics."""
+    def column(self, get: Callable[[str], Column] = F.col) -> Column:
+        """Score in 0..1; ``get`` gives the column of a statistic."""
         total = F.lit(float(self.bias))
         for rule, w in zip(self.rules, self.weights, strict=True):
-            total = total + F.when(rule.column(self.names), F.lit(float(w))).otherwise(F.lit(0.0))
+            total = total + F.when(rule.column(self.names, get), F.lit(float(w))).otherwise(F.lit(0.0))
         return F.lit(1.0) / (F.lit(1.0) + F.exp(-total))
 
 
@@ -152,14 +175,12 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> RuleModel
     known = labels.where(F.col("quality").isNotNull() & F.col("doc_id").isNotNull()).groupBy("doc_id").agg(F.max("quality").alias("quality")).where(~held_out())
     known = known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
     rows = docs.select("doc_id", "text").join(F.broadcast(known), "doc_id")  # at most `sample` pairs of numbers
-    stats = statistics(F.col("text"))
-    got = rows.select("quality", *[c.cast("double").alias(k) for k, c in stats.items()]).toPandas()
+    got = measured(rows.select("quality", "text")).drop("text").toPandas()
     got = got.sort_values(got.columns.tolist())
-    return fit(got[list(stats)].to_numpy(float), got["quality"].to_numpy(), list(stats))
+    return fit(got[[f"__s_{k}" for k in NAMES]].to_numpy(float), got["quality"].to_numpy(), NAMES)
 
 
 def scored(docs: DataFrame, model: RuleModel) -> DataFrame:
     """``docs`` with a column ``score`` in 0..1; null and empty texts get the score of their (zero) statistics."""
-    own = {f"__s_{k}": c.cast("double") for k, c in statistics(F.col("text")).items()}
-    named = RuleModel([f"__s_{k}" for k in model.names], model.rules, model.weights, model.bias)
-    return docs.withColumns(own).withColumn("score", named.column()).drop(*own)
+    rows = measured(docs)
+    return rows.withColumn("score", model.column(lambda k: F.col(f"__s_{k}"))).drop(*[f"__s_{k}" for k in NAMES])

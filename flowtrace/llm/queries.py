@@ -45,7 +45,7 @@ def op7_prefix_suffix_trees(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op8_rule_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
-    rows = quality.scored(docs, quality.train(docs, table(spark, sf_dir, "labels")))
+    rows = quality.scored(docs.select("doc_id", "text"), quality.train(docs, table(spark, sf_dir, "labels")))
     return rows.select("doc_id", quality.held_out().alias("held_out"), "score", (F.col("score") >= 0.3).cast("int").alias("predicted"))
 
 
