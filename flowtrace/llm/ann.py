@@ -2,13 +2,14 @@
 
 Centroids and code books are fitted on a bounded sample; every row is indexed. A query visits its nearest cells, ranks their
 rows by asymmetric distances (tables of query residual to code word), and the best of each cell are reranked by the exact
-distance on the original vectors. A cell with more rows than a block is split, so that no cell has to fit one task.
+distance on the original vectors. How many cells and rows that takes is measured on a sample of the table's own rows. A cell
+with more rows than a block is split, so that no cell has to fit one task.
 """
 
 from __future__ import annotations
 
 import math
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -16,10 +17,13 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from flowtrace.llm.common import Scratch
 from flowtrace.llm.vectors import matrix, usable
 
 #: Rows that centroids and code books are fitted on, at most.
 SAMPLE = 20_000
+#: Rows whose true neighbours are sought among all rows, to set how much a query visits.
+CHECKED = 128
 
 
 def squared(a: np.ndarray, b: np.ndarray) -> np.ndarray:
@@ -59,11 +63,44 @@ def fit(sample: np.ndarray, cells: int, parts: int = 16, words: int = 256, seed:
     return Model(centroids, [k_means(rest[:, a:b], words, 6, rng) for a, b in cuts], cuts)
 
 
-def search(vectors: DataFrame, every: int = 100, k: int = 10, rerank: int = 200, probe_share: float = 0.3, block: int = 8192, sample: int = SAMPLE) -> DataFrame:
+def distances(m: Model, rows: pd.DataFrame) -> Callable[[np.ndarray], np.ndarray]:
+    """Squared distances of a query to the coded rows of one cell, by tables of query residual to code word."""
+    code = np.frombuffer(b"".join(rows["code"]), np.uint8).reshape(len(rows), -1)
+    centre = m.centroids[int(rows["cell"].iloc[0])]
+
+    def about(q: np.ndarray) -> np.ndarray:
+        rest = q - centre
+        return sum(((rest[a:b] - book) ** 2).sum(1)[code[:, j]] for j, ((a, b), book) in enumerate(zip(m.cuts, m.books, strict=True)))
+
+    return about
+
+
+def nearest(score: np.ndarray, ids: np.ndarray, at: np.ndarray, k: int) -> np.ndarray:
+    """Those k of the places ``at`` with the smallest scores, ties to smaller ids."""
+    if len(at) > k:
+        at = at[score[at] <= np.partition(score[at], k - 1)[k - 1]]
+    return at[np.lexsort((ids[at], score[at]))][:k]
+
+
+def reach(true: pd.DataFrame, cells: int, rerank: int, target: float) -> tuple[int, int]:
+    """(cells to visit, rows to rerank) that find ``target`` of the true neighbours; ``place`` and ``depth`` say where each stands."""
+    if not len(true):
+        return 1, rerank
+    while (true["depth"] < rerank).mean() < (1 + target) / 2:
+        rerank *= 2
+    place = np.sort(true["place"].to_numpy()[true["depth"] < rerank])
+    return int(place[math.ceil(target * len(true)) - 1]) + 1, rerank
+
+
+def search(vectors: DataFrame, every: int = 100, k: int = 10, rerank: int = 200, target: float = 0.95, block: int = 8192, sample: int = SAMPLE, checked: int = CHECKED) -> DataFrame:
     """(query_id, rank, vec_id, score) for rows whose vec_id is divisible by ``every`` against all rows; score: Euclidean distance.
 
-    Fewer than k other rows: all of them are found, as all cells are visited then. An empty table gives no rows; zero
-    vectors and those with null or non-finite components take no part; a repeated id is never a neighbour of itself.
+    How many cells a query visits, and how many rows of a cell are reranked, is measured on the table: ``checked`` of its rows,
+    the first by hash, are compared with every row, and both are set so that they find ``target`` of their true neighbours.
+    Only cells with rows count, and a query goes on to further cells until those visited hold k other rows.
+
+    Fewer than k other rows: all of them are found. An empty table gives no rows; zero vectors and those with null or
+    non-finite components take no part; a repeated id is never a neighbour of itself.
     """
     spark = vectors.sparkSession
     rows = usable(vectors, zero=False)
@@ -72,11 +109,7 @@ def search(vectors: DataFrame, every: int = 100, k: int = 10, rerank: int = 200,
     if not n:
         return spark.createDataFrame([], shape)
     drawn = rows.orderBy(F.xxhash64("vec_id", F.lit(11)), "vec_id").limit(sample).toPandas()  # top rows by hash: each task sends at most `sample`
-    cells = int(min(1024, max(1, math.sqrt(n))))
-    model = fit(matrix(drawn["vec"]), cells)
-    cells = len(model.centroids)
-    probes = cells if n <= 50 * k else max(1, math.ceil(cells * probe_share))
-    shared = spark.sparkContext.broadcast(model)  # cells and code words are parameters, not data
+    shared = spark.sparkContext.broadcast(fit(matrix(drawn["vec"]), int(min(1024, max(1, math.sqrt(n))))))  # cells and code words are parameters, not data
 
     def index(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
@@ -84,38 +117,61 @@ def search(vectors: DataFrame, every: int = 100, k: int = 10, rerank: int = 200,
                 cell, code = shared.value.encode(matrix(b["vec"]))
                 yield b.assign(cell=cell.astype(np.int32), code=[x.tobytes() for x in code])
 
+    held = Scratch(spark).save(rows.mapInPandas(index, "vec_id long, vec array<double>, cell int, code binary"), "cells")
+    counts = {r["cell"]: r["count"] for r in held.groupBy("cell").count().collect()}
+    full = np.array(sorted(counts))
+    size = np.array([counts[c] for c in full.tolist()])
+    parts = np.ceil(size / block).astype(int)
+    dealt = dict(zip(full.tolist(), parts.tolist(), strict=True))
+    held = held.withColumn("part", F.pmod(F.xxhash64("vec_id"), F.get(F.lit([dealt.get(c, 1) for c in range(int(full[-1]) + 1)]), F.col("cell"))).cast("int"))
+
+    asking = rows.orderBy(F.xxhash64("vec_id", F.lit(13)), "vec_id").limit(checked).toPandas()
+    places = squared(matrix(asking["vec"]), shared.value.centroids[full]).argsort(1, kind="stable").argsort(1)
+    trial = spark.sparkContext.broadcast((asking["vec_id"].to_numpy(), matrix(asking["vec"]), places))
+
+    def measure(left: pd.DataFrame) -> pd.DataFrame:
+        own, wanted, place = trial.value
+        ids, x, about, out = left["vec_id"].to_numpy(), matrix(left["vec"]), distances(shared.value, left), []
+        at = int(np.searchsorted(full, left["cell"].iloc[0]))
+        for i, q in enumerate(wanted):
+            score, coded = np.sqrt(((x - q) ** 2).sum(1)), about(q)
+            first = nearest(score, ids, np.flatnonzero(ids != own[i]), k)
+            depth = np.searchsorted(np.sort(coded), coded[first])
+            out.append(pd.DataFrame({"trial": i, "place": int(place[i, at]), "depth": depth, "vec_id": ids[first], "score": score[first]}))
+        return pd.concat(out)
+
+    true = held.groupBy("cell", "part").applyInPandas(measure, "trial int, place int, depth int, vec_id long, score double")
+    true = true.withColumn("rank", F.row_number().over(Window.partitionBy("trial").orderBy("score", "vec_id"))).where(F.col("rank") <= k)
+    probes, rerank = reach(true.select("trial", "place", "depth").toPandas(), len(full), rerank, target)
+
     def visit(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
             if len(b):
-                far = squared(matrix(b["vec"]), shared.value.centroids)
-                near = np.argpartition(far, probes - 1, axis=1)[:, :probes] if probes < cells else np.tile(np.arange(cells), (len(b), 1))
-                yield b.loc[b.index.repeat(probes)].assign(cell=near.astype(np.int32).ravel())
+                near = squared(matrix(b["vec"]), shared.value.centroids[full]).argsort(1, kind="stable")
+                short = (np.cumsum(size[near], axis=1) < (k + b["mine"].to_numpy())[:, None]).sum(1) + 1
+                near = [x[:m] for x, m in zip(near, np.clip(short, probes, len(full)), strict=True)]
+                each = b.loc[b.index.repeat([parts[x].sum() for x in near])]
+                at = np.concatenate(near)
+                part = np.concatenate([np.arange(parts[x]) for x in at])
+                yield each.assign(cell=full[at.repeat(parts[at])].astype(np.int32), part=part.astype(np.int32))[["vec_id", "vec", "cell", "part"]]
 
     def scan(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
         empty = pd.DataFrame({"query_id": np.zeros(0, np.int64), "vec_id": np.zeros(0, np.int64), "score": np.zeros(0)})
         if not len(left) or not len(right):
             return empty
-        m, ids, x = shared.value, left["vec_id"].to_numpy(), matrix(left["vec"])
-        code = np.frombuffer(b"".join(left["code"]), np.uint8).reshape(len(left), -1)
-        centre, out = m.centroids[int(left["cell"].iloc[0])], []
+        ids, x, about, out = left["vec_id"].to_numpy(), matrix(left["vec"]), distances(shared.value, left), []
         for own, q in zip(right["vec_id"].to_numpy(), matrix(right["vec"]), strict=True):
-            if len(ids) > rerank:
-                rest = q - centre
-                about = sum(((rest[a:b] - book) ** 2).sum(1)[code[:, j]] for j, ((a, b), book) in enumerate(zip(m.cuts, m.books, strict=True)))
-                at = np.argpartition(about, rerank)[: rerank + 1]
-            else:
-                at = np.arange(len(ids))
-            at = at[ids[at] != own]
+            at = np.flatnonzero(ids != own)
+            if len(at) > rerank:
+                coded = about(q)[at]
+                at = at[coded <= np.partition(coded, rerank - 1)[rerank - 1]]
             score = np.sqrt(((x[at] - q) ** 2).sum(1))
-            first = np.lexsort((ids[at], score))[:k]
+            first = nearest(score, ids[at], np.arange(len(at)), k)
             out.append(pd.DataFrame({"query_id": own, "vec_id": ids[at][first], "score": score[first]}))
-        return pd.concat(out) if out else empty
+        return pd.concat(out)
 
-    held = rows.mapInPandas(index, "vec_id long, vec array<double>, cell int, code binary")
-    sizes = held.groupBy("cell").agg(F.greatest(F.lit(1), F.ceil(F.count(F.lit(1)) / block)).cast("int").alias("parts"))
-    held = held.join(sizes, "cell").withColumn("part", F.pmod(F.xxhash64("vec_id"), F.col("parts")).cast("int")).drop("parts")
-    asked = rows.where(F.col("vec_id") % every == 0).dropDuplicates(["vec_id"]).mapInPandas(visit, "vec_id long, vec array<double>, cell int")
-    asked = asked.join(sizes, "cell").withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1))).drop("parts")
+    asked = rows.where(F.col("vec_id") % every == 0).groupBy("vec_id").agg(F.min("vec").alias("vec"), F.count(F.lit(1)).alias("mine"))
+    asked = asked.mapInPandas(visit, "vec_id long, vec array<double>, cell int, part int")
     near = held.groupBy("cell", "part").cogroup(asked.groupBy("cell", "part")).applyInPandas(scan, "query_id long, vec_id long, score double")
     order = Window.partitionBy("query_id").orderBy("score", "vec_id")
     return near.withColumn("rank", F.row_number().over(order).cast("int")).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")

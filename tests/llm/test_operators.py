@@ -12,7 +12,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from flowtrace.llm import ann, chat, induced, mixing, packing, parity, prefix_trees, quality, sharding, topk
+from flowtrace.llm import ann, chat, induced, mixing, packing, parity, prefix_trees, quality, queries, sharding, topk
 from flowtrace.llm.repeats import Windows
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long, row_key long, sid long"
@@ -200,6 +200,20 @@ def test_inverted_file_recall(spark):
     assert [tuple(r) for r in ann.search(few, 100, 10).collect()] == [(0, 1, 7, 1.0)]
 
 
+def test_inverted_file_recall_with_production_parameters(spark):
+    table = spark.read.parquet("/root/testdata/sf0.1/embeddings.parquet")
+    rows = table.select("vec_id", "embedding").collect()
+    ids, x = np.array([r[0] for r in rows]), np.array([r[1] for r in rows], float)
+    got = defaultdict(set)
+    for r in queries.op10_inverted_file(spark, "/root/testdata/sf0.1").collect():
+        got[r.query_id].add(r.vec_id)
+    hits = []
+    for q in np.flatnonzero(ids % 100 == 0):
+        far = ((x - x[q]) ** 2).sum(1)
+        hits.append(len(got[ids[q]] & set([i for i in ids[np.lexsort((ids, far))].tolist() if i != ids[q]][:10])))
+    assert len(hits) == 20 and sum(hits) / 200 >= 0.9
+
+
 def test_packing(spark):
     docs = awkward(spark)
     path = packing.vocabulary()
