@@ -64,7 +64,7 @@ def fit(sample: np.ndarray, cells: int, parts: int = 16, words: int = 256, seed:
 
 
 def distances(m: Model, rows: pd.DataFrame) -> Callable[[np.ndarray], np.ndarray]:
-    """Squared distances of a query to the coded rows of one cell, by tables of query residual to code word."""
+    """Squared distances of a query to the coded vectors of one cell, by tables of query residual to code word."""
     code = np.frombuffer(b"".join(rows["code"]), np.uint8).reshape(len(rows), -1)
     centre = m.centroids[int(rows["cell"].iloc[0])]
 
@@ -75,6 +75,24 @@ def distances(m: Model, rows: pd.DataFrame) -> Callable[[np.ndarray], np.ndarray
     return about
 
 
+def distinct(rows: DataFrame, k: int) -> DataFrame:
+    """(first, vec, ids, n) with one row for each vector: the smallest of its row ids, in order, and how many rows it has.
+
+    k rows of other ids than any one id are all that a query can need of a vector; so of k + 1 ids at most k rows each are kept.
+    """
+    by = rows.groupBy("vec", "vec_id").agg(F.count(F.lit(1)).alias("m"))
+    total = by.groupBy("vec").agg(F.sum("m").alias("n"))
+    first = by.withColumn("r", F.row_number().over(Window.partitionBy("vec").orderBy("vec_id"))).where(F.col("r") <= k + 1)
+    first = first.withColumn("some", F.array_repeat("vec_id", F.least("m", F.lit(k)).cast("int")))
+    first = first.groupBy("vec").agg(F.flatten(F.sort_array(F.collect_list("some"))).alias("ids"))
+    return first.join(total, "vec").select(F.col("ids")[0].alias("first"), "vec", "ids", "n")
+
+
+def spread(ids: pd.Series) -> tuple[np.ndarray, np.ndarray]:
+    """(row ids, place of their vector) of lists of ids."""
+    return np.concatenate(ids.to_numpy()), np.repeat(np.arange(len(ids)), ids.str.len())
+
+
 def nearest(score: np.ndarray, ids: np.ndarray, at: np.ndarray, k: int) -> np.ndarray:
     """Those k of the places ``at`` with the smallest scores, ties to smaller ids."""
     if len(at) > k:
@@ -97,18 +115,21 @@ def search(vectors: DataFrame, every: int = 100, k: int = 10, rerank: int = 200,
 
     How many cells a query visits, and how many rows of a cell are reranked, is measured on the table: ``checked`` of its rows,
     the first by hash, are compared with every row, and both are set so that they find ``target`` of their true neighbours.
-    Only cells with rows count, and a query goes on to further cells until those visited hold k other rows.
+    Only cells with rows count, and a query goes on to further cells until those visited hold k other rows. Equal vectors are
+    one from start to end, and stand for their rows in the order of ids; vectors whose codes tie at the cut are all reranked.
 
     Fewer than k other rows: all of them are found. An empty table gives no rows; zero vectors and those with null or
     non-finite components take no part; a repeated id is never a neighbour of itself.
     """
     spark = vectors.sparkSession
     rows = usable(vectors, zero=False)
-    n = rows.count()
     shape = "query_id long, rank int, vec_id long, score double"
-    if not n:
+    if rows.isEmpty():
         return spark.createDataFrame([], shape)
-    drawn = rows.orderBy(F.xxhash64("vec_id", F.lit(11)), "vec_id").limit(sample).toPandas()  # top rows by hash: each task sends at most `sample`
+    scratch = Scratch(spark)
+    held = scratch.save(distinct(rows, k), "vectors")
+    n = held.count()
+    drawn = held.select("first", "vec").orderBy(F.xxhash64("vec", F.lit(11)), "first").limit(sample).toPandas()  # top rows by hash: each task sends at most `sample`
     shared = spark.sparkContext.broadcast(fit(matrix(drawn["vec"]), int(min(1024, max(1, math.sqrt(n))))))  # cells and code words are parameters, not data
 
     def index(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -117,13 +138,13 @@ def search(vectors: DataFrame, every: int = 100, k: int = 10, rerank: int = 200,
                 cell, code = shared.value.encode(matrix(b["vec"]))
                 yield b.assign(cell=cell.astype(np.int32), code=[x.tobytes() for x in code])
 
-    held = Scratch(spark).save(rows.mapInPandas(index, "vec_id long, vec array<double>, cell int, code binary"), "cells")
-    counts = {r["cell"]: r["count"] for r in held.groupBy("cell").count().collect()}
-    full = np.array(sorted(counts))
-    size = np.array([counts[c] for c in full.tolist()])
-    parts = np.ceil(size / block).astype(int)
+    held = scratch.save(held.mapInPandas(index, "first long, vec array<double>, ids array<long>, n long, cell int, code binary"), "cells")
+    scratch.drop("vectors")
+    counts = held.groupBy("cell").agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("vectors")).orderBy("cell").toPandas()
+    full, size = counts["cell"].to_numpy(), counts["n"].to_numpy()
+    parts = np.ceil(counts["vectors"].to_numpy() / block).astype(int)
     dealt = dict(zip(full.tolist(), parts.tolist(), strict=True))
-    held = held.withColumn("part", F.pmod(F.xxhash64("vec_id"), F.get(F.lit([dealt.get(c, 1) for c in range(int(full[-1]) + 1)]), F.col("cell"))).cast("int"))
+    held = held.withColumn("part", F.pmod(F.xxhash64("vec"), F.get(F.lit([dealt.get(c, 1) for c in range(int(full[-1]) + 1)]), F.col("cell"))).cast("int"))
 
     asking = rows.orderBy(F.xxhash64("vec_id", F.lit(13)), "vec_id").limit(checked).toPandas()
     places = squared(matrix(asking["vec"]), shared.value.centroids[full]).argsort(1, kind="stable").argsort(1)
@@ -131,12 +152,12 @@ def search(vectors: DataFrame, every: int = 100, k: int = 10, rerank: int = 200,
 
     def measure(left: pd.DataFrame) -> pd.DataFrame:
         own, wanted, place = trial.value
-        ids, x, about, out = left["vec_id"].to_numpy(), matrix(left["vec"]), distances(shared.value, left), []
+        (ids, of), x, about, out = spread(left["ids"]), matrix(left["vec"]), distances(shared.value, left), []
         at = int(np.searchsorted(full, left["cell"].iloc[0]))
         for i, q in enumerate(wanted):
-            score, coded = np.sqrt(((x - q) ** 2).sum(1)), about(q)
+            score, coded = np.sqrt(((x - q) ** 2).sum(1))[of], about(q)
             first = nearest(score, ids, np.flatnonzero(ids != own[i]), k)
-            depth = np.searchsorted(np.sort(coded), coded[first])
+            depth = np.searchsorted(np.sort(coded), coded[of[first]])
             out.append(pd.DataFrame({"trial": i, "place": int(place[i, at]), "depth": depth, "vec_id": ids[first], "score": score[first]}))
         return pd.concat(out)
 
@@ -159,15 +180,17 @@ def search(vectors: DataFrame, every: int = 100, k: int = 10, rerank: int = 200,
         empty = pd.DataFrame({"query_id": np.zeros(0, np.int64), "vec_id": np.zeros(0, np.int64), "score": np.zeros(0)})
         if not len(left) or not len(right):
             return empty
-        ids, x, about, out = left["vec_id"].to_numpy(), matrix(left["vec"]), distances(shared.value, left), []
+        (ids, of), x, about, out = spread(left["ids"]), matrix(left["vec"]), distances(shared.value, left), []
         for own, q in zip(right["vec_id"].to_numpy(), matrix(right["vec"]), strict=True):
-            at = np.flatnonzero(ids != own)
+            other = ids != own
+            at = np.flatnonzero(np.bincount(of[other], minlength=len(x)))  # vectors with a row of another id
             if len(at) > rerank:
                 coded = about(q)[at]
                 at = at[coded <= np.partition(coded, rerank - 1)[rerank - 1]]
-            score = np.sqrt(((x[at] - q) ** 2).sum(1))
-            first = nearest(score, ids[at], np.arange(len(at)), k)
-            out.append(pd.DataFrame({"query_id": own, "vec_id": ids[at][first], "score": score[first]}))
+            score = np.full(len(x), np.inf)
+            score[at] = np.sqrt(((x[at] - q) ** 2).sum(1))
+            first = nearest(score[of], ids, np.flatnonzero(other & (score[of] < np.inf)), k)
+            out.append(pd.DataFrame({"query_id": own, "vec_id": ids[first], "score": score[of[first]]}))
         return pd.concat(out)
 
     asked = rows.where(F.col("vec_id") % every == 0).groupBy("vec_id").agg(F.min("vec").alias("vec"), F.count(F.lit(1)).alias("mine"))

@@ -214,6 +214,32 @@ def test_inverted_file_recall_with_production_parameters(spark):
     assert len(hits) == 20 and sum(hits) / 200 >= 0.9
 
 
+def test_inverted_file_with_equal_vectors(spark):
+    rnd = np.random.default_rng(6)
+    x = np.round(rnd.normal(size=(3000, 16)) + 3 * rnd.normal(size=(20, 16))[rnd.integers(0, 20, 3000)], 3)
+    x[rnd.permutation(3000)[:1000]] = x[17]  # a third of the rows are copies of one
+    x[2000:2900] = x[2000] + 1e-9 * rnd.integers(1, 4, (900, 1))  # far more rows than are reranked, coded alike
+    ids = np.arange(3000)
+    ids[:15] = 700  # one id with many vectors
+    rows = [(int(i), v.tolist()) for i, v in zip(ids, x)] + [(30, x[40].tolist())] * 12
+    ids, x = np.append(ids, [30] * 12), np.vstack([x, [x[40]] * 12])
+    table = spark.createDataFrame(rows, "vec_id long, embedding array<double>").repartition(3)
+    got = defaultdict(list)
+    for r in ann.search(table, 100, 10).orderBy("query_id", "rank").collect():
+        got[r.query_id].append(r.vec_id)
+    hits, hot, asked = 0, 0, sorted({i for i in ids.tolist() if i % 100 == 0})
+    for q in asked:
+        own = min(x[ids == q].tolist())
+        far = np.sqrt(((x - own) ** 2).sum(1))
+        want = [i for i in ids[np.lexsort((ids, far))].tolist() if i != q][:10]
+        assert len(got[q]) == 10 and q not in got[q]
+        if own == x[17].tolist() or 2000 <= q < 2900:
+            assert got[q] == want  # ties go to the smaller ids
+            hot += 1
+        hits += sum((Counter(got[q]) & Counter(want)).values())
+    assert hot > 12 and hits / (10 * len(asked)) >= 0.9
+
+
 def test_packing(spark):
     docs = awkward(spark)
     path = packing.vocabulary()
