@@ -98,7 +98,9 @@ def schedule(docs: DataFrame, max_repeat: float | None = 2.0, target_entropy: fl
     key = F.xxhash64(F.lit(seed), "epoch", "row_key")
     laid = running(used, ["source", "epoch"], [key, F.col("row_key"), F.col("doc_id")], F.col("mass"), "before", key)
     at = F.col("epoch").cast("long") * F.col("t") + F.col("before")
-    laid = laid.where((F.col("t") == 0) | (at < F.col("q"))).withColumn("block", F.when(F.col("t") == 0, blocks - 1).otherwise(F.floor(at * F.lit(blocks) / F.col("q"))).cast("int"))
+    whole = (F.col("mass") == 0) & ((F.col("epoch").cast("long") + 1) * F.col("t") <= F.col("q"))  # without tokens, in an epoch that is used to its end
+    laid = laid.where((F.col("t") == 0) | (at < F.col("q")) | whole)
+    laid = laid.withColumn("block", F.when(F.col("t") == 0, blocks - 1).otherwise(F.least(F.floor(at * F.lit(blocks) / F.col("q")), F.lit(blocks - 1))).cast("int"))
     fresh = F.xxhash64(F.lit(seed + 1), "epoch", "row_key")
     spread = max(64, math.ceil(mix.budget / blocks / 1_000_000))
     out = ranked(laid, ["block"], [fresh, F.col("row_key"), F.col("doc_id")], "slot", fresh, spread)

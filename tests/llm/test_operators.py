@@ -172,6 +172,16 @@ def test_mixing(spark):
     assert mixing.mixed(docs.limit(0)).count() == 0
 
 
+def test_mixing_keeps_documents_without_tokens(spark):
+    rows = [(0, "w " * 500, "big"), *[(i, " " * i, "big") for i in range(1, 41)], (41, None, "big"), (42, "a b c", "small")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    plan, mix = mixing.schedule(docs, max_repeat=2.0)
+    uses = Counter(r.doc_id for r in plan.collect())
+    assert mix.quota["big"] == 500 and all(uses[i] == 1 for i in range(42)) and uses[42] == 2
+    assert plan.where("block < 0 or block > 7").count() == 0
+    assert Counter(pairs(mixing.mixed(docs, max_repeat=2.0))) == Counter(pairs(docs)) + Counter({(42, "a b c"): 1})
+
+
 def test_top_k(spark):
     rnd = np.random.default_rng(2)
     x = np.round(rnd.normal(size=(300, 8)), 2)
