@@ -298,9 +298,9 @@ def verified(pairs: DataFrame, tokens: DataFrame, percent: int = 80) -> DataFram
 
 
 def join(docs: DataFrame, n: int = 5, scratch: Scratch | None = None) -> DataFrame:
-    """(row_key, doc_id, n_shingles, set_id, component_id) of every row; documents link at a Jaccard similarity of 0.8.
+    """(row_key, doc_id, n_shingles, set_id, root, component_id) of every row; documents link at a Jaccard similarity of 0.8.
 
-    component_id is the smallest doc_id that links reach. Documents without words (null, empty, white space) link with nothing;
+    component_id is the smallest doc_id that links reach; root tells components apart also where they share that id, and is null without words. Documents without words (null, empty, white space) link with nothing;
     equal sets always link; null ids take part and are never the smallest; an empty table gives no rows.
     """
     spark = docs.sparkSession
@@ -347,8 +347,8 @@ def join(docs: DataFrame, n: int = 5, scratch: Scratch | None = None) -> DataFra
     scratch.drop("first", "tokens", "members", "sketches", *[f"{x}{k}" for x in ("labelled", "pairs") for k in range(NEAREST + 1)])
     rooted = reps.join(labels.select(F.col("node").alias("sid"), "root"), "sid", "left").select("sid", "least", F.coalesce("root", "sid").alias("root"))
     least = rooted.groupBy("root").agg(F.min("least").alias("component"))
-    found = rooted.join(least, "root").select("sid", "component")
-    return own.select("row_key", "doc_id", "n", "sid").join(found, "sid", "left").select("row_key", "doc_id", F.col("n").alias("n_shingles"), F.col("sid").alias("set_id"), F.coalesce("component", "doc_id").alias("component_id"))
+    found = rooted.join(least, "root").select("sid", "root", "component")
+    return own.select("row_key", "doc_id", "n", "sid").join(found, "sid", "left").select("row_key", "doc_id", F.col("n").alias("n_shingles"), F.col("sid").alias("set_id"), "root", F.coalesce("component", "doc_id").alias("component_id"))
 
 
 def one_of_each(docs: DataFrame, n: int = 5, scratch: Scratch | None = None) -> DataFrame:
@@ -357,8 +357,8 @@ def one_of_each(docs: DataFrame, n: int = 5, scratch: Scratch | None = None) ->
     Documents without words stay. Those with null ids go only if another of their component stays.
     """
     found = join(docs, n, scratch).where("n_shingles > 0").withColumn("rank_key", F.struct(F.coalesce("doc_id", F.lit(2**63 - 1)), "row_key"))
-    best = found.groupBy("component_id", "set_id").agg(F.min("rank_key").alias("k"))  # sets first: copies of one text combine early
-    best = best.groupBy(F.coalesce("component_id", "set_id").alias("c")).agg(F.min("k").alias("k")).select(F.col("k.row_key").alias("__key"))
+    best = found.groupBy("root", "set_id").agg(F.min("rank_key").alias("k"))  # sets first: copies of one text combine early
+    best = best.groupBy("root").agg(F.min("k").alias("k")).select(F.col("k.row_key").alias("__key"))
     gone = found.select(F.col("row_key").alias("__key")).distinct().join(best, "__key", "left_anti")
     keyed_docs = docs.withColumn("__key", F.xxhash64("doc_id", "text"))
     rest = keyed_docs.join(gone, "__key", "left_anti")

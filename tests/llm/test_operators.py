@@ -57,6 +57,12 @@ def test_jaccard_join(spark):
     assert sorted(set(ids)) == sorted(ids) == sorted({i for i, n, c in want if i is not None and (i == c or n == 0)})
 
 
+def test_one_of_each_with_two_texts_under_one_id(spark):
+    rows = [(1, "a b c d e f g"), (1, "p q r s t u v"), (2, "A b c d e f g"), (3, "x y z x y y z"), (1, "a b c d e f g")]
+    kept = parity.one_of_each(spark.createDataFrame(rows, "doc_id long, text string"))
+    assert sorted(pairs(kept)) == [(1, "a b c d e f g"), (1, "p q r s t u v"), (3, "x y z x y y z")]
+
+
 def test_jaccard_join_keys_lose_no_link():
     rnd = np.random.default_rng(1)
     for size in (4, 5, 7, 9, 12, 20, 33, 64, 100, 129, 300):
