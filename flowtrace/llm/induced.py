@@ -4,9 +4,10 @@ A suffix that is smaller than the one after it and follows a larger one is a pit
 pits are named by rank; if names repeat, the string of names is sorted first, by the same routine. Then two
 scans induce the rest: going up, each suffix hands its left neighbour, if that is not smaller, to a queue; going down likewise
 for the smaller ones. The queues hold tuples (symbol, suffix, common prefix with the tuple queued before under that symbol)
-and only ever give out symbols in scan order, so they are kept in pages by symbol range, and pages far ahead wait on disk:
-memory is bounded by the page at hand, whatever the string's length. Common prefixes are induced along with the order: one
-more than the least value between the two inducing suffixes.
+and only ever give out symbols in scan order, so they are kept in pages by symbol range, and pages far ahead can wait on disk.
+Only the queues can: the string, its types, names, order and common prefixes are held in memory. A task therefore sorts a bounded
+number of stretches, those that two hash passes left over, and at that size the queues stay below their limit. Common prefixes are
+induced along with the order: one more than the least value between the two inducing suffixes.
 """
 
 from __future__ import annotations
