@@ -243,7 +243,7 @@ def critical(net: Network, k: int = 10, measure: str = "degree") -> DataFrame:
     return top.select("system_id", F.lit(measure).alias("measure"), F.col("value").cast("long").alias("value"), F.rank().over(Window.orderBy(F.desc("value"))).alias("rnk"))
 
 
-def sketched_reach(net: Network, lg_k: int = 12, max_rounds: int = 64) -> DataFrame:
+def sketched_reach(net: Network, lg_k: int = 12) -> DataFrame:
     """(system_id, value): distinct systems downstream, by sketches of fixed size handed against the flow until no estimate moves.
 
     State: one sketch per (system, combination) of what lies below it; a round merges those of the next systems in.
@@ -253,13 +253,14 @@ def sketched_reach(net: Network, lg_k: int = 12, max_rounds: int = 64) -> DataFr
     facts = scratch.save(net.combos(), "facts", release=False)
     state = facts.select(F.explode(F.array("src", "dst")).alias("node"), *dims).distinct().groupBy("node", *dims).agg(F.hll_sketch_agg("node", lg_k).alias("sk"))
     state, last, k = scratch.save(state, "s0", release=False), None, 0
-    while k < max_rounds:
+    while True:
         total = state.agg(F.sum(F.hll_sketch_estimate("sk"))).first()[0]
         if total == last:
             break
         last, k = total, k + 1
         below = facts.where("src <> dst").join(state.withColumnRenamed("node", "dst"), ["dst", *dims]).select(F.col("src").alias("node"), *dims, "sk")
         state = scratch.save(state.unionByName(below).groupBy("node", *dims).agg(F.hll_union_agg("sk").alias("sk")), f"s{k}", release=False)
+        scratch.drop(f"s{k - 1}")
     by = state.groupBy(F.col("node").alias("system_id")).agg(F.hll_sketch_estimate(F.hll_union_agg("sk")).alias("n"))
     sends = facts.select(F.col("src").alias("system_id")).distinct()
     return by.join(sends, "system_id", "left_semi").select("system_id", (F.col("n") - 1).alias("value"))
