@@ -62,5 +62,16 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {f.__name__: f for f in own}
 
 
+#: Rows that take part: an id, and finite components only, as many as most rows have.
+SQL_TOP_K = """WITH fine AS (
+  SELECT CAST(vec_id AS BIGINT) vec_id, list_transform(embedding, lambda x: CAST(floor(CAST(x AS DOUBLE) * 256) AS DOUBLE)) v, len(embedding) d FROM embeddings
+  WHERE vec_id IS NOT NULL AND len(embedding) > 0 AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0),
+r AS (SELECT vec_id, v FROM fine WHERE d = (SELECT d FROM fine GROUP BY d ORDER BY count(*) DESC, d LIMIT 1)),
+q AS (SELECT vec_id query_id, min(v) w FROM r WHERE vec_id % 50 = 0 GROUP BY vec_id),
+s AS (SELECT query_id, vec_id, CAST(list_dot_product(w, v) AS BIGINT) score FROM q JOIN r ON vec_id <> query_id)
+SELECT query_id, CAST(row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS INTEGER) AS rank, vec_id, score
+FROM s QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) <= 5"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op5_exact_top_k": SQL_TOP_K}
