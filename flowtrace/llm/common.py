@@ -10,7 +10,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, Observation, SparkSession, Window
 from pyspark.sql import functions as F
 
 from flowtrace.plans.scratch import Scratch, local_table
@@ -140,28 +140,80 @@ def column(batch: pa.RecordBatch, name: str) -> pa.Array:
     return batch.column(batch.schema.get_field_index(name))
 
 
+def observed(scratch: Scratch, df: DataFrame, name: str, **figures: Column) -> tuple[DataFrame, dict]:
+    """The written table, and aggregates over its rows taken by the job that wrote it."""
+    seen = Observation()
+    out = scratch.save(df.observe(seen, *[F.coalesce(c, F.lit(0)).alias(k) for k, c in figures.items()]), name)
+    return out, seen.get
+
+
+def joined(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(node, root) for every end of the links (a, b) but the roots; the root is the smallest node connected by them."""
+    nodes, at = np.unique(np.concatenate([a, b]), return_inverse=True)
+    x, y = at[: len(a)], at[len(a) :]
+    root = np.arange(len(nodes))
+    while True:
+        rx, ry = root[x], root[y]
+        open_ = rx != ry
+        if not open_.any():
+            break
+        x, y = x[open_], y[open_]
+        np.minimum.at(root, np.maximum(rx, ry)[open_], np.minimum(rx, ry)[open_])
+        while (root[root] != root).any():
+            root = root[root]
+    own = np.flatnonzero(root != np.arange(len(nodes)))
+    return nodes[own], nodes[root[own]]
+
+
+#: Links that a task merges at once; more of them go in turns, which merges less but loses none.
+TURN = 1 << 21
+
+
 def components(scratch: Scratch, links: DataFrame, name: str) -> DataFrame:
-    """(node, root) for every node of ``links`` (a, b), root the smallest node connected to it.
+    """(node, root) for every node of ``links`` (a, b) but the roots; root is the smallest node connected to it.
 
-    Each round every root hooks onto its smallest neighbour, chains are halved by pointer jumping, and links are
-    rewritten between roots; links inside one component go. All aggregates combine before they shuffle.
+    Tasks merge the links they hold and keep one to a root for each node, so what was connected stays so. At first a task takes links
+    as they lie, then those with the same larger end, until each node has one smaller neighbour: a forest, whose pointers are then doubled.
+    A node with very many neighbours has them under their own keys, but for the few that are smaller.
     """
-    edges = scratch.save(links.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), f"{name}-e0")
-    roots = scratch.save(edges.select(F.col("a").alias("node")).union(edges.select("b")).distinct().withColumn("root", F.col("node")), f"{name}-r0")
-    k = 0
-    while not edges.isEmpty():
-        both = edges.select("a", "b").union(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        hook = both.groupBy("a").agg(F.min("b").alias("m")).select(F.col("a").alias("from"), F.least("a", "m").alias("to"))
-        hook = scratch.save(hook, f"{name}-h{k}")
-        for i in range(2):
-            up = hook.select(F.col("from").alias("to"), F.col("to").alias("over"))
-            hook = hook.join(up, "to", "left").select("from", F.coalesce("over", "to").alias("to"))
-        hook = scratch.save(hook, f"{name}-j{k}")
-        moved = roots.join(hook.withColumnRenamed("from", "root"), "root", "left").select("node", F.coalesce("to", "root").alias("root"))
-        roots = scratch.save(moved, f"{name}-r{k + 1}")
-        new = edges.join(hook.select(F.col("from").alias("a"), F.col("to").alias("ra")), "a", "left").join(hook.select(F.col("from").alias("b"), F.col("to").alias("rb")), "b", "left")
-        new = new.select(F.coalesce("ra", "a").alias("a"), F.coalesce("rb", "b").alias("b")).where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-        edges = scratch.save(new, f"{name}-e{k + 1}")
-        scratch.drop(*[f"{name}-{x}{k}" for x in "ehjr"])
+    spark = scratch.spark
+    forest = "node long, root long, merged long"
+
+    def merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def out(a: np.ndarray, b: np.ndarray, turn: int = 0) -> pa.RecordBatch:
+            node, root = joined(a, b)
+            order = np.lexsort((b, a))
+            same, other = np.diff(a[order]) == 0, np.diff(b[order]) != 0
+            twice = np.zeros(len(node), np.int64)
+            twice[:1] = turn + int((same & other).sum())  # nodes with a second smaller neighbour; in turns it is not known
+            return pa.RecordBatch.from_arrays([pa.array(node), pa.array(root), pa.array(twice)], names=["node", "root", "merged"])
+
+        held, n = [], 0
+        for batch in batches:
+            x, y = (batch.column(i).to_numpy(zero_copy_only=False).astype(np.int64) for i in (0, 1))
+            held.append((np.maximum(x, y)[x != y], np.minimum(x, y)[x != y]))
+            n += len(held[-1][0])
+            if n > TURN:
+                yield out(*map(np.concatenate, zip(*held, strict=True)), 1)
+                held, n = [], 0
+        if n:
+            yield out(*map(np.concatenate, zip(*held, strict=True)))
+
+    figures = {"rows": F.count(F.lit(1)), "merged": F.sum("merged")}
+    tree, seen = observed(scratch, links.select("a", "b").mapInArrow(merge, forest), f"{name}-0", **figures)
+    k, merged = 0, 1
+    while merged:
+        k += 1
+        tasks = max(partitions(spark), 4 * seen["rows"] // TURN)
+        tree, seen = observed(scratch, tree.select("node", "root").repartition(tasks, "node").mapInArrow(merge, forest), f"{name}-{k}", **figures)
+        merged = seen["merged"]
+        scratch.drop(f"{name}-{k - 1}")
+    moved = 1
+    while moved:
         k += 1
-    return roots
+        up = tree.select(F.col("node").alias("root"), F.col("root").alias("over"))
+        step = tree.select("node", "root").join(up, "root", "left").select("node", F.coalesce("over", "root").alias("root"), F.col("over").isNotNull().cast("long").alias("merged"))
+        tree, seen = observed(scratch, step, f"{name}-{k}", **figures)
+        moved = seen["merged"]
+        scratch.drop(f"{name}-{k - 1}")
+    return spark.read.schema("node long, root long").parquet(f"{scratch.root}/{name}-{k}")

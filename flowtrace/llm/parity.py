@@ -8,9 +8,10 @@ tokens or more suffice as keys for a document that has more of them than differe
 with one token, and in the last resort its empty ones, to others in the same position. So no link is lost.
 
 Candidates are compared by a second, narrow parity sketch (Hamming distance against the same bound) and then verified on the
-tokens. Documents with equal sets are one class throughout. Within a key, links to the key's smallest member come first; what
-they connect needs no more pairs. Then members of one key in different components are compared in blocks: at first each with its
-nearest by sketch alone, as long as that joins components, and at last all pairs that are left. Pairs inside a component are never made.
+tokens. Documents with equal sets are one class throughout. Within a key, pairs with the key's smallest member come first, and with
+them, in blocks, each member's nearest by sketch; what they connect needs no more pairs. Then members of one key in different components
+are compared in blocks: each with its nearest, as long as that joins components, and at last all pairs that are left. Pairs inside a
+component are never made after that first round.
 """
 
 from __future__ import annotations
@@ -23,13 +24,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from flowtrace.llm.common import LOWER, Scratch, column, components, grams, mix, partitions, slices, texts, words
+from flowtrace.llm.common import LOWER, Scratch, column, components, grams, mix, observed, partitions, slices, texts, words
 
 _U = np.uint64
 #: Members of a key that one block of pairs holds.
 BLOCK = 512
-#: Rounds of nearest pairs before all pairs that are left.
+#: Rounds of nearest pairs, the first one included, before all pairs that are left.
 NEAREST = 3
+#: Keys that one bucket is meant to hold.
+BUCKET = 4_000_000
 _KEY = np.dtype([("low", "<u4"), ("high", "<u2"), ("sid", "<i8")])
 
 
@@ -132,50 +135,56 @@ def part_keys(tokens: np.ndarray, before: np.ndarray) -> tuple[np.ndarray, np.nd
 
 
 def sets(docs: DataFrame, n: int = 5) -> DataFrame:
-    """(row_key, doc_id, n, sid, sketch) of every row; a document without words has n 0 and no sid."""
+    """(row_key, doc_id, n, sid, sketch, keys) of every row; a document without words has n 0 and no sid. keys: six bytes each."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch, data, off in slices(batches):
             tokens, before = token_sets(data, off, n)
             size, sid = np.diff(before), set_ids(tokens, before).view(np.int64)
-            yield pa.RecordBatch.from_arrays([column(batch, "row_key"), column(batch, "doc_id"), pa.array(size, pa.int64()), pa.array(sid, pa.int64(), mask=size == 0), pa.array(sketches(tokens, before), pa.binary())], names=["row_key", "doc_id", "n", "sid", "sketch"])
+            doc, key = part_keys(tokens, before)
+            order = np.argsort(doc, kind="stable")
+            raw = np.ascontiguousarray(key[order].astype("<u8").view(np.uint8).reshape(-1, 8)[:, 2:])
+            ends = np.searchsorted(doc[order], np.arange(len(size) + 1)) * 6
+            keys = pa.Array.from_buffers(pa.binary(), len(size), [None, pa.py_buffer(ends.astype(np.int32)), pa.py_buffer(raw)])
+            yield pa.RecordBatch.from_arrays([column(batch, "row_key"), column(batch, "doc_id"), pa.array(size, pa.int64()), pa.array(sid, pa.int64(), mask=size == 0), pa.array(sketches(tokens, before), pa.binary()), keys], names=["row_key", "doc_id", "n", "sid", "sketch", "keys"])
 
-    return texts(docs).mapInArrow(run, "row_key long, doc_id long, n long, sid long, sketch binary")
+    return texts(docs).mapInArrow(run, "row_key long, doc_id long, n long, sid long, sketch binary, keys binary")
 
 
-def keyed(docs: DataFrame, buckets: int, n: int = 5) -> DataFrame:
+def keyed(own: DataFrame, buckets: int) -> DataFrame:
     """(bucket, payload): keys and set ids, equal sets of a part once."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known, found, held = set(), [], 0
 
         def flush() -> pa.RecordBatch:
-            key = np.concatenate([k for k, _ in found])
-            e = np.empty(len(key), _KEY)
-            e["low"], e["high"] = key >> _U(32), (key >> _U(16)) & _U(0xFFFF)
-            e["sid"] = np.concatenate([s for _, s in found])
-            to = (mix(key) % _U(buckets)).astype(np.int64)
+            e = np.concatenate(found)
+            to = (mix((e["low"].astype(np.uint64) << _U(16)) | e["high"]) % _U(buckets)).astype(np.int64)
             order = np.argsort(to, kind="stable")
             edges = np.searchsorted(to[order], np.arange(buckets + 1))
-            some = [b for b in range(buckets) if edges[b] < edges[b + 1]]
+            some = np.flatnonzero(edges[1:] > edges[:-1]).tolist()
             found.clear()
             return pa.RecordBatch.from_arrays([pa.array(some, pa.int32()), pa.array([e[order[edges[b] : edges[b + 1]]].tobytes() for b in some], pa.binary())], names=["bucket", "payload"])
 
-        for _, data, off in slices(batches):
-            tokens, before = token_sets(data, off, n)
-            sid = set_ids(tokens, before).view(np.int64)
-            fresh = np.array([s not in known and not known.add(s) for s in sid.tolist()], bool)
-            doc, key = part_keys(tokens, before)
-            keep = fresh[doc]
-            found.append((key[keep], sid[doc[keep]]))
-            held += int(keep.sum())
-            if held > 3_000_000:
-                yield flush()
-                held = 0
+        for batch in batches:
+            sids = batch.column(0).to_pylist()
+            for sid, raw in zip(sids, batch.column(1), strict=True):
+                if sid in known:
+                    continue
+                known.add(sid)
+                x = np.frombuffer(raw.as_buffer(), np.uint8).reshape(-1, 6)
+                e = np.empty(len(x), _KEY)
+                e["high"], e["low"] = x[:, :2].copy().view("<u2")[:, 0], x[:, 2:].copy().view("<u4")[:, 0]
+                e["sid"] = sid
+                found.append(e)
+                held += len(e)
+                if held > 3_000_000:
+                    yield flush()
+                    held = 0
         if held:
             yield flush()
 
-    return texts(docs).select("body").mapInArrow(run, "bucket int, payload binary")
+    return own.where("n > 0 and length(keys) > 0").select("sid", "keys").mapInArrow(run, "bucket int, payload binary")
 
 
 def members(sent: DataFrame) -> DataFrame:
@@ -305,50 +314,56 @@ def join(docs: DataFrame, n: int = 5, scratch: Scratch | None = None) -> DataFra
     """
     spark = docs.sparkSession
     scratch = scratch or Scratch(spark)
-    tasks = partitions(spark)
-    own = scratch.save(sets(docs, n), "sets")
+    own, figures = observed(scratch, sets(docs, n), "sets", keys=F.sum(F.length("keys")) / 6)
+    tasks = max(partitions(spark), int(figures["keys"] / BUCKET) + 1)
     reps = scratch.save(own.where("n > 0").groupBy("sid").agg(F.min("row_key").alias("row_key"), F.min("doc_id").alias("least"), F.max("n").alias("n")), "reps")
-    held = scratch.save(members(keyed(docs, tasks, n)), "members")
+    held = scratch.save(members(keyed(own, tasks)), "members")
     sids = held.select("sid").distinct()
-    drawn = own.join(reps.select("sid", "row_key").join(sids, "sid"), ["sid", "row_key"]).select("sid", "n", "sketch")
-    sketched = scratch.save(drawn.dropDuplicates(["sid"]), "sketches")
-    first = held.where("lead <> sid").select(F.col("lead").alias("a"), F.col("sid").alias("b")).distinct()
-    first = scratch.save(near(first, sketched), "first")
-    wanted = first.select(F.col("a").alias("sid")).union(first.select("b")).union(held.where("size > 2").select("sid")).distinct()
-    tokens = scratch.save(tokens_of(docs, reps.join(wanted, "sid").select("row_key"), n), "tokens")
-    links = scratch.save(verified(first, tokens), "links")
-    labels = components(scratch, links, "cc1")
-    checked = first.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+    drawn = own.select("sid", "row_key", "n", "sketch").join(reps.select("sid", "row_key").join(sids, "sid"), ["sid", "row_key"])
+    sketched = scratch.save(drawn.dropDuplicates(["sid"]).select("sid", "n", "sketch"), "sketches")
+    own = scratch.save(own.select("row_key", "doc_id", "n", "sid"), "rows")
+    scratch.drop("sets")
     wide = held.where("size > 2").select("grp", "size", "sid")
 
-    def further(k: int, nearest: bool) -> tuple[DataFrame, DataFrame]:
-        """(pairs looked at, links) between components that share a key."""
-        more = wide.join(labels.select(F.col("node").alias("sid"), "root"), "sid", "left").withColumn("label", F.coalesce("root", "sid"))
-        more = scratch.save(more.select("grp", "size", "sid", "label"), f"labelled{k}")
-        split = more.groupBy("grp").agg(F.min("label").alias("x"), F.max("label").alias("y")).where("x <> y").select("grp")
-        open_ = more.join(split, "grp", "left_semi")
-        order = F.struct(F.col("size") if k == 0 else F.xxhash64("grp", "sid", F.lit(k)), "grp")  # a document asks in one group, at first its largest
-        asked = open_.groupBy("sid").agg(F.max(order).alias("best")).select("sid", F.col("best.grp").alias("ask"))
-        found = across(open_.join(asked, "sid").withColumn("asks", F.col("grp") == F.col("ask")).join(sketched, "sid"), tasks, nearest)
-        pairs = scratch.save(found.join(checked, ["a", "b"], "left_anti"), f"pairs{k}")
-        return pairs, scratch.save(verified(pairs, tokens), f"links{k}")
-
-    for k in range(NEAREST + 1):
-        pairs, new = further(k, k < NEAREST)
-        if k < NEAREST and new.isEmpty():
-            pairs, new = further(NEAREST, False)
-            k = NEAREST
-        checked = checked.union(pairs)
-        if not new.isEmpty():
-            links = links.union(new)
-            labels = components(scratch, links, f"cc{k}-")
-        if k == NEAREST:
-            break
-    scratch.drop("first", "tokens", "members", "sketches", *[f"{x}{k}" for x in ("labelled", "pairs") for k in range(NEAREST + 1)])
+    def nearby(rows: DataFrame, k: int, nearest: bool) -> DataFrame:
+        """Pairs in the groups of ``rows`` (grp, size, sid, label); if only nearest ones, a document asks in one group, at first its largest."""
+        if nearest:
+            order = F.struct(F.col("size") if k == 0 else F.xxhash64("grp", "sid", F.lit(k)), "grp")
+            asked = rows.groupBy("sid").agg(F.max(order).alias("best")).select("sid", F.col("best.grp").alias("ask"))
+            rows = rows.join(asked, "sid").withColumn("asks", F.col("grp") == F.col("ask"))
+        else:
+            rows = rows.withColumn("asks", F.lit(True))
+        return across(rows.join(sketched, "sid"), tasks, nearest)
+
+    lead = held.where("lead <> sid").select(F.col("lead").alias("a"), F.col("sid").alias("b"))
+    lead = near(lead.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), sketched)
+    checked, figures = observed(scratch, lead.union(nearby(wide.withColumn("label", F.col("sid")), 0, True)).distinct(), "pairs0", n=F.count(F.lit(1)))
+    wanted = checked.select(F.col("a").alias("sid")).union(checked.select("b")).union(wide.select("sid")).distinct()
+    tokens = scratch.save(tokens_of(docs, reps.join(wanted, "sid").select("row_key"), n), "tokens")
+    links = scratch.save(verified(checked, tokens), "links0")
+    labels = components(scratch, links, "labels0")
+    k, nearest, open_ = 1, True, figures["n"] > 0 or not wide.isEmpty()
+    while open_:  # what links between components that share a key are left
+        rows = wide.join(labels.select(F.col("node").alias("sid"), "root"), "sid", "left").select("grp", "size", "sid", F.coalesce("root", "sid").alias("label"))
+        rows = scratch.save(rows, f"labelled{k}")
+        split = rows.groupBy("grp").agg(F.min("label").alias("x"), F.max("label").alias("y")).where("x <> y").select("grp")
+        found = nearby(rows.join(split, "grp", "left_semi"), k, nearest).join(checked, ["a", "b"], "left_anti")
+        pairs, figures = observed(scratch, found, f"pairs{k}", n=F.count(F.lit(1)))
+        linked = 0
+        if figures["n"]:
+            checked = checked.union(pairs)
+            links, figures = observed(scratch, verified(pairs, tokens), f"links{k}", n=F.count(F.lit(1)))
+            linked = figures["n"]
+        if linked:
+            labels = components(scratch, labels.select(F.col("node").alias("a"), F.col("root").alias("b")).union(links), f"labels{k}")
+        scratch.drop(f"labelled{k}")
+        open_ = nearest
+        k, nearest = k + 1, nearest and linked > 0 and k < NEAREST
+    scratch.drop("tokens", "members", "sketches", *[f"pairs{i}" for i in range(k)])
     rooted = reps.join(labels.select(F.col("node").alias("sid"), "root"), "sid", "left").select("sid", "least", F.coalesce("root", "sid").alias("root"))
     least = rooted.groupBy("root").agg(F.min("least").alias("component"))
     found = rooted.join(least, "root").select("sid", "root", "component")
-    return own.select("row_key", "doc_id", "n", "sid").join(found, "sid", "left").select("row_key", "doc_id", F.col("n").alias("n_shingles"), F.col("sid").alias("set_id"), "root", F.coalesce("component", "doc_id").alias("component_id"))
+    return own.join(found, "sid", "left").select("row_key", "doc_id", F.col("n").alias("n_shingles"), F.col("sid").alias("set_id"), "root", F.coalesce("component", "doc_id").alias("component_id"))
 
 
 def one_of_each(docs: DataFrame, n: int = 5, scratch: Scratch | None = None) -> DataFrame:
