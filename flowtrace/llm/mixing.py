@@ -1,8 +1,8 @@
 """Mixing sources to target weights by temperature [native].
 
-Token shares p of the sources are raised to an exponent a in [0, 1] and normalised: w = p^a / sum p^a. a = 1 keeps the
-natural mix, a = 0 is uniform. The exponent is bisected to the nearest one to 1 whose weights reach a target entropy, or the
-farthest from 1 under which no source is repeated more often than a limit. The weights are realised under a token budget as
+Token shares p of the sources are raised to an exponent a and normalised: w = p^a / sum p^a. a = 1 keeps the natural mix, a = 0
+is uniform. The exponent is bisected to the one whose weights have a target entropy, or to the smallest of 0 to 1 under which no
+source is repeated more often than a limit. The weights are realised under a token budget as
 block permutations: a source's stream is one permutation of its documents after another (epochs), cut at the source's share
 of the budget, and the stream is laid over equal blocks so that each block has the target mix; within a block order is random.
 """
@@ -29,8 +29,8 @@ class Mix:
 
 
 def weights(tokens: dict, exponent: float) -> dict:
-    total = sum(tokens.values())
-    raw = {s: (t / total) ** exponent for s, t in tokens.items()}
+    most = max(tokens.values())
+    raw = {s: (t / most) ** exponent for s, t in tokens.items()}  # the largest is 1, so the sum is never 0
     whole = sum(raw.values())
     return {s: x / whole for s, x in raw.items()}
 
@@ -48,23 +48,42 @@ def repeats(tokens: dict, exponent: float, budget: int | None) -> dict:
 
 
 def solve(tokens: dict, max_repeat: float | None = None, target_entropy: float | None = None, budget: int | None = None, steps: int = 60) -> Mix:
-    """Exponent, budget and quotas for sources with these (positive) token counts."""
+    """Exponent, budget and quotas for sources with these (positive) token counts.
+
+    A repetition limit cuts a budget that would break it under any weights to limit times tokens. With a target entropy the exponent
+    is the one that meets it, above 1 if the natural mix has more; an entropy that no exponent gives, one whose weights break a repetition
+    limit given as well, and a limit under 1 without a budget are errors.
+    """
     tokens = {s: t for s, t in tokens.items() if t > 0}
     if not tokens:
         return Mix(1.0, 0, {})
+    if max_repeat is not None and budget is not None:
+        budget = min(budget, math.floor(max_repeat * sum(tokens.values())))
+
+    def limited(a: float) -> bool:
+        return max_repeat is None or max(repeats(tokens, a, budget).values()) <= max_repeat * (1 + 1e-9)
 
     def fits(a: float) -> bool:
-        if target_entropy is not None:
-            return entropy(weights(tokens, a)) <= target_entropy
-        return max(repeats(tokens, a, budget).values()) <= max_repeat * (1 + 1e-12)
+        return limited(a) if target_entropy is None else entropy(weights(tokens, a)) <= target_entropy + 1e-12
 
     low, high = 0.0, 1.0  # fits(high) is sought to stay true
+    if target_entropy is not None:
+        if target_entropy > math.log(len(tokens)) + 1e-9:
+            raise ValueError(f"the entropy of {len(tokens)} sources is at most {math.log(len(tokens))}")
+        while not fits(high):
+            if high > 1e6:
+                raise ValueError(f"no exponent gives the entropy {target_entropy}")
+            low, high = high, 2 * high
+    elif not fits(high):
+        raise ValueError(f"the natural mix repeats its sources more than {max_repeat} times")
     if fits(low):
         high = low
     else:
         for _ in range(steps):
             mid = (low + high) / 2
             low, high = (low, mid) if fits(mid) else (mid, high)
+    if not limited(high):
+        raise ValueError(f"weights of entropy {target_entropy} repeat a source more than {max_repeat} times")
     often = repeats(tokens, high, budget)
     quota = {s: round(often[s] * t) for s, t in tokens.items()}
     return Mix(high, sum(quota.values()), quota)
