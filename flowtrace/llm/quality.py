@@ -46,17 +46,26 @@ def statistics(data: np.ndarray, off: np.ndarray) -> dict[str, np.ndarray]:
     return out
 
 
-def measured(docs: DataFrame) -> DataFrame:
-    """``docs`` with the statistics of ``text`` as columns ``__s_...``."""
-    plain = docs.columns
+def prefix(columns: list[str]) -> str:
+    """A start that no column's name has, whatever its case."""
+    out = "__s_"
+    while any(c.lower().startswith(out) for c in columns):
+        out = f"_{out}"
+    return out
+
+
+def measured(docs: DataFrame) -> tuple[DataFrame, dict[str, str]]:
+    """``docs`` with the statistics of ``text`` as further columns, and their names by statistic."""
+    plain, start = docs.columns, prefix(docs.columns)
+    names = {k: start + k for k in NAMES}
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch, data, off in slices(batches, name="text"):
             stats = statistics(data, off)
-            yield pa.RecordBatch.from_arrays([*batch.columns, *[pa.array(stats[k], pa.float64()) for k in NAMES]], names=[*plain, *[f"__s_{k}" for k in NAMES]])
+            yield pa.RecordBatch.from_arrays([*batch.columns, *[pa.array(stats[k], pa.float64()) for k in NAMES]], names=[*plain, *names.values()])
 
-    schema = StructType([*docs.schema.fields, *[StructField(f"__s_{k}", DoubleType()) for k in NAMES]])
-    return docs.mapInArrow(run, schema)
+    schema = StructType([*docs.schema.fields, *[StructField(x, DoubleType()) for x in names.values()]])
+    return docs.mapInArrow(run, schema), names
 
 
 @dataclass(frozen=True)
@@ -125,17 +134,18 @@ class RuleModel:
         return F.lit(1.0) / (F.lit(1.0) + F.exp(-total))
 
 
-def lasso(z: np.ndarray, y: np.ndarray, penalty: float, rounds: int = 400) -> tuple[np.ndarray, float]:
-    """Weights and bias of an L1-penalised logistic regression, by accelerated proximal steps."""
-    n, m = z.shape
-    w, b = np.zeros(m), float(np.log((y.mean() + 1e-6) / (1 - y.mean() + 1e-6)))
-    step = 4.0 / (np.linalg.norm(np.c_[z, np.ones(n)], 2) ** 2 / n + 1e-9)
+def lasso(z: np.ndarray, n: np.ndarray, ones: np.ndarray, penalty: float, rounds: int = 400) -> tuple[np.ndarray, float]:
+    """Weights and bias of an L1-penalised logistic regression, by accelerated proximal steps; row i of ``z`` stands for n[i] rows, ones[i] of them marked 1."""
+    total, share = n.sum(), ones.sum() / n.sum()
+    w, b = np.zeros(z.shape[1]), float(np.log((share + 1e-6) / (1 - share + 1e-6)))
+    full = np.c_[z, np.ones(len(z))]
+    step = 4.0 / (np.linalg.eigvalsh(full.T @ (full * n[:, None]))[-1] / total + 1e-9)
     v, c, t = w.copy(), b, 1.0
     for _ in range(rounds):
-        r = 1 / (1 + np.exp(-(z @ v + c))) - y
-        w2 = v - step * (z.T @ r) / n
+        r = n / (1 + np.exp(-(z @ v + c))) - ones
+        w2 = v - step * (z.T @ r) / total
         w2 = np.sign(w2) * np.maximum(0, np.abs(w2) - step * penalty)
-        b2 = c - step * r.mean()
+        b2 = c - step * r.sum() / total
         t2 = (1 + np.sqrt(1 + 4 * t * t)) / 2
         v, c = w2 + (t - 1) / t2 * (w2 - w), b2 + (t - 1) / t2 * (b2 - b)
         w, b, t = w2, b2, t2
@@ -143,9 +153,10 @@ def lasso(z: np.ndarray, y: np.ndarray, penalty: float, rounds: int = 400) -> tu
 
 
 def fit(x: np.ndarray, y: np.ndarray, names: list[str], trees: int = 24, depth: int = 3, penalty: float = 0.002, seed: int = 3) -> RuleModel:
+    """Without labelled rows there are no rules and every score is 0.5; with labels of one kind it is next to that label."""
     rng, y = np.random.default_rng(seed), y.astype(float)
     if not len(y) or y.min() == y.max():
-        return RuleModel(names, [], np.zeros(0), 10.0 if not len(y) or y.max() else -10.0)
+        return RuleModel(names, [], np.zeros(0), 0.0 if not len(y) else 10.0 if y.max() else -10.0)
     f, rules = np.full(len(y), np.log(y.mean() / (1 - y.mean()))), {}
     for _ in range(trees):
         p = 1 / (1 + np.exp(-f))
@@ -159,8 +170,10 @@ def fit(x: np.ndarray, y: np.ndarray, names: list[str], trees: int = 24, depth:
     for rule in rules:  # rules that hold on the same rows are one
         kinds.setdefault(np.packbits(rule.holds(x)).tobytes(), rule)
     made = list(kinds.values())
-    z = np.stack([r.holds(x) for r in made], 1).astype(float)
-    w, b = lasso(z, y, penalty)
+    bits = np.packbits(np.stack([r.holds(x) for r in made], 1), axis=1)
+    rows, of = np.unique(bits, axis=0, return_inverse=True)  # rows on which the same rules hold are one
+    z = np.unpackbits(rows, axis=1, count=len(made)).astype(float)
+    w, b = lasso(z, np.bincount(of.ravel()).astype(float), np.bincount(of.ravel(), y), penalty)
     kept = np.flatnonzero(np.abs(w) > 1e-6)
     return RuleModel(names, [made[i] for i in kept], w[kept], b)
 
@@ -175,12 +188,23 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> RuleModel
     known = labels.where(F.col("quality").isNotNull() & F.col("doc_id").isNotNull()).groupBy("doc_id").agg(F.max("quality").alias("quality")).where(~held_out())
     known = known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
     rows = docs.select("doc_id", "text").join(F.broadcast(known), "doc_id")  # at most `sample` pairs of numbers
-    got = measured(rows.select("quality", "text")).drop("text").toPandas()
+    rows, columns = measured(rows.select("doc_id", "quality", "text"))
+    rows = rows.groupBy("doc_id", "quality").agg(F.min(F.struct(*columns.values())).alias("least"))  # a repeated id is one row
+    got = rows.select("quality", "least.*").toPandas()
     got = got.sort_values(got.columns.tolist())
-    return fit(got[[f"__s_{k}" for k in NAMES]].to_numpy(float), got["quality"].to_numpy(), NAMES)
+    return fit(got[[columns[k] for k in NAMES]].to_numpy(float), got["quality"].to_numpy(), NAMES)
+
+
+def scored(docs: DataFrame, model: RuleModel, out: str = "score") -> DataFrame:
+    """``docs`` with a column ``out`` in 0..1, in place of one of that name; null and empty texts get the score of their (zero) statistics.
+
+    Further columns pass through whatever their names are.
+    """
+    rows, columns = measured(docs.drop(out))
+    return rows.withColumn(out, model.column(lambda k: F.col(columns[k]))).drop(*columns.values())
 
 
-def scored(docs: DataFrame, model: RuleModel) -> DataFrame:
-    """``docs`` with a column ``score`` in 0..1; null and empty texts get the score of their (zero) statistics."""
-    rows = measured(docs)
-    return rows.withColumn("score", model.column(lambda k: F.col(f"__s_{k}"))).drop(*[f"__s_{k}" for k in NAMES])
+def kept(docs: DataFrame, model: RuleModel, least: float = 0.3) -> DataFrame:
+    """The documents scored ``least`` or more, in their own columns, one named ``score`` included."""
+    out = prefix(docs.columns) + "score"
+    return scored(docs, model, out).where(F.col(out) >= least).select(*docs.columns)
