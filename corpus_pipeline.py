@@ -12,7 +12,7 @@ from flowtrace.llm.common import Scratch, table
 
 def quality_classifier(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents scored 0.3 or more by rules learnt from `labels`."""
-    return quality.scored(docs, quality.train(docs, table(spark, sf_dir, "labels"))).where("score >= 0.3").select(*docs.columns)
+    return quality.kept(docs, quality.train(docs, table(spark, sf_dir, "labels")))
 
 
 def jaccard_join(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
