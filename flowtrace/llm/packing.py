@@ -9,6 +9,7 @@ its rank within its length.
 from __future__ import annotations
 
 import bisect
+import functools
 import itertools
 import json
 import os
@@ -22,11 +23,11 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from flowtrace.llm.common import Scratch, column, local_table, ranked, slices, texts
+from flowtrace.llm.common import Scratch, column, local_table, ranked, slices, texts, words
 
 CAPACITY = 2048
-#: Distinct chunks whose ids one worker remembers before it starts afresh.
-REMEMBERED = 1_000_000
+#: Distinct chunks, and distinct parts of them, whose ids one worker remembers before it starts afresh.
+REMEMBERED = 800_000
 
 
 def vocabulary(name: str = "word_bpe_49k.json") -> str:
@@ -48,6 +49,41 @@ class Numbered(dict):
         return number
 
 
+class Known:
+    """Numbers of 64-bit hashes, by open addressing; -1 for those not added. Hashes of one worker's chunks, so that none is met twice by chance."""
+
+    def __init__(self, bits: int = 16) -> None:
+        self.keys, self.numbers, self.n = np.zeros(1 << bits, np.uint64), np.zeros(1 << bits, np.int32), 0
+
+    def of(self, h: np.ndarray) -> np.ndarray:
+        out, at = np.full(len(h), -1, np.int64), np.arange(len(h))
+        mask = np.uint64(len(self.keys) - 1)
+        place = h & mask
+        while len(at):
+            there = self.keys[place]
+            hit = there == h[at]
+            out[at[hit]] = self.numbers[place[hit]]
+            on = ~hit & (there != 0)
+            at, place = at[on], (place[on] + np.uint64(1)) & mask
+        return out
+
+    def add(self, h: np.ndarray, numbers: np.ndarray) -> None:
+        """Adds distinct hashes that are not there."""
+        while 2 * (self.n + len(h)) > len(self.keys):
+            held, old = self.keys != 0, (self.keys, self.numbers)
+            self.__init__(len(self.keys).bit_length())
+            self.add(old[0][held], old[1][held])
+        self.n += len(h)
+        mask = np.uint64(len(self.keys) - 1)
+        place = h & mask
+        while len(h):
+            free = self.keys[place] == 0
+            self.keys[place[free]] = h[free]
+            own = free & (self.keys[place] == h)
+            self.numbers[place[own]] = numbers[own]
+            h, numbers, place = h[~own], numbers[~own], (place[~own] + np.uint64(1)) & mask
+
+
 class Runs:
     """Arrays of ids under consecutive numbers."""
 
@@ -73,16 +109,17 @@ class Runs:
 
 
 class ChunkTokenizer:
-    """Ids of texts by a tokenizer none of whose tokens reaches over a space or a line end.
+    """Ids of texts by a tokenizer none of whose tokens reaches over white space.
 
-    Chunks between those are looked up; a new chunk of plain letters and signs is parted as the tokenizer's first step does it, and its
-    parts are looked up in turn. New parts are encoded together, without the steps they have behind them; the token that ends a word shows
-    where each part ends. Any other chunk is encoded as it is.
+    Chunks between white space are looked up by hash; a new chunk of plain letters and signs is parted as the tokenizer's first step does it,
+    and its parts are looked up in turn. New parts are encoded together, without the steps they have behind them; the token that ends a word
+    shows where each part ends. Any other chunk is encoded as it is.
     """
 
     #: Characters that no normalisation changes but for case.
     PLAIN = re.compile("[\x21-\x7e\xa1-\u012f\u0132-\u017e]+")
-    PARTS = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+")  # the vocabulary file's own pattern
+    SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"  # the vocabulary file's own pattern
+    PARTS = regex.compile(SPLIT + r"|\n")
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
@@ -93,7 +130,7 @@ class ChunkTokenizer:
         split = (steps.get("pre_tokenizer") or {}).get("pretokenizers", [{}])[0].get("pattern", {}).get("Regex")
         lower = any(x.get("type") == "Lowercase" for x in (steps.get("normalizer") or {}).get("normalizers", []))
         close = steps["model"].get("end_of_word_suffix")
-        self.parted = bool(split == self.PARTS.pattern and lower and close)
+        self.parted = bool(split == self.SPLIT and lower and close)
         if self.parted:
             first = {"type": "WhitespaceSplit"}
             steps |= {"normalizer": None, "pre_tokenizer": {"type": "Sequence", "pretokenizers": [first, *steps["pre_tokenizer"]["pretokenizers"][1:]]}}
@@ -104,7 +141,11 @@ class ChunkTokenizer:
         self.clear()
 
     def clear(self) -> None:
-        self.chunks, self.parts, self.chunk_ids, self.part_ids = Numbered(), Numbered(), Runs(), Runs()
+        self.chunks, self.parts, self.chunk_ids, self.part_ids = Known(), Numbered(), Runs(), Runs()
+        self.chunk_ids.add(np.zeros(0, np.uint32), np.zeros(1, np.int64))  # chunk 0: none
+        self.parts["\n"]
+        self.part_ids.add(np.zeros(0, np.uint32), np.zeros(1, np.int64))  # part 0: the end of a chunk
+        self.parts.new.clear()
 
     def _encoded(self, strings: list[str], plain: bool) -> tuple[np.ndarray, np.ndarray]:
         """(ids in a row, sizes), by one call for all."""
@@ -116,42 +157,52 @@ class ChunkTokenizer:
         each = [np.array(e.ids, np.uint32) for e in self.inner.encode_batch(strings, add_special_tokens=False)]
         return np.concatenate(each), np.array([len(x) for x in each])
 
-    def _learn(self, chunks: list[bytes]) -> None:
-        plain, find, part = self.PLAIN.fullmatch, self.PARTS.findall, self.parts.__getitem__
-        numbers, sizes = [], []
-        for c in chunks:
-            s = c.decode("utf-8", "replace")
-            of = [part((x, True)) for x in find(s.lower())] if self.parted and plain(s) else [part((s, False))]
-            numbers += of
-            sizes.append(len(of))
-        for fine, new in itertools.groupby(self.parts.new, key=lambda x: x[1]):
-            for some in itertools.batched((x for x, _ in new), 4096):
-                self.part_ids.add(*self._encoded(list(some), fine))
+    def _learn(self, chunks: list[str]) -> None:
+        """Ids of further chunks; those that are not plain are one part each, marked by a zero character."""
+        fits = [bool(self.parted and self.PLAIN.fullmatch(c)) for c in chunks]
+        fine = itertools.compress(chunks, fits)
+        found = self.PARTS.findall("\n".join([*fine, ""]).lower())
+        numbers = np.fromiter(map(self.parts.__getitem__, found), np.int64, len(found))
+        ends = np.append(0, np.flatnonzero(numbers == 0) + 1)  # before each plain chunk's parts, and after the last
+        whole = np.array([self.parts["\0" + c] for c, f in zip(chunks, fits, strict=True) if not f], np.int64)
+        for plain, new in itertools.groupby(self.parts.new, key=lambda x: x[0] != "\0"):
+            for some in itertools.batched(new if plain else (x[1:] for x in new), 4096):
+                self.part_ids.add(*self._encoded(list(some), plain))
         self.parts.new.clear()
-        ids, total = self.part_ids.of(np.array(numbers, np.int64))
-        self.chunk_ids.add(ids, np.diff(total[np.concatenate(([0], np.cumsum(sizes)))]))
-
-    def encode(self, bodies: list[bytes]) -> list[np.ndarray]:
-        """Ids of each text."""
-        if len(self.chunks) + len(self.parts) > REMEMBERED:
+        fits = np.array(fits, bool)
+        sizes = np.ones(len(chunks), np.int64)
+        sizes[fits] = np.diff(ends)
+        start = np.cumsum(sizes) - sizes
+        of = np.empty(int(sizes.sum()), np.int64)
+        inside = np.repeat(fits, sizes)
+        of[inside], of[start[~fits]] = numbers, whole
+        ids, total = self.part_ids.of(of)
+        self.chunk_ids.add(ids, np.diff(total[np.append(start, len(of))]))
+
+    def encode(self, data: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(ids of the texts data[off[i]:off[i + 1]] in a row, ids before each and in all)."""
+        if self.chunk_ids.n > REMEMBERED or len(self.parts) > REMEMBERED:
             self.clear()
-        pieces = [b.replace(b"\n", b" ").split(b" ") for b in bodies]
-        number = self.chunks.__getitem__
-        at = np.fromiter((number(c) for p in pieces for c in p), np.int64, sum(map(len, pieces)))
-        if self.chunks.new:
-            self._learn(self.chunks.new)
-            self.chunks.new.clear()
+        h, first, last, before = words(data, off)
+        h = np.maximum(h, np.uint64(1))  # 0 marks free places
+        at = self.chunks.of(h)
+        fresh = np.flatnonzero(at < 0)
+        if len(fresh):
+            new, one, which = np.unique(h[fresh], return_index=True, return_inverse=True)
+            a, b = first[fresh[one]], last[fresh[one]]
+            raw = data.tobytes()
+            numbers = np.arange(len(new)) + self.chunk_ids.n
+            self._learn(b"\n".join([raw[x:y] for x, y in zip(a.tolist(), b.tolist(), strict=True)]).decode("utf-8", "replace").split("\n"))
+            self.chunks.add(new, numbers)
+            at[fresh] = numbers[which]
         ids, total = self.chunk_ids.of(at)
-        edges = total[np.concatenate(([0], np.cumsum([len(p) for p in pieces])))]
-        return [ids[a:b] for a, b in zip(edges[:-1], edges[1:], strict=True)]
+        return ids, total[before]
 
 
-def cut(ids: np.ndarray, capacity: int) -> Iterator[tuple[int, int, int]]:
-    """(start, length, crc32) of the pieces of one document."""
-    raw = ids.astype("<u4")
-    for start in range(0, len(raw), capacity):
-        part = raw[start : start + capacity]
-        yield start, len(part), zlib.crc32(part.tobytes())
+@functools.lru_cache(maxsize=1)
+def tokenizer(path: str) -> ChunkTokenizer:
+    """One for a worker; a task clears what it has looked up, since later tasks of other kinds need the memory."""
+    return ChunkTokenizer(path)
 
 
 def pieces(docs: DataFrame, path: str, capacity: int = CAPACITY) -> DataFrame:
@@ -159,16 +210,21 @@ def pieces(docs: DataFrame, path: str, capacity: int = CAPACITY) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        tokens = ChunkTokenizer(path)
+        tokens = tokenizer(path)
+        tokens.clear()
         for batch, data, off in slices(batches, 1 << 20):
-            raw = data.tobytes()
-            out: list[list] = [[], [], [], [], [], []]
-            encoded = tokens.encode([raw[a:b] for a, b in zip(off[:-1], off[1:], strict=True)])
-            for key, doc, ids in zip(column(batch, "row_key").to_pylist(), column(batch, "doc_id").to_pylist(), encoded, strict=True):
-                for i, (start, length, crc) in enumerate(cut(np.append(ids, np.uint32(0)), capacity)):
-                    for to, x in zip(out, (key, doc, i, start, length, crc), strict=True):
-                        to.append(x)
-            yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int64()), pa.array(out[1], pa.int64()), pa.array(out[2], pa.int32()), *(pa.array(x, pa.int64()) for x in out[3:])], names=["row_key", "doc_id", "piece", "start", "length", "ids_crc32"])
+            ids, before = tokens.encode(data, off)
+            ids = np.insert(ids, before[1:], 0).astype("<u4")  # each document's closing id
+            size = np.diff(before) + 1
+            n = -(-size // capacity)
+            doc = np.repeat(np.arange(len(size)), n)
+            piece = np.arange(len(doc)) - np.repeat(np.cumsum(n) - n, n)
+            length = np.minimum(capacity, size[doc] - piece * capacity)
+            raw, ends = memoryview(ids).cast("B"), np.cumsum(length) * 4
+            crc = [zlib.crc32(raw[a:b]) for a, b in zip((ends - length * 4).tolist(), ends.tolist(), strict=True)]
+            rows = pa.array(doc)
+            yield pa.RecordBatch.from_arrays([column(batch, "row_key").take(rows), column(batch, "doc_id").take(rows), pa.array(piece, pa.int32()), pa.array(piece * capacity), pa.array(length), pa.array(crc, pa.int64())], names=["row_key", "doc_id", "piece", "start", "length", "ids_crc32"])
+        tokens.clear()
 
     return texts(docs).mapInArrow(run, "row_key long, doc_id long, piece int, start long, length long, ids_crc32 long")
 
