@@ -12,7 +12,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from flowtrace.llm import ann, chat, induced, mixing, packing, parity, prefix_trees, quality, queries, sharding, topk
+from flowtrace.llm import ann, chat, common, induced, mixing, packing, parity, prefix_trees, quality, queries, sharding, topk
 from flowtrace.llm.repeats import Windows
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long, row_key long, sid long"
@@ -316,3 +316,61 @@ def test_quality(spark):
     fitted = quality.fit(x, (x[:, 0] > 0.2).astype(int), ["a", "b", "c"])
     frame = spark.createDataFrame([tuple(map(float, v)) for v in x], "a double, b double, c double").withColumn("p", fitted.column())
     assert frame.where((F.col("p") >= 0.5) != (F.col("a") > 0.2)).count() <= 15
+
+
+def test_components(spark):
+    rnd = random.Random(7)
+    links = [(rnd.randrange(400), rnd.randrange(400)) for _ in range(330)] + [(i, i + 1) for i in range(1000, 1060)] + [(5000 + i, 4999) for i in range(90)] + [(7, 7), (9000, 9000)]
+    root = {x: x for link in links for x in link}
+
+    def find(a):
+        while root[a] != a:
+            a = root[a]
+        return a
+
+    for a, b in links:
+        x, y = sorted((find(a), find(b)))
+        root[y] = x
+    df = spark.createDataFrame(links, "a long, b long").repartition(7)
+    got = {r.node: r.root for r in common.components(common.Scratch(spark), df, "t").collect()}
+    assert got == {x: find(x) for x in root if find(x) != x}
+    assert common.components(common.Scratch(spark), df.limit(0), "t").count() == 0
+
+
+def test_tokens_of_awkward_texts():
+    from tokenizers import Tokenizer
+
+    plain, own = Tokenizer.from_file(packing.vocabulary()), packing.ChunkTokenizer(packing.vocabulary())
+    texts = ["", "don't  I'LL it's x  y's", "\x00ab a\x1fb İstanbul ǅ é ́x 12'34 ''s", "a\tb\r\nc\x0bd", " x y", "abc " * 3000, "<unk> [CLS] </s>"]
+    for _ in range(2):  # the second time all is looked up
+        raw = [x.encode() for x in texts]
+        ids, before = own.encode(np.frombuffer(b"".join(raw), np.uint8), np.cumsum([0, *map(len, raw)]))
+        assert [ids[a:b].tolist() for a, b in zip(before[:-1], before[1:])] == [plain.encode(x, add_special_tokens=False).ids for x in texts]
+
+
+def test_classifier_awkward_columns_and_labels(spark):
+    docs = awkward(spark).withColumn("score", F.lit(-5.0)).withColumn("__S_bytes", F.lit("x"))
+    nothing = spark.createDataFrame([], "doc_id long, quality int")
+    blind = quality.train(docs, nothing)
+    assert {r.score for r in quality.scored(docs, blind).select("score").collect()} == {0.5}  # nothing is known, nothing goes
+    out = quality.kept(docs, blind)
+    assert out.columns == docs.columns and {r.score for r in out.collect()} == {-5.0} and out.count() == docs.count()
+    poor = spark.createDataFrame([(i, 0) for i in range(40)], "doc_id long, quality int")
+    assert quality.kept(docs, quality.train(docs, poor)).count() == 0
+    assert quality.scored(docs.limit(0), blind).count() == 0
+
+
+def test_mixing_keeps_its_limits():
+    two = {"a": 1000, "b": 1000}
+    assert max(mixing.repeats(two, 1.0, mixing.solve(two, max_repeat=2.0, budget=10_000).budget).values()) <= 2
+    three = {"a": 700, "b": 200, "c": 100}
+    for target in (0.3, 0.8, 1.0, math.log(3)):
+        assert abs(mixing.entropy(mixing.weights(three, mixing.solve(three, target_entropy=target).exponent)) - target) < 1e-6
+    with pytest.raises(ValueError):
+        mixing.solve(three, target_entropy=1.2)
+    with pytest.raises(ValueError):
+        mixing.solve({"a": 5, "b": 5}, target_entropy=0.2)  # equal sources have one entropy
+    with pytest.raises(ValueError):
+        mixing.solve(three, max_repeat=2.0, target_entropy=math.log(3))  # uniform weights repeat the smallest seven times
+    with pytest.raises(ValueError):
+        mixing.solve(three, max_repeat=0.5)
