@@ -67,7 +67,7 @@ def matching_rows(facts: DataFrame, elements: DataFrame, f: Filter, dims: tuple[
 
 
 def _covered(facts: DataFrame, elements: DataFrame, f: Filter, dims: tuple[str, ...]) -> DataFrame:
-    """Coverage: what an edge's elements cover together, in leaves. `exact` wants all leaves of one filter element, `any` one leaf."""
+    """Coverage: what an edge's elements cover together, in leaves. `exact` wants all leaves of one filter element, `any` one leaf. Always by edge, whatever the correlation."""
     leaf, out = taxonomy.leaves(elements), facts.select("src", "dst").distinct()
     for dim, ids in f.wanted.items():
         of = leaf.where(F.col("dim") == dim).drop("dim")
@@ -75,7 +75,8 @@ def _covered(facts: DataFrame, elements: DataFrame, f: Filter, dims: tuple[str,
         want = of.where(F.col("element_id").isin(ids))
         size = want.groupBy("element_id").agg(F.count(F.lit(1)).alias("n"))
         met = has.join(want, "leaf_id").groupBy("src", "dst", "element_id").agg(F.count(F.lit(1)).alias("m")).join(size, "element_id")
-        out = out.join((met.where("m = n") if f.mode == "exact" else met).select("src", "dst").distinct(), ["src", "dst"], "left_semi")
+        free = facts.where(F.col(dim).isNull()).select("src", "dst")  # a set that does not name the dimension is unconstrained there
+        out = out.join((met.where("m = n") if f.mode == "exact" else met).select("src", "dst").union(free).distinct(), ["src", "dst"], "left_semi")
     return out
 
 

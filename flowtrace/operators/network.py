@@ -13,6 +13,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from flowtrace.operators import taxonomy
+from flowtrace.plans.scratch import Scratch
 
 
 @dataclass(frozen=True)
@@ -91,8 +92,8 @@ def expand(net: Network, missing: str | None = None) -> DataFrame:
         named = net.group_sets.where(F.col("dim") == d).join(of.drop("dim"), "element_id").select("group_id", "set_id", F.col("leaf_id").alias(d)).distinct()
         rows = rows.join(named, ["group_id", "set_id"], "left")
         if missing == "all":
-            open_ = of.agg(F.collect_set("leaf_id").alias("leaves"))
-            rows = rows.join(F.broadcast(open_)).withColumn(d, F.explode(F.when(F.col(d).isNotNull(), F.array(d)).otherwise(F.col("leaves")))).drop("leaves")
+            open_ = rows.where(F.col(d).isNull()).drop(d).withColumn("dim", F.lit(d)).join(of.select("dim", F.col("leaf_id").alias(d)).distinct(), "dim").drop("dim")
+            rows = rows.where(F.col(d).isNotNull()).unionByName(open_)
         else:
             rows = rows.withColumn(d, F.coalesce(d, F.lit(f"∅:{d}")))
     named = net.group_concepts.join(leaf.where(F.col("dim") == concept).drop("dim"), "element_id").select("group_id", F.col("leaf_id").alias(concept)).distinct()
@@ -137,5 +138,6 @@ def refreshed(net: Network, elements: DataFrame, changed: list[str]) -> DataFram
     flows = net.flows.join(net.flow_groups.join(groups, "group_id", "left_semi").select("flow_id").distinct(), "flow_id", "left_semi")
     pairs = flows.select("src", "dst").distinct()
     same = net.flows.join(pairs, ["src", "dst"], "left_semi")
-    again = expand(replace(new, flows=same))
-    return net.combos().join(pairs, ["src", "dst"], "left_anti").unionByName(again)
+    scratch = Scratch(elements.sparkSession)
+    again = scratch.save(expand(replace(new, flows=same)), "again", release=False)
+    return scratch.save(net.combos(), "before", release=False).join(pairs, ["src", "dst"], "left_anti").unionByName(again)

@@ -2,9 +2,14 @@
 
 from __future__ import annotations
 
+from weakref import WeakKeyDictionary
+
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from flowtrace.plans.fixpoint import fixpoint
+from flowtrace.plans.scratch import Scratch
+
 SCHEMA = "dim string, element_id string, name string, rank int, parent_id string"
 
 
@@ -24,15 +29,20 @@ def from_levels(rows: DataFrame, dim: str, levels: list[str], first_rank: int =
     return out
 
 
+#: Closures written before, by the elements they were made of: one a taxonomy version.
+_CLOSURES: WeakKeyDictionary[DataFrame, DataFrame] = WeakKeyDictionary()
+
+
 def closure(tx: DataFrame) -> DataFrame:
-    """(dim, element_id, ancestor_id, distance), every element its own ancestor at 0. One join a tier; cycles end with the number of tiers."""
-    up = tx.select("dim", F.col("element_id").alias("ancestor_id"), F.col("parent_id").alias("above"))
-    newest = tx.select("dim", "element_id", F.col("element_id").alias("ancestor_id"), F.lit(0).alias("distance")).distinct()
-    out, tiers = newest, tx.agg(F.countDistinct("dim", "rank")).first()[0] or 0
-    for k in range(1, tiers):
-        newest = newest.join(up, ["dim", "ancestor_id"]).where("above is not null").select("dim", "element_id", F.col("above").alias("ancestor_id"), F.lit(k).alias("distance")).distinct()
-        out = out.unionByName(newest)
-    return out.groupBy("dim", "element_id", "ancestor_id").agg(F.min("distance").alias("distance"))
+    """(dim, element_id, ancestor_id, distance), every element its own ancestor at 0, least distances. Runs until no pair is new, whatever the ranks; cycles end too."""
+    if tx not in _CLOSURES:
+        scratch = Scratch(tx.sparkSession)
+        up = scratch.save(tx.where("parent_id is not null").select("dim", F.col("element_id").alias("ancestor_id"), F.col("parent_id").alias("above")).distinct(), "up", release=False)
+        own = tx.select("dim", "element_id", F.col("element_id").alias("ancestor_id"), F.lit(0).alias("hop")).distinct()
+        step = lambda newest: newest.join(up, ["dim", "ancestor_id"]).select("dim", "element_id", F.col("above").alias("ancestor_id"))
+        pairs = fixpoint(own, step, ["dim", "element_id", "ancestor_id"], scratch).states
+        _CLOSURES[tx] = pairs.select("dim", "element_id", "ancestor_id", F.col("hop").alias("distance"))
+    return _CLOSURES[tx]
 
 
 def childless(tx: DataFrame) -> DataFrame:
@@ -87,6 +97,25 @@ def extend(tx: DataFrame, rows: DataFrame) -> DataFrame:
     return tx.join(rows.select("dim", "element_id").distinct(), ["dim", "element_id"], "left_anti").unionByName(build(rows))
 
 
+def rename(tx: DataFrame, names: dict[str, str]) -> DataFrame:
+    """Elements under other names; ids, and so stored flows, stay."""
+    new = F.coalesce(*[F.when(F.col("element_id") == k, F.lit(v)) for k, v in names.items()], F.col("name")) if names else F.col("name")
+    return tx.withColumn("name", new)
+
+
+def move(tx: DataFrame, element_id: str, parent_id: str) -> DataFrame:
+    """An element and everything below it under another parent of its dimension; ranks below follow."""
+    new = tx.where(F.col("element_id") == parent_id).select("dim", F.col("rank").alias("to")).distinct()
+    old = tx.where(F.col("element_id") == element_id).select("dim", F.col("rank").alias("from")).distinct()
+    if not closure(tx).where((F.col("element_id") == parent_id) & (F.col("ancestor_id") == element_id)).isEmpty():
+        raise ValueError(f"{parent_id} stands below {element_id}")
+    below = closure(tx).where(F.col("ancestor_id") == element_id).select("dim", "element_id").distinct()
+    shift = below.join(old.join(new, "dim").select("dim", (F.col("to") + 1 - F.col("from")).alias("by")), "dim")
+    out = tx.join(shift, ["dim", "element_id"], "left")
+    parent = F.when(F.col("by").isNotNull() & (F.col("element_id") == element_id), F.lit(parent_id)).otherwise(F.col("parent_id"))
+    return out.select("dim", "element_id", "name", (F.col("rank") + F.coalesce("by", F.lit(0))).alias("rank"), parent.alias("parent_id")).distinct()
+
+
 def add_dimension(tx: DataFrame, rows: DataFrame) -> DataFrame:
     return extend(tx, rows)
 

@@ -168,9 +168,9 @@ def path(tr: DataFrame, predicate: str, start: str | None = None, scratch: Scrat
 def from_network(net: Network) -> DataFrame:
     """Edge facts as triples: a node for each (src, dst, combination) with its ends and elements, plus the taxonomy."""
     facts = net.combos()
-    node = F.concat_ws("~", "src", "dst", *net.dims)
+    node = F.to_json(F.array("src", "dst", *net.dims))  # keeps nulls and any character apart
     parts = [F.struct(node.alias("s"), F.lit(p).alias("p"), F.col(c).alias("o")) for p, c in (("from", "src"), ("to", "dst"), *((f"has_{d}", d) for d in net.dims))]
-    out = facts.select(F.explode(F.array(*parts)).alias("t")).select("t.*")
+    out = facts.select(F.explode(F.array(*parts)).alias("t")).select("t.*").where("o is not null")
     if net.elements is not None:
         tree = net.elements.where("parent_id is not null").select(F.col("element_id").alias("s"), F.lit("part_of").alias("p"), F.col("parent_id").alias("o"))
         out = out.unionByName(tree)
@@ -178,9 +178,12 @@ def from_network(net: Network) -> DataFrame:
 
 
 def to_network(tr: DataFrame, dims: Sequence[str]) -> Network:
+    """The network of edge nodes; a node without an element of a dimension has null there, one with several stands for each combination."""
     names = {"from": "src", "to": "dst", **{f"has_{d}": d for d in dims}}
-    flat = tr.where(F.col("p").isin(list(names))).groupBy("s").agg(*[F.max(F.when(F.col("p") == p, F.col("o"))).alias(c) for p, c in names.items()])
-    return Network(tuple(dims), facts=flat.select("src", "dst", *dims).distinct())
+    flat = tr.where(F.col("p").isin(list(names))).groupBy("s").agg(*[F.collect_set(F.when(F.col("p") == p, F.col("o"))).alias(c) for p, c in names.items()])
+    for c in names.values():
+        flat = flat.withColumn(c, F.explode_outer(c))
+    return Network(tuple(dims), facts=flat.where("src is not null or dst is not null").select("src", "dst", *dims).distinct())
 
 
 def infer(tr: DataFrame, rules: Sequence[str] = ("subtype", "part_of", "creates")) -> DataFrame:

@@ -18,16 +18,23 @@ def _scope(rows: DataFrame, systems: Sequence[str] | DataFrame | None) -> DataFr
     return rows.where(F.col("system_id").isin(list(systems)))
 
 
+def displayed(net: Network, flows: DataFrame | None) -> Network:
+    """The network of the displayed flows (src, dst) alone."""
+    if flows is None:
+        return net
+    return Network(net.dims, facts=net.combos().join(flows.select("src", "dst").distinct(), ["src", "dst"], "left_semi").select("src", "dst", *net.dims))
+
+
 def unexplained(net: Network, systems: Sequence[str] | DataFrame | None = None, flows: DataFrame | None = None) -> DataFrame:
     """(system_id, dims) sent but neither created nor received. ``flows`` (src, dst): only displayed flows count, else all do."""
-    if flows is not None:
-        net = Network(net.dims, facts=net.combos().join(flows.select("src", "dst").distinct(), ["src", "dst"], "left_semi"))
+    net = displayed(net, flows)
     return _scope(net.sent(), systems).join(net.covered(), ["system_id", *net.dims], "left_anti")
 
 
 def validate(net: Network, systems: Sequence[str] | DataFrame | None = None, flows: DataFrame | None = None) -> DataFrame:
-    """(system_id, n_sent, n_unexplained, status); a system that sends nothing passes."""
-    bad = unexplained(net, systems, flows).groupBy("system_id").agg(F.count(F.lit(1)).alias("b"))
+    """(system_id, n_sent, n_unexplained, status); a system that sends nothing passes. With ``flows`` both counts are over these, and systems without one are left out."""
+    net = displayed(net, flows)
+    bad = unexplained(net, systems).groupBy("system_id").agg(F.count(F.lit(1)).alias("b"))
     sent = _scope(net.sent(), systems).groupBy("system_id").agg(F.count(F.lit(1)).alias("s"))
     every = _scope(net.nodes().select("system_id"), systems)
     out = every.join(sent, "system_id", "left").join(bad, "system_id", "left")

@@ -29,16 +29,16 @@ class Rounds:
 
 def fixpoint(seed: DataFrame, step: Callable[[DataFrame], DataFrame], key: list[str], scratch: Scratch, max_rounds: int | None = None, stop: Callable[[DataFrame], bool] | None = None) -> Rounds:
     """``seed`` has columns key and ``hop``; ``step`` maps newest rows to (key) rows, any number of times each."""
-    newest = scratch.save(seed, "round-0", release=False)
-    parts, sizes = [newest], [newest.count()]
+    newest, n = scratch.counted(seed, "round-0", release=False)
+    parts, sizes = [newest], [n]
     while sizes[-1] and (max_rounds is None or len(sizes) <= max_rounds) and not (stop and stop(newest)):
         seen = parts[0].select(*key)
         for p in parts[1:]:
             seen = seen.union(p.select(*key))
         found = step(newest).select(*key).distinct().join(seen, key, "left_anti").withColumn("hop", F.lit(len(parts)).cast("int"))
-        newest = scratch.save(found, f"round-{len(parts)}", release=False)
+        newest, n = scratch.counted(found, f"round-{len(parts)}", release=False)
         parts.append(newest)
-        sizes.append(newest.count())
+        sizes.append(n)
     states = parts[0]
     for p in parts[1:]:
         states = states.unionByName(p)

@@ -7,7 +7,7 @@ import json
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 
@@ -16,7 +16,9 @@ class Scratch:
 
     def __init__(self, spark: SparkSession, codec: str = "zstd"):
         root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-        if not root:  # tests and single machines only
+        if not root:  # one machine only: elsewhere executors would write where the driver cannot read
+            if not spark.sparkContext.master.startswith("local"):
+                raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
             root = tempfile.gettempdir() + "/flowtrace-scratch"
         self.spark, self.root, self.codec = spark, f"{root.rstrip('/')}/flowtrace-{uuid.uuid4().hex}", codec
 
@@ -28,6 +30,12 @@ class Scratch:
             self.release()
         return self.spark.read.schema(schema).parquet(path)
 
+    def counted(self, df: DataFrame, name: str, release: bool = True) -> tuple[DataFrame, int]:
+        """The written table and its number of rows, taken by the job that writes it."""
+        seen = Observation()
+        out = self.save(df.observe(seen, F.count(F.lit(1)).alias("n")), name, release)
+        return out, seen.get["n"]
+
     def drop(self, *names: str) -> None:
         """Deletes tables that no later step reads."""
         jvm, conf = self.spark._jvm, self.spark._jsc.hadoopConfiguration()

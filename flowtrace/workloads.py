@@ -51,7 +51,7 @@ add("tax_leaves", lambda s, d: taxonomy.leaves(R.elements(s, d)), f"{E} SELECT d
 add("tax_siblings", lambda s, d: longs(taxonomy.siblings(R.elements(s, d)), "rank"), f"{E} SELECT dim, CAST(rank AS BIGINT) AS rank, parent_id, string_agg(element_id, ',' ORDER BY element_id) members, count(*) n FROM (SELECT DISTINCT * FROM el) GROUP BY dim, rank, parent_id")
 add("tax_intervals", lambda s, d: taxonomy.intervals(R.elements(s, d)), f"""{E}, o AS (SELECT e.dim, e.element_id, row_number() OVER (PARTITION BY e.dim ORDER BY coalesce(e.parent_id, e.element_id), CASE WHEN e.parent_id IS NULL THEN '' ELSE e.element_id END) lo FROM (SELECT DISTINCT * FROM el) e)
 SELECT o.dim, o.element_id, o.lo, o.lo + n - 1 hi FROM o JOIN (SELECT dim, ancestor_id, count(*) n FROM clo GROUP BY ALL) b ON b.dim = o.dim AND b.ancestor_id = o.element_id""")
-_broken = "SELECT * FROM el UNION ALL SELECT 'product', element_id, name, 5, (SELECT min(element_id) FROM el WHERE dim = 'product' AND rank = 1) FROM el WHERE dim = 'product' AND rank = 2 UNION ALL SELECT 'product', 'stray', 'stray', 2, 'nowhere'"
+_broken = "SELECT * FROM el UNION ALL SELECT 'product', element_id, name, 5, (SELECT min(element_id) FROM el WHERE dim = 'product' AND rank = 1) FROM el WHERE dim = 'product' AND rank = 2 UNION ALL SELECT 'product', 'stray', 'stray', 2, 'nowhere' UNION ALL SELECT 'product', 'ring0', 'ring0', 2, 'ring1' UNION ALL SELECT 'product', 'ring1', 'ring1', 2, 'ring0'"
 
 
 def _lint(s: SparkSession, d: str) -> DataFrame:
@@ -59,10 +59,12 @@ def _lint(s: SparkSession, d: str) -> DataFrame:
     top = tx.where("dim = 'product' and rank = 1").agg(F.min("element_id").alias("t"))
     moved = tx.where("dim = 'product' and rank = 2").join(F.broadcast(top)).select("dim", "element_id", "name", F.lit(5).alias("rank"), F.col("t").alias("parent_id"))
     stray = s.range(1).select(F.lit("product").alias("dim"), F.lit("stray").alias("element_id"), F.lit("stray").alias("name"), F.lit(2).alias("rank"), F.lit("nowhere").alias("parent_id"))
-    return taxonomy.lint(tx.unionByName(moved).unionByName(stray)).where("problem <> 'cycle'")
+    ring = s.range(2).select(F.lit("product").alias("dim"), F.concat(F.lit("ring"), "id").alias("element_id"), F.concat(F.lit("ring"), "id").alias("name"), F.lit(2).alias("rank"), F.concat(F.lit("ring"), 1 - F.col("id")).alias("parent_id"))
+    return taxonomy.lint(tx.unionByName(moved).unionByName(stray).unionByName(ring))
 
 
-add("tax_lint", _lint, f"""{E}, x AS ({_broken}) SELECT DISTINCT dim, element_id, 'two_parents' problem FROM x GROUP BY dim, element_id HAVING count(DISTINCT parent_id) > 1
+add("tax_lint", _lint, f"""{E.replace("WITH ", "WITH RECURSIVE ", 1)}, x AS ({_broken}), above AS (SELECT dim, element_id a, parent_id b FROM x WHERE parent_id IS NOT NULL
+UNION SELECT above.dim, a, x.parent_id FROM above JOIN x ON x.dim = above.dim AND x.element_id = b WHERE x.parent_id IS NOT NULL) SELECT dim, a element_id, 'cycle' problem FROM above WHERE a = b UNION SELECT DISTINCT dim, element_id, 'two_parents' problem FROM x GROUP BY dim, element_id HAVING count(DISTINCT parent_id) > 1
 UNION SELECT x.dim, x.element_id, 'rank_gap' FROM x JOIN x p ON p.dim = x.dim AND p.element_id = x.parent_id WHERE x.rank <> p.rank + 1
 UNION SELECT x.dim, x.element_id, 'orphan' FROM x WHERE parent_id IS NOT NULL AND NOT EXISTS (SELECT 1 FROM x p WHERE p.dim = x.dim AND p.element_id = x.parent_id)
 UNION SELECT x.dim, x.element_id, 'duplicate_name' FROM x WHERE (dim, name) IN (SELECT dim, name FROM x GROUP BY dim, name HAVING count(DISTINCT element_id) > 1)""")
@@ -88,6 +90,18 @@ def _period(s: SparkSession, d: str) -> DataFrame:
 
 add("tax_add_dimension", _period, f"{E} SELECT dim, count(DISTINCT leaf_id) n_leaves FROM lf GROUP BY dim UNION ALL SELECT 'period', count(DISTINCT strftime(o_orderdate, '%Y-%m')) FROM orders")
 
+_RANKS = "SELECT dim, element_id, name, CAST(rank AS BIGINT) AS rank, parent_id"
+
+
+def _renamed_and_moved(s: SparkSession, d: str) -> DataFrame:
+    """One business region renamed, another with its nations put under it."""
+    return longs(taxonomy.rename(taxonomy.move(R.elements(s, d), "ASIA", "EUROPE"), {"EUROPE": "Eurasia"}), "rank")
+
+
+add("tax_rename_move", _renamed_and_moved, f"""{E} SELECT DISTINCT dim, element_id, CASE WHEN element_id = 'EUROPE' THEN 'Eurasia' ELSE name END AS name,
+CAST(rank + CASE WHEN dim = 'business' AND (element_id = 'ASIA' OR parent_id = 'ASIA') THEN 1 ELSE 0 END AS BIGINT) AS rank, CASE WHEN element_id = 'ASIA' THEN 'EUROPE' ELSE parent_id END parent_id FROM el""")
+add("tax_retire", lambda s, d: longs(taxonomy.retire(R.elements(s, d), ["ASIA", "BUILDING"]), "rank"), f"{E} {_RANKS} FROM el WHERE element_id NOT IN ('ASIA', 'BUILDING') AND coalesce(parent_id, '') NOT IN ('ASIA', 'BUILDING')")
+
 # --- combinations -------------------------------------------------------------------------------------------------------
 L = f"WITH {R.SQL_LADDER}"
 add("combos_ladder", lambda s, d: R.ladder(s, d).combos().groupBy("src", "dst").agg(F.count(F.lit(1)).alias("n_combos")), f"{L} SELECT src, dst, count(*) n_combos FROM facts GROUP BY ALL")
@@ -116,6 +130,35 @@ add("treatments_by_flow", lambda s, d: network.flow_treatments(_grouped(s, d)),
 add("metadata_compression", lambda s, d: network.compression(_grouped(s, d)), f"{GRP} SELECT (SELECT count(*) FROM (SELECT DISTINCT sn, p_type, treatment FROM gc)) + (SELECT count(*) FROM gb) + (SELECT count(*) FROM (SELECT DISTINCT sn, seg FROM f)) stored, (SELECT count(*) FROM facts) implied")
 
 
+def _more_priorities(s: SparkSession, d: str) -> tuple[Network, DataFrame]:
+    """Flows with groups, and a taxonomy in which one product leaf has two new ones below it."""
+    new = s.range(2).select(F.lit("product").alias("dim"), F.concat(F.lit("BUILDING|1-URGENT|"), "id").alias("element_id"), F.concat(F.lit("BUILDING|1-URGENT|"), "id").alias("name"), F.lit(3).alias("rank"), F.lit("BUILDING|1-URGENT").alias("parent_id"))
+    net = _grouped(s, d)
+    return net, taxonomy.extend(net.elements, new)
+
+
+def _refreshed(s: SparkSession, d: str) -> DataFrame:
+    net, more = _more_priorities(s, d)
+    return network.refreshed(net, more, [f"BUILDING|1-URGENT|{i}" for i in (0, 1)]).groupBy("src", "dst", "product").agg(F.count(F.lit(1)).alias("n_combos"))
+
+
+add("refresh_after_extension", _refreshed, f"""{GRP} SELECT src, dst, product || CASE WHEN product = 'BUILDING|1-URGENT' THEN '|' || i ELSE '' END product, count(*) n_combos
+FROM facts, (VALUES (0), (1)) t(i) WHERE i = 0 OR product = 'BUILDING|1-URGENT' GROUP BY ALL""")
+
+
+def _regrouped(s: SparkSession, d: str) -> DataFrame:
+    """One group anew from picks, another taken out: every flow that has them changes with them."""
+    net = _grouped(s, d)
+    concepts = net.group_concepts.where("group_id = 'GSN1'").select("element_id", "treatment")
+    sets = s.range(1).select(F.lit("GSN0/own").alias("set_id"), F.lit("product").alias("dim"), F.lit("BUILDING").alias("element_id"))
+    return admin.remove_group(admin.put_group(net, "GSN0", concepts, sets), "GSN2").combos().groupBy("src", "dst").agg(F.count(F.lit(1)).alias("n_combos"))
+
+
+add("admin_groups", _regrouped, f"""{GRP} SELECT src, dst, count(*) n_combos FROM facts WHERE src NOT IN ('SN0', 'SN2') GROUP BY ALL
+UNION ALL SELECT e.src, e.dst, count(*) FROM (SELECT DISTINCT src, dst FROM facts WHERE src = 'SN0') e, (SELECT DISTINCT leaf_id FROM gc JOIN lf ON lf.dim = 'concept' AND lf.element_id = gc.p_type WHERE gc.sn = 'SN1') c,
+(SELECT DISTINCT leaf_id FROM lf l WHERE dim = 'business') b, (SELECT DISTINCT leaf_id FROM lf WHERE dim = 'product' AND element_id = 'BUILDING') p GROUP BY e.src, e.dst""")
+
+
 def _csr(s: SparkSession, d: str) -> DataFrame:
     net, out = saved(R.ladder(s, d)), None
     for name, rows in (("created", net.created()), ("sent", net.sent()), ("received", net.received())):
@@ -302,6 +345,15 @@ GAP = f"WITH {R.SQL_LADDER_GAP}"
 add("validate_clean", lambda s, d: validate.validate(saved(R.ladder(s, d))), f"{L}{_VAL} SELECT * FROM val")
 add("validate_gap", lambda s, d: validate.validate(saved(R.ladder_gap(s, d))), f"{GAP}{_VAL} SELECT * FROM val")
 add("validate_one", lambda s, d: validate.validate(saved(R.ladder_gap(s, d)), ["SN3"]), f"{GAP}{_VAL} SELECT * FROM val WHERE system_id = 'SN3'")
+_shown = "src LIKE 'SN%' AND dst IN ('RH1', 'RH2') OR src IN ('RH1', 'RH2')"
+
+
+def _displayed(s: SparkSession, d: str) -> DataFrame:
+    net = saved(R.ladder_gap(s, d))
+    return validate.validate(net, flows=net.combos().where(_shown).select("src", "dst"))
+
+
+add("validate_displayed", _displayed, f"{GAP}, shown AS (SELECT * FROM facts WHERE {_shown}){_VAL.replace('FROM facts', 'FROM shown')} SELECT * FROM val")
 add("validate_unexplained", lambda s, d: validate.unexplained(saved(R.ladder_gap(s, d))), f"{GAP}{_VAL} SELECT * FROM un")
 add("validate_repair", lambda s, d: validate.repair_hints(saved(R.ladder_gap(s, d))).groupBy("system_id", "other_sender").agg(F.count(F.lit(1)).alias("n")), f"{GAP}{_VAL} SELECT un.system_id, o.system_id other_sender, count(*) n FROM un JOIN sent o ON o.concept = un.concept AND o.business = un.business AND o.product = un.product AND o.system_id <> un.system_id GROUP BY ALL")
 add("validate_share", lambda s, d: validate.explained_share(saved(R.ladder_gap(s, d))), f"{GAP}{_VAL} SELECT system_id, n_sent, n_sent - n_unexplained n_explained FROM val WHERE n_sent > 0")

@@ -171,3 +171,40 @@ def test_discovery(spark):
 def test_retirement(spark):
     net = carried(spark, [("A", "A", "x"), ("B", "B", "x"), ("A", "C", "x"), ("B", "C", "x"), ("A", "D", "x"), ("C", "E", "x")])
     assert rows(trace.retirement_impact(net, "A"), "system_id", "n_lost_combos", "n_still_fed_combos", "fully_lost") == [("C", 0, 1, False), ("D", 1, 0, True), ("E", 0, 1, False)]
+
+
+def test_closure_does_not_rest_on_ranks(spark):
+    tx = elements(spark, ("d", "a", 1, None), ("d", "b", 1, "a"), ("d", "c", 1, "b"), ("d", "e", 1, "c"))
+    assert rows(taxonomy.closure(tx).where("element_id = 'e'"), "ancestor_id", "distance") == [("a", 3), ("b", 2), ("c", 1), ("e", 0)]
+    ring = elements(spark, ("d", "a", 1, "b"), ("d", "b", 1, "a"), ("d", "c", 2, "a"))
+    assert rows(taxonomy.lint(ring).where("problem = 'cycle'"), "element_id") == [("a",), ("b",)]
+    assert rows(taxonomy.closure(ring).where("element_id = 'c'"), "ancestor_id", "distance") == [("a", 1), ("b", 2), ("c", 0)]
+
+
+def test_move_and_rename(spark):
+    tx = base(spark)
+    moved = taxonomy.rename(taxonomy.move(tx, "p", "q"), {"q": "Q"})
+    assert rows(moved.where("dim = 'product'"), "element_id", "name", "rank", "parent_id") == [("P0", "P0", 1, None), ("p", "p", 3, "q"), ("p1", "p1", 4, "p"), ("p2", "p2", 4, "p"), ("q", "Q", 2, "P0")]
+    assert taxonomy.lint(moved).isEmpty()
+    with pytest.raises(ValueError):
+        taxonomy.move(tx, "p", "p1")
+
+
+def test_triples_keep_nulls_and_any_character(spark):
+    facts = spark.createDataFrame([("A", "B", "a~b", "c", None), ("A", "B", "a", "b~c", None), ("A", "B", "c", None, "c"), ("A", "B", "c", "c", None)], "src string, dst string, concept string, business string, product string")
+    back = triples.to_network(triples.from_network(Network(DIMS, facts=facts)), DIMS).combos()
+    assert sorted(map(str, back.collect())) == sorted(map(str, facts.collect()))
+
+
+def test_displayed_flows_count_alone(spark):
+    facts = spark.createDataFrame([("A", "A", "x"), ("A", "B", "x"), ("A", "C", "y"), ("B", "C", "x")], "src string, dst string, concept string")
+    net = Network(("concept",), facts=facts)
+    shown = spark.createDataFrame([("A", "B"), ("B", "C")], "src string, dst string")
+    assert rows(validate.validate(net, flows=shown), "system_id", "n_sent", "n_unexplained") == [("A", 1, 1), ("B", 1, 0), ("C", 0, 0)]
+
+
+def test_coverage_leaves_unnamed_dimensions_free(spark):
+    facts = spark.createDataFrame([("A", "B", "c_a", None), ("A", "C", "c_a", "q"), ("A", "D", "c_a", "p")], "src string, dst string, concept string, product string")
+    for mode, want in (("any", ["B", "D"]), ("exact", ["B", "D"])):
+        f = Filter({"product": ["p"]}, mode, "coverage")
+        assert [r[0] for r in rows(keep_edges(facts, base(spark), f, ("concept", "product")), "dst")] == want
