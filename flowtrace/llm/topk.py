@@ -1,8 +1,9 @@
 """Exact top-k by inner product through sorted lists only, without random access.
 
-Each dimension is a list sorted by component. A query reads every list from its better end, in step: after depth t a row's
-unread components are bounded by the lists' frontiers from above and by their far ends from below. A query stops when no
-row outside its k best lower bounds can reach them; then the scores of those left are resolved by reading on.
+Each dimension is a list sorted by component. A query reads every list from its better end, in step, to depths that double: after
+depth t a row's unread components are bounded by the lists' frontiers from above and by their far ends from below. A query stops when no
+row outside its k best lower bounds can reach them. The scores of those k are resolved by reading on, to the depth at which the last
+of their components is met; that depth is what ``read`` tells. A query that never stops has read its lists to their ends.
 
 Rows are worked on in blocks, and a block serves many queries at once: with the frontier f of a list read from the top,
 "the component if read, else its bound" is max(x, f), so both bounds of all (query, row) pairs are products of matrices.
@@ -19,7 +20,8 @@ from pyspark.sql import functions as F
 
 from flowtrace.llm.vectors import dealt, matrix, usable
 
-DEPTHS = (0.15, 0.5, 1.0)
+#: Shares of the lists after which bounds are compared.
+DEPTHS = (1 / 64, 1 / 32, 1 / 16, 1 / 8, 1 / 4, 1 / 2, 1.0)
 
 
 def best(scores: np.ndarray, ids: np.ndarray, k: int) -> np.ndarray:
@@ -36,7 +38,7 @@ def no_random_access(rows: np.ndarray, ids: np.ndarray, queries: np.ndarray, own
     """(query, places, scores, share of the lists read) for each query; a row whose id is the query's own doesn't count."""
     n, dim = rows.shape
     big = np.abs(rows).max(initial=0) * np.abs(queries).max(initial=0) * dim
-    kind = np.float32 if big < 2**24 else np.float64
+    kind = np.float32 if big < 2**24 else np.float64 if big < 2**53 else np.longdouble  # whole numbers stay exact
     rows, queries = rows.astype(kind), queries.astype(kind)
     lists = np.sort(rows, axis=0)
     up, down = np.maximum(queries, 0), np.minimum(queries, 0)
@@ -46,7 +48,7 @@ def no_random_access(rows: np.ndarray, ids: np.ndarray, queries: np.ndarray, own
             break
         depth = max(1, min(n, int(np.ceil(n * share))))
         top, bottom = lists[n - depth], lists[depth - 1]
-        if depth == n:
+        if depth == n:  # all is read
             upper = lower = queries[todo] @ rows.T
         else:
             upper = up[todo] @ np.maximum(rows, top).T + down[todo] @ np.minimum(rows, bottom).T
@@ -55,22 +57,19 @@ def no_random_access(rows: np.ndarray, ids: np.ndarray, queries: np.ndarray, own
         upper, lower = np.where(mine, -np.inf, upper), np.where(mine, -np.inf, lower)
         left = []
         for i, q in enumerate(todo):
-            if depth == n:
-                at = best(lower[i], ids, k)
-                at = at[np.isfinite(lower[i][at])]
-                out.append((q, at, lower[i][at], share))
+            some = min(k, int((~mine[i]).sum()))
+            if not some:
                 continue
-            if n <= k:
-                left.append(q)
-                continue
-            edge = np.partition(lower[i], n - k)[n - k]
+            edge = np.partition(lower[i], n - some)[n - some]
             able = np.flatnonzero(upper[i] >= edge)
-            if len(able) > 4 * k:  # outsiders may still qualify
+            if depth < n and len(able) > some:  # outsiders may still qualify
                 left.append(q)
                 continue
-            scores = rows[able] @ queries[q]
-            at = best(scores, ids[able], k)
-            out.append((q, able[at], scores[at], share))
+            scores = lower[i][able] if depth == n else rows[able] @ queries[q]  # their components, met by reading on
+            at = best(scores, ids[able], some)
+            met = able[at] if depth < n else np.zeros(0, int)
+            place = np.where(queries[q] > 0, (lists[:, None] > rows[met]).sum(0), np.where(queries[q] < 0, (lists[:, None] < rows[met]).sum(0), 0)) if len(met) else np.zeros(0)
+            out.append((q, able[at], scores[at], max(share, (place.max(initial=0) + 1) / n)))
         todo = np.array(left, int)
     return out
 
@@ -78,11 +77,12 @@ def no_random_access(rows: np.ndarray, ids: np.ndarray, queries: np.ndarray, own
 def search(vectors: DataFrame, every: int = 50, k: int = 5, scale: int = 256, block: int = 8192, query_block: int = 512) -> DataFrame:
     """(query_id, rank, vec_id, score, read) for rows whose vec_id is divisible by ``every`` against all rows.
 
-    Components are floor(scale * x). Fewer than k other rows: all of them; an empty table: no rows; a repeated id is never
-    a neighbour of itself.
+    Components are floor(scale * x); ``read`` is the share of the lists of its block that a query had to read for the row. Vectors meet those
+    of their own length. Fewer than k other rows: all of them; an empty table: no rows; a repeated id is never a neighbour of itself,
+    and of several vectors under one query id the smallest asks.
     """
-    rows = usable(vectors).withColumn("vec", F.transform("vec", lambda x: F.floor(x * scale).cast("double")))
-    queries = rows.where(F.col("vec_id") % every == 0).dropDuplicates(["vec_id"])
+    rows = usable(vectors, one_length=False).withColumn("vec", F.transform("vec", lambda x: F.floor(x * scale).cast("double")))
+    queries = rows.where(F.col("vec_id") % every == 0).groupBy("vec_id").agg(F.min("vec").alias("vec"))
     n, m = rows.count(), queries.count()
     c, q = dealt(rows, queries, n, m, block, query_block)
 
@@ -96,6 +96,7 @@ def search(vectors: DataFrame, every: int = 50, k: int = 5, scale: int = 256, bl
             "score": np.concatenate([s for _, _, s, _ in found]).astype(np.int64), "read": np.concatenate([np.full(len(at), r) for _, at, _, r in found]),
         })
 
-    near = c.groupBy("cb", "qb").cogroup(q.groupBy("cb", "qb")).applyInPandas(run, "query_id long, vec_id long, score long, read double")
+    keys = lambda vec: ["cb", "qb", F.size(vec).alias("dim")]
+    near = c.groupBy(*keys("vec")).cogroup(q.groupBy(*keys("want"))).applyInPandas(run, "query_id long, vec_id long, score long, read double")
     order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return near.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score", "read")

@@ -9,10 +9,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 
-def usable(rows: DataFrame, zero: bool = True) -> DataFrame:
+def usable(rows: DataFrame, zero: bool = True, one_length: bool = True) -> DataFrame:
     """(vec_id, vec array<double>) of rows with an id and finite components only; without ``zero`` also no zero vectors.
 
-    Vectors of another length than the most frequent one take no part either.
+    With ``one_length`` only vectors of the most frequent length take part: an index has one.
     """
     vec = F.transform("embedding", lambda x: x.cast("double"))
     good = rows.select(F.col("vec_id").cast("long").alias("vec_id"), vec.alias("vec"))
@@ -21,6 +21,8 @@ def usable(rows: DataFrame, zero: bool = True) -> DataFrame:
     if not zero:
         fine = fine & F.exists("vec", lambda x: x != 0)
     good = good.where(fine)
+    if not one_length:
+        return good
     sizes = good.groupBy(F.size("vec").alias("d")).count().orderBy(F.desc("count"), "d").limit(1).collect()
     return good.where(F.size("vec") == (sizes[0]["d"] if sizes else 0))
 
