@@ -1,9 +1,9 @@
 """Approximate nearest neighbours: an inverted file of coarse centroids with product-quantised residuals.
 
-Centroids and code books are fitted on a bounded sample; every row is indexed. A query visits its nearest cells, ranks their
-rows by asymmetric distances (tables of query residual to code word), and the best of each cell are reranked by the exact
-distance on the original vectors. How many cells and rows that takes is measured on a sample of the table's own rows. A cell
-with more rows than a block is split, so that no cell has to fit one task.
+Centroids and code books are fitted on a bounded sample; every row is indexed. A query visits its nearest cells, ranks all their
+rows by asymmetric distances (tables of query to code word), and the first of that list are reranked by the exact distance on the
+original vectors. How many cells and rows that takes is measured on a sample of the table's own rows. A cell with more rows
+than a block is split, so that no cell has to fit one task.
 """
 
 from __future__ import annotations
@@ -63,14 +63,18 @@ def fit(sample: np.ndarray, cells: int, parts: int = 16, words: int = 256, seed:
     return Model(centroids, [k_means(rest[:, a:b], words, 6, rng) for a, b in cuts], cuts)
 
 
-def distances(m: Model, rows: pd.DataFrame) -> Callable[[np.ndarray], np.ndarray]:
-    """Squared distances of a query to the coded vectors of one cell, by tables of query residual to code word."""
+def asymmetric(m: Model, rows: pd.DataFrame) -> Callable[[np.ndarray], np.ndarray]:
+    """Squared distances (query, vector) to the coded vectors of one cell: with centroid c and code words b, |q - c|^2 + sum(|b|^2 + 2cb - 2qb) over the parts."""
     code = np.frombuffer(b"".join(rows["code"]), np.uint8).reshape(len(rows), -1)
     centre = m.centroids[int(rows["cell"].iloc[0])]
+    parts = list(enumerate(zip(m.cuts, m.books, strict=True)))
+    own = sum(((book * book).sum(1) + 2 * book @ centre[a:b])[code[:, j]] for j, ((a, b), book) in parts)
 
     def about(q: np.ndarray) -> np.ndarray:
-        rest = q - centre
-        return sum(((rest[a:b] - book) ** 2).sum(1)[code[:, j]] for j, ((a, b), book) in enumerate(zip(m.cuts, m.books, strict=True)))
+        out = ((q - centre) ** 2).sum(1)[:, None] + own[None, :]
+        for j, ((a, b), book) in parts:
+            out -= (2 * q[:, a:b] @ book.T)[:, code[:, j]]  # a query's table of code words, looked up for each vector
+        return out
 
     return about
 
@@ -100,37 +104,38 @@ def nearest(score: np.ndarray, ids: np.ndarray, at: np.ndarray, k: int) -> np.nd
     return at[np.lexsort((ids[at], score[at]))][:k]
 
 
-def reach(true: pd.DataFrame, cells: int, rerank: int, target: float) -> tuple[int, int]:
-    """(cells to visit, rows to rerank) that find ``target`` of the true neighbours; ``place`` and ``depth`` say where each stands."""
-    if not len(true):
-        return 1, rerank
-    while (true["depth"] < rerank).mean() < (1 + target) / 2:
-        rerank *= 2
-    place = np.sort(true["place"].to_numpy()[true["depth"] < rerank])
-    return int(place[math.ceil(target * len(true)) - 1]) + 1, rerank
+def probes_of(place: np.ndarray, target: float) -> int:
+    """Cells to visit that hold ``target`` of the true neighbours; ``place`` is where a neighbour's cell stands among a query's cells."""
+    return int(np.sort(place)[math.ceil(target * len(place)) - 1]) + 1 if len(place) else 1
 
 
-def search(vectors: DataFrame, every: int = 100, k: int = 10, rerank: int = 200, target: float = 0.95, block: int = 8192, sample: int = SAMPLE, checked: int = CHECKED) -> DataFrame:
-    """(query_id, rank, vec_id, score) for rows whose vec_id is divisible by ``every`` against all rows; score: Euclidean distance.
+def rerank_of(depth: np.ndarray, wanted: int, least: int) -> int:
+    """Vectors to rerank that leave ``wanted`` of the true neighbours in; ``depth`` is how many visited vectors have nearer codes, by neighbour met."""
+    return max(least, int(np.sort(depth)[min(wanted, len(depth)) - 1]) + 1) if len(depth) else least
 
-    How many cells a query visits, and how many rows of a cell are reranked, is measured on the table: ``checked`` of its rows,
-    the first by hash, are compared with every row, and both are set so that they find ``target`` of their true neighbours.
-    Only cells with rows count, and a query goes on to further cells until those visited hold k other rows. Equal vectors are
-    one from start to end, and stand for their rows in the order of ids; vectors whose codes tie at the cut are all reranked.
+
+def search(vectors: DataFrame, every: int = 100, k: int = 10, target: float = 0.95, block: int = 8192, sample: int = SAMPLE, checked: int = CHECKED) -> DataFrame:
+    """(query_id, rank, vec_id, score, n_coded, n_reranked) for rows whose vec_id is divisible by ``every`` against all rows; score: Euclidean distance.
+
+    Codes rank all vectors of the cells that a query visits (``n_coded``), in one list; its first ``n_reranked`` are measured on the original
+    vectors. Both numbers are set by the table: ``checked`` of its rows, the first by hash, are compared with every row, cells are visited until
+    they hold a little over ``target`` of the true neighbours, and the list is as long as it takes to keep ``target`` of them. Only cells with rows
+    count, and a query goes on to further cells until those visited hold k other rows. Equal vectors are one from start to end, and stand
+    for their rows in the order of ids; vectors whose codes tie at the end of the list are all reranked.
 
     Fewer than k other rows: all of them are found. An empty table gives no rows; zero vectors and those with null or
-    non-finite components take no part; a repeated id is never a neighbour of itself.
+    non-finite components take no part; a repeated id is never a neighbour of itself; of several vectors under one query id the smallest asks.
     """
     spark = vectors.sparkSession
     rows = usable(vectors, zero=False)
-    shape = "query_id long, rank int, vec_id long, score double"
     if rows.isEmpty():
-        return spark.createDataFrame([], shape)
+        return spark.createDataFrame([], "query_id long, rank int, vec_id long, score double, n_coded long, n_reranked long")
     scratch = Scratch(spark)
     held = scratch.save(distinct(rows, k), "vectors")
     n = held.count()
     drawn = held.select("first", "vec").orderBy(F.xxhash64("vec", F.lit(11)), "first").limit(sample).toPandas()  # top rows by hash: each task sends at most `sample`
-    shared = spark.sparkContext.broadcast(fit(matrix(drawn["vec"]), int(min(1024, max(1, math.sqrt(n))))))  # cells and code words are parameters, not data
+    cells = int(max(1, min(math.sqrt(n), len(drawn) / 4)))  # more cells than a sample can place are no use; large cells are split
+    shared = spark.sparkContext.broadcast(fit(matrix(drawn["vec"]), cells))  # cells and code words are parameters, not data
 
     def index(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
@@ -147,23 +152,37 @@ def search(vectors: DataFrame, every: int = 100, k: int = 10, rerank: int = 200,
     held = held.withColumn("part", F.pmod(F.xxhash64("vec"), F.get(F.lit([dealt.get(c, 1) for c in range(int(full[-1]) + 1)]), F.col("cell"))).cast("int"))
 
     asking = rows.orderBy(F.xxhash64("vec_id", F.lit(13)), "vec_id").limit(checked).toPandas()
-    places = squared(matrix(asking["vec"]), shared.value.centroids[full]).argsort(1, kind="stable").argsort(1)
-    trial = spark.sparkContext.broadcast((asking["vec_id"].to_numpy(), matrix(asking["vec"]), places))
+    own_ids, wanted = asking["vec_id"].to_numpy(), matrix(asking["vec"])
+    places = squared(wanted, shared.value.centroids[full]).argsort(1, kind="stable").argsort(1)
+    trial = spark.sparkContext.broadcast((own_ids, wanted, places))
 
     def measure(left: pd.DataFrame) -> pd.DataFrame:
         own, wanted, place = trial.value
-        (ids, of), x, about, out = spread(left["ids"]), matrix(left["vec"]), distances(shared.value, left), []
+        (ids, of), x, coded, out = spread(left["ids"]), matrix(left["vec"]), asymmetric(shared.value, left)(wanted), []
         at = int(np.searchsorted(full, left["cell"].iloc[0]))
         for i, q in enumerate(wanted):
-            score, coded = np.sqrt(((x - q) ** 2).sum(1))[of], about(q)
+            score = np.sqrt(((x - q) ** 2).sum(1))[of]
             first = nearest(score, ids, np.flatnonzero(ids != own[i]), k)
-            depth = np.searchsorted(np.sort(coded), coded[of[first]])
-            out.append(pd.DataFrame({"trial": i, "place": int(place[i, at]), "depth": depth, "vec_id": ids[first], "score": score[first]}))
+            out.append(pd.DataFrame({"trial": i, "place": int(place[i, at]), "coded": coded[i, of[first]], "vec_id": ids[first], "score": score[first]}))
         return pd.concat(out)
 
-    true = held.groupBy("cell", "part").applyInPandas(measure, "trial int, place int, depth int, vec_id long, score double")
+    true = held.groupBy("cell", "part").applyInPandas(measure, "trial int, place int, coded double, vec_id long, score double")
     true = true.withColumn("rank", F.row_number().over(Window.partitionBy("trial").orderBy("score", "vec_id"))).where(F.col("rank") <= k)
-    probes, rerank = reach(true.select("trial", "place", "depth").toPandas(), len(full), rerank, target)
+    true = true.select("trial", "place", "coded").toPandas()
+    probes = probes_of(true["place"].to_numpy(), target + (1 - target) / 5)
+    met = true[true["place"] < probes].sort_values(["trial", "coded"])
+    limits = spark.sparkContext.broadcast([met["coded"].to_numpy()[met["trial"].to_numpy() == i] for i in range(len(own_ids))])
+
+    def deep(left: pd.DataFrame) -> pd.DataFrame:
+        _, wanted, place = trial.value
+        at = int(np.searchsorted(full, left["cell"].iloc[0]))
+        here = np.flatnonzero(place[:, at] < probes)
+        coded = np.sort(asymmetric(shared.value, left)(wanted[here]), axis=1)
+        out = [pd.DataFrame({"trial": i, "of": np.arange(len(limits.value[i])), "depth": np.searchsorted(c, limits.value[i] - 1e-9)}) for i, c in zip(here, coded, strict=True)]
+        return pd.concat(out) if out else pd.DataFrame({"trial": [], "of": [], "depth": []}).astype("int64")
+
+    depth = held.groupBy("cell", "part").applyInPandas(deep, "trial int, of int, depth long").groupBy("trial", "of").agg(F.sum("depth").alias("depth")).toPandas()
+    rerank = rerank_of(depth["depth"].to_numpy(), math.ceil(target * len(true)), 4 * k)
 
     def visit(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
@@ -174,27 +193,40 @@ def search(vectors: DataFrame, every: int = 100, k: int = 10, rerank: int = 200,
                 each = b.loc[b.index.repeat([parts[x].sum() for x in near])]
                 at = np.concatenate(near)
                 part = np.concatenate([np.arange(parts[x]) for x in at])
-                yield each.assign(cell=full[at.repeat(parts[at])].astype(np.int32), part=part.astype(np.int32))[["vec_id", "vec", "cell", "part"]]
+                yield each.assign(cell=full[at.repeat(parts[at])].astype(np.int32), part=part.astype(np.int32))[["vec_id", "vec", "cell", "part", "turn"]]
 
     def scan(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
-        empty = pd.DataFrame({"query_id": np.zeros(0, np.int64), "vec_id": np.zeros(0, np.int64), "score": np.zeros(0)})
-        if not len(left) or not len(right):
-            return empty
-        (ids, of), x, about, out = spread(left["ids"]), matrix(left["vec"]), distances(shared.value, left), []
-        for own, q in zip(right["vec_id"].to_numpy(), matrix(right["vec"]), strict=True):
-            other = ids != own
-            at = np.flatnonzero(np.bincount(of[other], minlength=len(x)))  # vectors with a row of another id
-            if len(at) > rerank:
-                coded = about(q)[at]
-                at = at[coded <= np.partition(coded, rerank - 1)[rerank - 1]]
-            score = np.full(len(x), np.inf)
-            score[at] = np.sqrt(((x[at] - q) ** 2).sum(1))
-            first = nearest(score[of], ids, np.flatnonzero(other & (score[of] < np.inf)), k)
-            out.append(pd.DataFrame({"query_id": own, "vec_id": ids[first], "score": score[of[first]]}))
-        return pd.concat(out)
+        """For each query the rows that the head of its list may take from this cell, in one row."""
+        out = []
+        if len(left) and len(right):
+            (ids, of), x, about = spread(left["ids"]), matrix(left["vec"]), asymmetric(shared.value, left)
+            for some in np.array_split(np.arange(len(right)), math.ceil(len(right) / 256)):
+                want = matrix(right["vec"].iloc[some])
+                for own, q, coded in zip(right["vec_id"].to_numpy()[some], want, about(want), strict=True):
+                    other = ids != own
+                    at = np.flatnonzero(np.bincount(of[other], minlength=len(x)))  # vectors with a row of another id
+                    seen = len(at)
+                    edge = np.partition(coded[at], rerank - 1)[rerank - 1] if seen > rerank else np.inf
+                    at = at[coded[at] <= edge]
+                    score = np.full(len(x), np.inf)
+                    score[at] = np.sqrt(((x[at] - q) ** 2).sum(1))
+                    row = np.flatnonzero(other & (score[of] < np.inf))
+                    tied = coded[of[row]] == edge
+                    row = np.concatenate([row[~tied], nearest(score[of], ids, row[tied], k)])  # of those that tie at the end only the nearest can be found
+                    out.append((own, seen, coded[of[row]].tobytes(), score[of[row]].tobytes(), ids[row].tobytes(), of[row].astype(np.int64).tobytes()))
+        return pd.DataFrame(out, columns=["query_id", "seen", "coded", "score", "ids", "of"])
+
+    def merge(group: pd.DataFrame) -> pd.DataFrame:
+        joined = lambda name, kind: np.concatenate([np.frombuffer(x, kind) for x in group[name]])
+        coded, score, ids = joined("coded", float), joined("score", float), joined("ids", np.int64)
+        _, first = np.unique(np.stack([np.repeat(np.arange(len(group)), [len(x) // 8 for x in group["of"]]), joined("of", np.int64)], 1), axis=0, return_index=True)  # rows of one vector count once
+        in_list = coded <= np.partition(coded[first], rerank - 1)[rerank - 1] if len(first) > rerank else np.ones(len(coded), bool)
+        at = nearest(score, ids, np.flatnonzero(in_list), k)
+        return pd.DataFrame({"query_id": group["query_id"].iloc[0], "rank": np.arange(1, len(at) + 1), "vec_id": ids[at], "score": score[at], "n_coded": int(group["seen"].sum()), "n_reranked": int(in_list[first].sum())})
 
     asked = rows.where(F.col("vec_id") % every == 0).groupBy("vec_id").agg(F.min("vec").alias("vec"), F.count(F.lit(1)).alias("mine"))
-    asked = asked.mapInPandas(visit, "vec_id long, vec array<double>, cell int, part int")
-    near = held.groupBy("cell", "part").cogroup(asked.groupBy("cell", "part")).applyInPandas(scan, "query_id long, vec_id long, score double")
-    order = Window.partitionBy("query_id").orderBy("score", "vec_id")
-    return near.withColumn("rank", F.row_number().over(order).cast("int")).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
+    turns = max(1, math.ceil(asked.count() * probes / len(full) / 4096))  # a cell's queries in groups of bounded size
+    asked = asked.withColumn("turn", F.pmod(F.xxhash64("vec_id"), F.lit(turns)).cast("int")).mapInPandas(visit, "vec_id long, vec array<double>, cell int, part int, turn int")
+    laid = held.withColumn("turn", F.explode(F.sequence(F.lit(0), F.lit(turns - 1))))
+    found = laid.groupBy("cell", "part", "turn").cogroup(asked.groupBy("cell", "part", "turn")).applyInPandas(scan, "query_id long, seen long, coded binary, score binary, ids binary, of binary")
+    return found.groupBy("query_id").applyInPandas(merge, "query_id long, rank int, vec_id long, score double, n_coded long, n_reranked long")
