@@ -213,7 +213,7 @@ def test_inverted_file_recall(spark):
     hits = [len(got[q] & {i for i in np.argsort(((x - x[q]) ** 2).sum(1), kind="stable")[:11].tolist() if i != q}) for q in range(0, 3000, 100)]
     assert sum(hits) / (10 * len(hits)) >= 0.9
     few = spark.createDataFrame([(0, [1.0, 2.0]), (7, [2.0, 2.0])], "vec_id long, embedding array<double>")
-    assert [tuple(r) for r in ann.search(few, 100, 10).collect()] == [(0, 1, 7, 1.0)]
+    assert [tuple(r)[:4] for r in ann.search(few, 100, 10).collect()] == [(0, 1, 7, 1.0)]
 
 
 def test_inverted_file_recall_with_production_parameters(spark):
@@ -374,3 +374,34 @@ def test_mixing_keeps_its_limits():
         mixing.solve(three, max_repeat=2.0, target_entropy=math.log(3))  # uniform weights repeat the smallest seven times
     with pytest.raises(ValueError):
         mixing.solve(three, max_repeat=0.5)
+
+
+def test_sorted_lists_stop_early():
+    rnd = np.random.default_rng(8)
+    rows = np.floor(rnd.pareto(1.0, (4000, 3)) * 10)
+    ids, queries = np.arange(4000), rows[:40]
+    found = topk.no_random_access(rows, ids, queries, ids[:40], 5)
+    assert sorted(f[0] for f in found) == list(range(40))
+    for q, at, score, _ in found:
+        true = rows @ queries[q]
+        want = [i for i in np.lexsort((ids, -true)) if i != q][:5]
+        assert at.tolist() == want and score.tolist() == true[want].tolist()
+    read = np.array([f[3] for f in found])
+    assert (read < 1).sum() > 20 and (read > 0).all()  # heavy tails let bounds decide before the lists end
+    large = np.full((3, 2), 2.0**31) + np.arange(3)[:, None]
+    (_, at, score, _), *_ = topk.no_random_access(large, np.arange(3), large[:1], np.array([0]), 2)
+    assert [int(s) for s in score] == [2 * 2**31 * (2**31 + i) for i in (2, 1)]
+
+
+def test_vectors_of_several_lengths_and_empty_tables(spark):
+    rows = [(0, [1.0, 2.0]), (1, [1.0]), (50, [3.0]), (2, [1.0, 1.0]), (3, [2.0]), (50, [4.0])]
+    got = topk.search(spark.createDataFrame(rows, "vec_id long, embedding array<double>"), 50, 5)
+    assert sorted((r.query_id, r.rank, r.vec_id, r.score) for r in got.collect()) == [(0, 1, 2, 3 * 65536), (50, 1, 3, 6 * 65536), (50, 2, 1, 3 * 65536)]
+
+
+def test_empty_tables(spark):
+    docs = awkward(spark).limit(0)
+    turns = spark.createDataFrame([], "conv_id long, turn long, role string, text string")
+    vectors = spark.createDataFrame([], "vec_id long, embedding array<double>")
+    for out in (parity.join(docs), parity.one_of_each(docs), chat.digests(chat.examples(turns)), sharding.shard(docs, 24), mixing.schedule(docs)[0], topk.search(vectors), packing.pack(docs, packing.vocabulary()), prefix_trees.dedup_digests(docs), prefix_trees.deduplicated(docs), induced.dedup_digests(docs), ann.search(vectors)):
+        assert out.count() == 0
