@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from flowtrace.llm import ann, chat, induced, mixing, packing, parity, prefix_trees, quality, sharding, topk
+from flowtrace.llm import ann, chat, induced, mixing, packing, parity, prefix_trees, quality, sharding, sql, topk
 from flowtrace.llm.common import table
 
 
@@ -62,15 +62,5 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {f.__name__: f for f in own}
 
 
-#: Rows that take part: an id, and finite components only.
-SQL_TOP_K = """WITH fine AS (
-  SELECT CAST(vec_id AS BIGINT) vec_id, list_transform(embedding, lambda x: CAST(floor(CAST(x AS DOUBLE) * 256) AS DOUBLE)) v, len(embedding) d FROM embeddings
-  WHERE vec_id IS NOT NULL AND len(embedding) > 0 AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0),
-q AS (SELECT vec_id query_id, min(v) w, len(min(v)) d FROM fine WHERE vec_id % 50 = 0 GROUP BY vec_id),
-s AS (SELECT query_id, vec_id, CAST(list_dot_product(w, v) AS BIGINT) score FROM q JOIN fine r ON r.d = q.d AND vec_id <> query_id)
-SELECT query_id, CAST(row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS INTEGER) AS rank, vec_id, score
-FROM s QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) <= 5"""
-
-
 def oracle_sql() -> dict[str, str]:
-    return {"op5_exact_top_k": SQL_TOP_K}
+    return {"op1_parity_sketch_join": sql.JACCARD, "op2_chat_formatting": sql.CHAT, "op5_exact_top_k": sql.TOP_K, "op7_prefix_suffix_trees": sql.WORD_REPEATS, "op9_induced_suffix_array": sql.BYTE_REPEATS}

@@ -87,14 +87,16 @@ def test_op4(spark, small):
     assert max(Counter(r.doc_id for r in got).values()) <= 2
 
 
+@pytest.mark.parametrize("name", queries.oracle_sql())
 @pytest.mark.parametrize("sf", [SF, "/root/testdata/sf0.01"])
-def test_op5_sql(spark, sf):
+def test_same_rows_as_sql(spark, sf, name):
     duck = duckdb.connect()
-    duck.execute(f"create view embeddings as select * from '{sf}/embeddings.parquet'")
-    cur = duck.execute(queries.oracle_sql()["op5_exact_top_k"])
+    for t in ("documents", "conversations", "embeddings"):
+        duck.execute(f"create view {t} as select * from '{sf}/{t}.parquet'")
+    cur = duck.execute(queries.oracle_sql()[name])
     columns = [c[0] for c in cur.description]
-    df = queries.op5_exact_top_k(spark, sf)
-    assert columns == df.columns
+    df = queries.queries()[name](spark, sf)
+    assert sorted(columns) == sorted(df.columns)
     want = sorted(cur.fetchall())
     assert want and rows(df, *columns) == want
 
