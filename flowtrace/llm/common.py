@@ -38,6 +38,11 @@ def texts(docs: DataFrame, *keep: str) -> DataFrame:
     return docs.select(F.xxhash64("doc_id", "text").alias("row_key"), F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("binary").alias("body"), *keep)
 
 
+def cells(most: int) -> int:
+    """Cells for the rows of a key, if the largest key has ``most`` of them: about a million rows a cell."""
+    return max(64, -(-most // 1_000_000))
+
+
 def running(df: DataFrame, keys: list[str], order: list[Column], value: Column, out: str, salt: Column, spread: int = 64) -> DataFrame:
     """Sum ``out`` of ``value`` over the rows before each row of its ``keys``, in an order that is free between salts and ``order`` within one.
 

@@ -15,7 +15,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from flowtrace.llm.common import local_table, ranked, running
+from flowtrace.llm.common import cells, local_table, ranked, running
 
 #: Sources are a dimension, not data: more of them than this is an error, not a sample.
 MOST_SOURCES = 200_000
@@ -103,7 +103,7 @@ def schedule(docs: DataFrame, max_repeat: float | None = 2.0, target_entropy: fl
     spark = docs.sparkSession
     units = docs.select(F.xxhash64("doc_id", "text", "source").alias("row_key"), F.col("doc_id").cast("long").alias("doc_id"), "source", token_count(F.col("text")).alias("n_tokens"))
     units = units.groupBy("row_key", "doc_id", "source").agg(F.max("n_tokens").alias("n_tokens"), F.count(F.lit(1)).alias("n_rows")).withColumn("mass", F.col("n_tokens") * F.col("n_rows"))
-    sums = units.groupBy("source").agg(F.sum("mass").alias("t")).limit(MOST_SOURCES + 1).collect()
+    sums = units.groupBy("source").agg(F.sum("mass").alias("t"), F.count(F.lit(1)).alias("n")).limit(MOST_SOURCES + 1).collect()
     if len(sums) > MOST_SOURCES:
         raise ValueError(f"more than {MOST_SOURCES} sources")
     tokens = {r["source"]: r["t"] for r in sums}
@@ -115,14 +115,13 @@ def schedule(docs: DataFrame, max_repeat: float | None = 2.0, target_entropy: fl
     epochs = F.when(F.col("q") > 0, F.ceil(F.col("q") / F.col("t"))).otherwise(F.when(F.col("t") > 0, 0).otherwise(1))
     used = held.where(epochs > 0).withColumn("epoch", F.explode(F.sequence(F.lit(0), epochs.cast("int") - 1)))
     key = F.xxhash64(F.lit(seed), "epoch", "row_key")
-    laid = running(used, ["source", "epoch"], [key, F.col("row_key"), F.col("doc_id")], F.col("mass"), "before", key)
+    laid = running(used, ["source", "epoch"], [key, F.col("row_key"), F.col("doc_id")], F.col("mass"), "before", key, cells(max((r["n"] for r in sums), default=0)))
     at = F.col("epoch").cast("long") * F.col("t") + F.col("before")
     whole = (F.col("mass") == 0) & ((F.col("epoch").cast("long") + 1) * F.col("t") <= F.col("q"))  # without tokens, in an epoch that is used to its end
     laid = laid.where((F.col("t") == 0) | (at < F.col("q")) | whole)
     laid = laid.withColumn("block", F.when(F.col("t") == 0, blocks - 1).otherwise(F.least(F.floor(at * F.lit(blocks) / F.col("q")), F.lit(blocks - 1))).cast("int"))
     fresh = F.xxhash64(F.lit(seed + 1), "epoch", "row_key")
-    spread = max(64, math.ceil(mix.budget / blocks / 1_000_000))
-    out = ranked(laid, ["block"], [fresh, F.col("row_key"), F.col("doc_id")], "slot", fresh, spread)
+    out = ranked(laid, ["block"], [fresh, F.col("row_key"), F.col("doc_id")], "slot", fresh, cells(math.ceil(mix.budget / blocks)))
     return out.select("row_key", "doc_id", "source", "n_tokens", "n_rows", "epoch", "block", "slot"), mix
 
 

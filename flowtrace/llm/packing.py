@@ -23,7 +23,7 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from flowtrace.llm.common import Scratch, column, local_table, ranked, slices, texts, words
+from flowtrace.llm.common import Scratch, cells, column, local_table, ranked, slices, texts, words
 
 CAPACITY = 2048
 #: Distinct chunks, and distinct parts of them, whose ids one worker remembers before it starts afresh.
@@ -279,7 +279,7 @@ def pack(docs: DataFrame, path: str, capacity: int = CAPACITY, scratch: Scratch
     cutted = (scratch or Scratch(spark)).save(pieces(docs, path, capacity), "pieces")
     counts = {r["length"]: r["count"] for r in cutted.groupBy("length").count().collect()}
     plan = local_table(spark, best_fit(counts, capacity), "length:bigint,first:bigint,n:bigint,bin:bigint,each:bigint,offset:bigint")
-    at = ranked(cutted, ["length"], [F.col("row_key"), F.col("doc_id"), F.col("piece")], "rank", F.xxhash64("row_key", "piece"))
+    at = ranked(cutted, ["length"], [F.col("row_key"), F.col("doc_id"), F.col("piece")], "rank", F.xxhash64("row_key", "piece"), cells(max(counts.values(), default=0)))
     slot = F.broadcast(plan.withColumnRenamed("length", "of"))  # at most a few runs for each of `capacity` lengths
     placed = at.join(slot, (F.col("length") == F.col("of")) & (F.col("rank") >= F.col("first")) & (F.col("rank") < F.col("first") + F.col("n")))
     i = F.col("rank") - F.col("first")
