@@ -174,6 +174,21 @@ def joined(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 TURN = 1 << 21
 
 
+#: Places of the bitmap by which rows are thinned: two megabytes, whatever the tables' sizes.
+PLACES = 1 << 24
+
+
+def thinned(rows: DataFrame, wanted: DataFrame, key: str) -> DataFrame:
+    """``rows`` less most of those whose key is not in ``wanted``: none that is goes, and the fewer are wanted the fewer others stay.
+
+    Keys of ``wanted`` mark places of a bitmap of fixed size, which alone is broadcast; so rows are thinned before a join moves them.
+    """
+    place = F.pmod(F.xxhash64(key), F.lit(PLACES))
+    bits = wanted.select(place.alias("p")).groupBy(F.shiftright("p", 6).alias("__word")).agg(F.bit_or(F.expr("shiftleft(1L, cast(p & 63 as int))")).alias("__bits"))
+    marked = rows.withColumn("__p", place).join(F.broadcast(bits), F.shiftright("__p", 6) == F.col("__word"))  # at most PLACES / 64 rows
+    return marked.where("(shiftright(__bits, cast(__p & 63 as int)) & 1) = 1").drop("__p", "__word", "__bits")
+
+
 def components(scratch: Scratch, links: DataFrame, name: str) -> DataFrame:
     """(node, root) for every node of ``links`` (a, b) but the roots; root is the smallest node connected to it.
 

@@ -24,11 +24,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from flowtrace.llm.common import LOWER, Scratch, column, components, grams, mix, observed, partitions, slices, texts, words
+from flowtrace.llm.common import LOWER, Scratch, column, components, grams, mix, observed, partitions, slices, texts, thinned, words
 
 _U = np.uint64
 #: Members of a key that one block of pairs holds.
-BLOCK = 512
+BLOCK = 4096
 #: Rounds of nearest pairs, the first one included, before all pairs that are left.
 NEAREST = 3
 #: Keys that one bucket is meant to hold.
@@ -78,14 +78,17 @@ def band_of(size: np.ndarray) -> np.ndarray:
 
 
 def sketches(tokens: np.ndarray, before: np.ndarray) -> list[bytes | None]:
-    """Parity of tokens by bit, 8 * 2^band bits; halves of a sketch, XORed, are the sketch of the band below."""
+    """Parity of tokens by bit, 4 * 2^band bits, 8 at least; halves of a sketch, XORed, are the sketch of the band below.
+
+    So few bits still tell a similarity of 0.77 from one of 0.8, and a set's sketch goes wherever it shares a key.
+    """
     size = np.diff(before)
     bits = mix(tokens ^ _U(0x2545F4914F6CDD1D))
     out: list[bytes | None] = []
     for i, band in enumerate(band_of(size)):
-        m = 8 << int(band)
+        m = max(8, 4 << int(band))
         at = (bits[before[i] : before[i + 1]] & _U(m - 1)).astype(np.int64)
-        out.append(np.packbits((np.bincount(at, minlength=max(m, 8)) & 1).astype(np.uint8)).tobytes() if size[i] else None)
+        out.append(np.packbits((np.bincount(at, minlength=m) & 1).astype(np.uint8)).tobytes() if size[i] else None)
     return out
 
 
@@ -280,7 +283,7 @@ def tokens_of(docs: DataFrame, wanted: DataFrame, n: int = 5) -> DataFrame:
             short = [np.sort(tokens[a:b] & _U(0xFFFFFFFFFFFF)).astype("<u8").view(np.uint8).reshape(-1, 8)[:, :6].tobytes() for a, b in zip(before[:-1], before[1:], strict=True)]
             yield pa.RecordBatch.from_arrays([pa.array(sid, pa.int64()), pa.array(short, pa.binary())], names=["sid", "tokens"])
 
-    return texts(docs).select("row_key", "body").join(wanted, "row_key").select("body").mapInArrow(run, "sid long, tokens binary")
+    return thinned(texts(docs).select("row_key", "body"), wanted, "row_key").join(wanted.hint("merge"), "row_key").select("body").mapInArrow(run, "sid long, tokens binary")
 
 
 def _unpacked(x: bytes) -> np.ndarray:
@@ -291,7 +294,11 @@ def _unpacked(x: bytes) -> np.ndarray:
 
 def verified(pairs: DataFrame, tokens: DataFrame, percent: int = 80) -> DataFrame:
     """Pairs (a, b) with 100 * intersection >= percent * union."""
-    both = pairs.join(tokens.select(F.col("sid").alias("a"), F.col("tokens").alias("ta")), "a").join(tokens.select(F.col("sid").alias("b"), F.col("tokens").alias("tb")), "b").select("a", "b", "ta", "tb")
+    tokens = thinned(tokens, pairs.select(F.explode(F.array("a", "b")).alias("sid")), "sid")
+    both = pairs
+    for end in "ab":
+        both = both.join(tokens.select(F.col("sid").alias(end), F.col("tokens").alias(f"t{end}")).hint("merge"), end)
+    both = both.select("a", "b", "ta", "tb")
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
@@ -318,8 +325,8 @@ def join(docs: DataFrame, n: int = 5, scratch: Scratch | None = None) -> DataFra
     tasks = max(partitions(spark), int(figures["keys"] / BUCKET) + 1)
     reps = scratch.save(own.where("n > 0").groupBy("sid").agg(F.min("row_key").alias("row_key"), F.min("doc_id").alias("least"), F.max("n").alias("n")), "reps")
     held = scratch.save(members(keyed(own, tasks)), "members")
-    sids = held.select("sid").distinct()
-    drawn = own.select("sid", "row_key", "n", "sketch").join(reps.select("sid", "row_key").join(sids, "sid"), ["sid", "row_key"])
+    some = scratch.save(reps.select("sid", "row_key").join(held.select("sid").distinct(), "sid"), "some")
+    drawn = thinned(own.select("sid", "row_key", "n", "sketch"), some, "row_key").join(some.hint("merge"), ["sid", "row_key"])
     sketched = scratch.save(drawn.dropDuplicates(["sid"]).select("sid", "n", "sketch"), "sketches")
     own = scratch.save(own.select("row_key", "doc_id", "n", "sid"), "rows")
     scratch.drop("sets")
@@ -339,7 +346,8 @@ def join(docs: DataFrame, n: int = 5, scratch: Scratch | None = None) -> DataFra
     lead = near(lead.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), sketched)
     checked, figures = observed(scratch, lead.union(nearby(wide.withColumn("label", F.col("sid")), 0, True)).distinct(), "pairs0", n=F.count(F.lit(1)))
     wanted = checked.select(F.col("a").alias("sid")).union(checked.select("b")).union(wide.select("sid")).distinct()
-    tokens = scratch.save(tokens_of(docs, reps.join(wanted, "sid").select("row_key"), n), "tokens")
+    wanted = scratch.save(some.join(wanted, "sid").select("row_key"), "wanted")
+    tokens = scratch.save(tokens_of(docs, wanted, n), "tokens")
     links = scratch.save(verified(checked, tokens), "links0")
     labels = components(scratch, links, "labels0")
     k, nearest, open_ = 1, True, figures["n"] > 0 or not wide.isEmpty()
@@ -358,7 +366,7 @@ def join(docs: DataFrame, n: int = 5, scratch: Scratch | None = None) -> DataFra
             labels = components(scratch, labels.select(F.col("node").alias("a"), F.col("root").alias("b")).union(links), f"labels{k}")
         scratch.drop(f"labelled{k}")
         open_ = nearest
-        k, nearest = k + 1, nearest and linked > 0 and k < NEAREST
+        k, nearest = k + 1, nearest and linked > 0 and k + 1 < NEAREST
     scratch.drop("tokens", "members", "sketches", *[f"pairs{i}" for i in range(k)])
     rooted = reps.join(labels.select(F.col("node").alias("sid"), "root"), "sid", "left").select("sid", "least", F.coalesce("root", "sid").alias("root"))
     least = rooted.groupBy("root").agg(F.min("least").alias("component"))
