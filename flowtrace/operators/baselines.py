@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Callable, Sequence
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -73,3 +73,34 @@ def naive_counts(slices: DataFrame) -> DataFrame:
 def rigid_levels(rows: DataFrame, levels: Sequence[str]) -> DataFrame:
     """The fixed-depth first model: one column a level; a new level is a new schema."""
     return rows.select(*levels).distinct()
+
+
+def trace_recursive_sql(net: Network, target: str, max_depth: int = 50, scratch: Scratch | None = None) -> DataFrame:
+    """(target, system_id, n_combos) by a recursive query that unites all rows of each level: it has no memory of states met before.
+
+    Every walk is a row, so cycles never end but for ``max_depth``, and Spark's limit of rows of a recursion ends the query
+    with an error before that; edges of a system to itself are left out of the walks, as they reach nothing new.
+    """
+    facts = (scratch or Scratch(net.combos().sparkSession)).save(net.combos(), "facts", release=False)
+    cols = ", ".join(net.dims)
+    carried = " AND ".join(f"f.{d} = w.{d}" for d in net.dims)
+    query = f"""WITH RECURSIVE walk(system_id, {cols}, depth) AS (
+        SELECT DISTINCT dst, {cols}, 0 FROM {{facts}} WHERE dst = {{target}}
+        UNION ALL SELECT f.src, {", ".join(f"f.{d}" for d in net.dims)}, w.depth + 1 FROM walk w JOIN {{facts}} f ON f.dst = w.system_id AND {carried} WHERE f.src <> f.dst AND w.depth < {{depth}})
+        SELECT {{target}} AS target, system_id, count(*) AS n_combos FROM (SELECT DISTINCT system_id, {cols} FROM walk) GROUP BY system_id"""
+    return facts.sparkSession.sql(query, facts=facts, target=target, depth=max_depth)
+
+
+def trace_from_documents(read: Callable[[], Network], targets: Sequence[str], direction: str = "up", scratch: Scratch | None = None) -> DataFrame:
+    """(target, system_id, n_combos) with no fact table: every round reads and joins the raw records anew, as one who leafs through documents does."""
+    net = read()
+    dims = list(net.dims)
+    scratch = scratch or Scratch(net.combos().sparkSession)
+
+    def step(newest: DataFrame) -> DataFrame:
+        at = newest.select("target", F.col("system_id").alias("node"), *dims)
+        return at.join(read().oriented(direction), ["node", *dims]).select("target", F.col("next").alias("system_id"), *dims)
+
+    first = net.oriented(direction).where(F.col("node").isin(list(targets))).select(F.col("node").alias("target"), F.col("node").alias("system_id"), *dims, F.lit(0).alias("hop")).distinct()
+    states = fixpoint(first, step, ["target", "system_id", *dims], scratch).states
+    return states.groupBy("target", "system_id").agg(F.count(F.lit(1)).alias("n_combos"))

@@ -2,16 +2,12 @@
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Callable, Sequence
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 
-#: Items too short for a gram, which are looked for in every document, at most.
-SHORT_ITEMS = 5_000
-
-
 def reconcile(declared: DataFrame, observed: DataFrame) -> DataFrame:
     """(src, dst, status, n_evidence): one full join; `confirmed`, `new` or `stale`."""
     seen = observed.groupBy("src", "dst").agg(F.count(F.lit(1)).alias("n_evidence"))
@@ -20,6 +16,13 @@ def reconcile(declared: DataFrame, observed: DataFrame) -> DataFrame:
     return both.select("src", "dst", status.alias("status"), F.coalesce("n_evidence", F.lit(0)).cast("long").alias("n_evidence"))
 
 
+def detection_delay(declared: DataFrame, observed: DataFrame, at: str, since: str) -> DataFrame:
+    """(n_new, least_days, most_days, sum_days): days from the declaration's date to the first evidence of connections that it lacks."""
+    first = observed.groupBy("src", "dst").agg(F.min(at).alias("first")).join(declared.select("src", "dst").distinct(), ["src", "dst"], "left_anti")
+    days = F.datediff("first", F.to_date(F.lit(since)))
+    return first.agg(F.count(F.lit(1)).alias("n_new"), F.min(days).cast("long").alias("least_days"), F.max(days).cast("long").alias("most_days"), F.sum(days).cast("long").alias("sum_days"))
+
+
 def from_sequence(rows: DataFrame, key: Sequence[str], order: Sequence[str], node: str) -> DataFrame:
     """(key, src, dst): a node and the one after it under the same key."""
     by = Window.partitionBy(*key).orderBy(*order)
@@ -33,26 +36,44 @@ def from_copies(docs: DataFrame) -> DataFrame:
     return keyed.select(F.col("source").alias("src"), F.lead("source").over(by).alias("dst"), F.lead("doc_id").over(by).alias("doc_id")).where("dst is not null and src <> dst")
 
 
+def _cut(width: int) -> Callable[[Column], Column]:
+    return lambda i: F.substring(F.col("text"), i, F.lit(width))
+
+
 def from_containment(docs: DataFrame, items: DataFrame, k: int = 8) -> DataFrame:
     """(doc_id, item_id): items whose whole text stands in a document.
 
-    Candidates share a word: the rarest of the item among all items and, for items of k words or more, its first whole k words;
-    these are equi-joins. The containment test runs on candidates only.
+    An item of k + 2 words or more meets the documents that hold its second to (k + 1)th word in a row, since the document may go on
+    from its first and last word without a space. A shorter one of three words or more meets those that hold its second word, and any
+    other those that hold its first three characters, or all of it if it has fewer. All are equi-joins; the containment test runs on
+    candidates only. Items of the same text are looked for once.
     """
-    grams = lambda t, i: F.array_join(F.slice(t, i, k), " ")
     split = lambda c: F.split(F.trim(F.regexp_replace(c, "\\s+", " ")), " ")
-    it = items.select("item_id", F.col("text").alias("item"), split(F.col("text")).alias("w")).where("item is not null and item <> ''")
-    # The first word of an item may be cut by the document's text before it, so its gram starts at the second word.
-    long_ = it.where(F.size("w") >= k + 2).select("item_id", "item", grams(F.col("w"), 2).alias("g"))
-    few = it.where(F.size("w") < k + 2).select("item_id", "item")
-    d = docs.where("text is not null").select("doc_id", "text", split(F.col("text")).alias("w"))
-    if few.limit(SHORT_ITEMS + 1).count() > SHORT_ITEMS:
-        raise ValueError(f"more than {SHORT_ITEMS} items of fewer than {k + 2} words")
-    seen = d.where(F.size("w") >= k).select("doc_id", F.explode(F.array_distinct(F.transform(F.sequence(F.lit(1), F.size("w") - k + 1), lambda i: F.array_join(F.slice(F.col("w"), i, k), " ")))).alias("g"))
-    pairs = seen.join(long_.select("item_id", "g"), "g").select("doc_id", "item_id").distinct()
-    found = pairs.join(d.select("doc_id", "text"), "doc_id").join(long_.select("item_id", "item"), "item_id").where(F.contains("text", "item")).select("doc_id", "item_id")
-    short = d.select("doc_id", "text").join(F.broadcast(few)).where(F.contains("text", "item")).select("doc_id", "item_id")  # items too short for a gram are a short list of patterns
-    return found.union(short).distinct()
+    named = items.where("text is not null and text <> ''").select("item_id", F.col("text").alias("item"))
+    words, n = F.col("w"), F.size("w")
+    key = F.when(n >= k + 2, F.concat(F.lit("g"), F.array_join(F.slice(words, 2, k), " "))).when(n >= 3, F.concat(F.lit("w"), F.get(words, F.lit(1)))).otherwise(F.concat(F.least(F.length("item"), F.lit(3)).cast("string"), F.substring("item", 1, 3)))
+    keyed = named.select("item").distinct().withColumn("w", split(F.col("item"))).select("item", key.alias("key"))
+    d = docs.where("text is not null").select("doc_id", "text")
+    asked = keyed.select("key").distinct()
+    shapes = {r[0] for r in asked.select(F.substring("key", 1, 1)).distinct().collect()}  # of five possible ones
+    parts = []
+    for shape in sorted(shapes):
+        if shape == "g":
+            grams = F.when(n >= k, F.transform(F.sequence(F.lit(1), F.greatest(n - k + 1, F.lit(1))), lambda i: F.array_join(F.slice(words, i, k), " "))).otherwise(F.array())
+        elif shape == "w":
+            grams = words
+        else:
+            width = int(shape)
+            grams = F.when(F.length("text") >= width, F.transform(F.sequence(F.lit(1), F.greatest(F.length("text") - width + 1, F.lit(1))), _cut(width))).otherwise(F.array())
+        held = d.withColumn("w", split(F.col("text"))).select("doc_id", F.explode(F.array_distinct(grams)).alias("g"))
+        parts.append(held.select("doc_id", F.concat(F.lit(shape), "g").alias("key")).join(asked, "key", "left_semi"))
+    if not parts:
+        return d.join(named, F.lit(False)).select("doc_id", "item_id")
+    seen = parts[0]
+    for p in parts[1:]:
+        seen = seen.unionByName(p)
+    found = seen.join(keyed, "key").select("doc_id", "item").distinct().join(d, "doc_id").where(F.contains("text", "item")).select("doc_id", "item").distinct()
+    return found.join(named, "item").select("doc_id", "item_id").distinct()
 
 
 def from_text(rows: DataFrame, source: str, text: str, pattern: str, group: int = 1) -> DataFrame:

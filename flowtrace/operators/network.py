@@ -84,18 +84,19 @@ def expand(net: Network, missing: str | None = None) -> DataFrame:
     missing = missing or net.missing
     concept, *bounds = net.dims
     leaf = taxonomy.leaves(net.elements)
-    rows = net.group_sets.select("group_id", "set_id").distinct()
     every = net.group_concepts.select("group_id").distinct()
-    rows = every.join(rows, "group_id", "left")
-    for d in bounds:
+    sets = every.join(net.group_sets.select("group_id", "set_id").distinct(), "group_id", "left").withColumn("set_id", F.coalesce("set_id", F.lit("")))  # a group without sets has an open one
+    rows = sets
+    for d in bounds:  # each dimension's leaves from the sets alone: the plan grows with the number of dimensions, not with its power
         of = leaf.where(F.col("dim") == d)
-        named = net.group_sets.where(F.col("dim") == d).join(of.drop("dim"), "element_id").select("group_id", "set_id", F.col("leaf_id").alias(d)).distinct()
-        rows = rows.join(named, ["group_id", "set_id"], "left")
+        named = net.group_sets.where(F.col("dim") == d).select("group_id", "set_id", "element_id")
+        lows = named.join(of.drop("dim"), "element_id").select("group_id", "set_id", F.col("leaf_id").alias(d)).distinct()
+        open_ = sets.join(lows.select("group_id", "set_id").distinct(), ["group_id", "set_id"], "left_anti")
         if missing == "all":
-            open_ = rows.where(F.col(d).isNull()).drop(d).withColumn("dim", F.lit(d)).join(of.select("dim", F.col("leaf_id").alias(d)).distinct(), "dim").drop("dim")
-            rows = rows.where(F.col(d).isNotNull()).unionByName(open_)
+            open_ = open_.withColumn("dim", F.lit(d)).join(of.select("dim", F.col("leaf_id").alias(d)).distinct(), "dim").drop("dim")
         else:
-            rows = rows.withColumn(d, F.coalesce(d, F.lit(f"∅:{d}")))
+            open_ = open_.withColumn(d, F.lit(f"∅:{d}"))
+        rows = rows.join(lows.unionByName(open_), ["group_id", "set_id"])
     named = net.group_concepts.join(leaf.where(F.col("dim") == concept).drop("dim"), "element_id").select("group_id", F.col("leaf_id").alias(concept)).distinct()
     rows = rows.join(named, "group_id")
     return net.flows.join(net.flow_groups, "flow_id").join(rows, "group_id").select("src", "dst", *net.dims).distinct()

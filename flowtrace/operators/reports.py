@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+import time
+from collections.abc import Callable, Sequence
+from typing import Any
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from flowtrace.operators import taxonomy
@@ -52,3 +54,31 @@ def recall(found: DataFrame, truth: DataFrame, key: Sequence[str], name: str) ->
     f, t = found.select(*key).distinct(), truth.select(*key).distinct()
     both = f.withColumn("f", F.lit(1)).join(t.withColumn("t", F.lit(1)), list(key), "full_outer")
     return both.agg(F.count("f").alias("n_found"), F.count("t").alias("n_true"), F.sum(F.when(F.col("f").isNotNull() & F.col("t").isNotNull(), 1).otherwise(0)).cast("long").alias("n_both")).select(F.lit(name).alias("contrast"), "n_found", "n_true", "n_both")
+
+
+def skew(rows: DataFrame, keys: Sequence[str]) -> DataFrame:
+    """(n_keys, n_rows, largest, median): how unevenly rows lie over a partitioning key."""
+    by = rows.groupBy(*keys).agg(F.count(F.lit(1)).alias("n"))
+    return by.agg(F.count(F.lit(1)).alias("n_keys"), F.coalesce(F.sum("n"), F.lit(0)).alias("n_rows"), F.max("n").alias("largest"), F.expr("percentile_disc(0.5) within group (order by n)").cast("long").alias("median"))
+
+
+def _stages(spark: SparkSession) -> dict[tuple[int, int], Any]:
+    sc = spark.sparkContext
+    sc._jsc.sc().listenerBus().waitUntilEmpty()
+    listed = sc._jsc.sc().statusStore().stageList(None, False, False, sc._gateway.new_array(sc._jvm.double, 0), None)
+    return {(x.stageId(), x.attemptId()): x for x in (listed.apply(i) for i in range(listed.size()))}
+
+
+def run_cost(spark: SparkSession, work: Callable[[], Any]) -> dict[str, float]:
+    """Seconds, stages, tasks, bytes shuffled and bytes spilled by ``work``, from Spark's own record of stages.
+
+    Stages of other threads that run meanwhile count too. Spark keeps the last stages only (``spark.ui.retainedStages``): measure one
+    query at a time.
+    """
+    known = set(_stages(spark))
+    began = time.time()
+    work()
+    took = time.time() - began
+    new = [x for key, x in _stages(spark).items() if key not in known]
+    total = lambda name: float(sum(getattr(x, name)() for x in new))
+    return {"seconds": took, "stages": float(len(new)), "tasks": total("numCompleteTasks"), "shuffle_bytes": total("shuffleWriteBytes"), "spill_bytes": total("memoryBytesSpilled"), "disk_spill_bytes": total("diskBytesSpilled")}

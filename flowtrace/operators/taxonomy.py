@@ -29,8 +29,9 @@ def from_levels(rows: DataFrame, dim: str, levels: list[str], first_rank: int =
     return out
 
 
-#: Closures written before, by the elements they were made of: one a taxonomy version.
+#: Closures and leaves written before, by the elements they were made of: one a taxonomy version.
 _CLOSURES: WeakKeyDictionary[DataFrame, DataFrame] = WeakKeyDictionary()
+_LEAVES: WeakKeyDictionary[DataFrame, DataFrame] = WeakKeyDictionary()
 
 
 def closure(tx: DataFrame) -> DataFrame:
@@ -52,8 +53,11 @@ def childless(tx: DataFrame) -> DataFrame:
 
 def leaves(tx: DataFrame, element_id: str | None = None) -> DataFrame:
     """(dim, element_id, leaf_id): a leaf is an element without children, whatever its rank; a leaf is its own leaf."""
-    ends = childless(tx).select("dim", "element_id").distinct()
-    out = closure(tx).join(ends, ["dim", "element_id"], "left_semi").select("dim", F.col("ancestor_id").alias("element_id"), F.col("element_id").alias("leaf_id"))
+    if tx not in _LEAVES:
+        ends = childless(tx).select("dim", "element_id").distinct()
+        out = closure(tx).join(ends, ["dim", "element_id"], "left_semi").select("dim", F.col("ancestor_id").alias("element_id"), F.col("element_id").alias("leaf_id"))
+        _LEAVES[tx] = Scratch(tx.sparkSession).save(out, "leaves", release=False)
+    out = _LEAVES[tx]
     return out.where(F.col("element_id") == element_id) if element_id is not None else out
 
 

@@ -27,18 +27,37 @@ def events_stream(spark: SparkSession, sf_dir: str, watermark: str = "1 hour") -
     return raw.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", watermark)
 
 
-def pairs(events: DataFrame) -> DataFrame:
-    """(src, dst, ts): type of a user's event and of the next one. State: the user's last event."""
+def pairs(events: DataFrame, ttl_ms: int = 7 * 86_400_000) -> DataFrame:
+    """(src, dst, ts): type of a user's event and of the next one, if that comes within ``ttl_ms``; of equal times the smaller event_id is first.
+
+    Events wait in the user's state until the watermark has passed them, so that one that comes late, but before the watermark, still
+    takes its place in the order. State: the last event passed and those that wait; a user's state goes ``ttl_ms`` after the last event.
+    """
 
     def run(key: Any, batches: Iterator[pd.DataFrame], state: Any) -> Iterator[pd.DataFrame]:
-        rows = pd.concat(list(batches)).sort_values(["ts", "event_id"])
-        last = state.get[0] if state.exists else None
-        src = [last, *rows["event_type"].tolist()[:-1]]
-        state.update((rows["event_type"].iloc[-1],))
-        out = pd.DataFrame({"src": src, "dst": rows["event_type"].tolist(), "ts": rows["ts"].tolist()})
-        yield out[out["src"].notna()]
+        last, at, waiting = None, None, []
+        if state.exists:
+            last, at, *columns = state.get
+            waiting = list(zip(*columns, strict=True))
+        for b in batches:  # none at a timeout
+            waiting += zip(b["us"].tolist(), b["event_id"].tolist(), b["event_type"].tolist(), strict=True)
+        waiting.sort(key=lambda e: e[:2])
+        passed, out = state.getCurrentWatermarkMs() * 1000, []
+        while waiting and waiting[0][0] <= passed:
+            ts, _, kind = waiting.pop(0)
+            if at is not None and ts - at <= ttl_ms * 1000:
+                out.append((last, kind, ts))
+            last, at = kind, ts
+        if waiting or (at is not None and at // 1000 + ttl_ms >= passed // 1000):
+            state.update((last, at, [e[0] for e in waiting], [e[1] for e in waiting], [e[2] for e in waiting]))
+            state.setTimeoutTimestamp(max(waiting[0][0] // 1000 if waiting else at // 1000 + ttl_ms, passed // 1000) + 1)
+        elif state.exists:
+            state.remove()
+        yield pd.DataFrame(out, columns=["src", "dst", "us"])
 
-    return events.groupBy("user_id").applyInPandasWithState(run, "src string, dst string, ts timestamp", "last string", "append", "NoTimeout")
+    keep = "last string, at long, waiting_ts array<long>, waiting_id array<long>, waiting_type array<string>"
+    placed = events.where("ts is not null and user_id is not null").withColumn("us", F.unix_micros("ts"))
+    return placed.groupBy("user_id").applyInPandasWithState(run, "src string, dst string, us long", keep, "append", "EventTimeTimeout").select("src", "dst", F.timestamp_micros("us").alias("ts"))
 
 
 def windowed(found: DataFrame, width: str = "1 day", slide: str | None = None) -> DataFrame:
@@ -60,15 +79,16 @@ def stale(found: DataFrame, ttl_ms: int = 3 * 86_400_000) -> DataFrame:
         if state.hasTimedOut:
             seen = state.get[0]
             state.remove()
-            yield pd.DataFrame({"src": [key[0]], "dst": [key[1]], "status": ["stale"], "last_seen": [pd.Timestamp(seen, unit="ms")]})
+            yield pd.DataFrame({"src": [key[0]], "dst": [key[1]], "status": ["stale"], "ms": [seen]})
             return
-        newest = max(int(b["ts"].max().timestamp() * 1000) for b in batches)
+        newest = max(int(b["ms"].max()) for b in batches)
         newest = max(newest, state.get[0]) if state.exists else newest
         state.update((newest,))
         state.setTimeoutTimestamp(max(newest + ttl_ms, state.getCurrentWatermarkMs() + 1))
 
-    shape = "src string, dst string, status string, last_seen timestamp"
-    return found.groupBy("src", "dst").applyInPandasWithState(run, shape, "seen long", "append", "EventTimeTimeout")
+    timed = found.where("ts is not null").withColumn("ms", F.unix_millis("ts"))
+    told = timed.groupBy("src", "dst").applyInPandasWithState(run, "src string, dst string, status string, ms long", "seen long", "append", "EventTimeTimeout")
+    return told.select("src", "dst", "status", F.timestamp_millis("ms").alias("last_seen"))
 
 
 def drained(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from flowtrace.operators import admin, baselines, discover, fusion, network, reports, slices, taxonomy, trace, triples, validate, views
+from flowtrace.operators import admin, baselines, discover, fusion, ingest, network, reports, slices, taxonomy, trace, triples, validate, views
 from flowtrace.operators.filters import Filter, hidden_systems, keep_edges, matching_rows
 from flowtrace.operators.filters import apply as filtered
 from flowtrace.operators.network import Network
@@ -303,8 +303,9 @@ def _paths(s: SparkSession, d: str) -> DataFrame:
     return trace.trace_paths(saved(R.ladder(s, d)), "C7").where("status = 'kept'").select("target", "path", "n_combos")
 
 
-add("trace_paths", _paths, f"""WITH RECURSIVE {R.SQL_LADDER}, p AS (SELECT DISTINCT ['C7'] path, {C3} FROM facts WHERE dst = 'C7' UNION SELECT list_append(p.path, x.src), x.concept, x.business, x.product FROM p JOIN facts x ON x.dst = p.path[-1] AND x.concept = p.concept AND x.business = p.business AND x.product = p.product
-WHERE NOT list_contains(p.path, x.src) OR (x.src = p.path[-1] AND (len(p.path) = 1 OR p.path[-2] <> x.src))) SELECT 'C7' target, array_to_string(path, '>') path, count(*) n_combos FROM p GROUP BY ALL""")
+_PATHS = f"""WITH RECURSIVE {R.SQL_LADDER}, p AS (SELECT DISTINCT ['C7'] path, {C3} FROM facts WHERE dst = 'C7' UNION SELECT list_append(p.path, x.src), x.concept, x.business, x.product FROM p JOIN facts x ON x.dst = p.path[-1] AND x.concept = p.concept AND x.business = p.business AND x.product = p.product
+WHERE NOT list_contains(p.path, x.src) OR (x.src = p.path[-1] AND (len(p.path) = 1 OR p.path[-2] <> x.src)))"""
+add("trace_paths", _paths, f"{_PATHS} SELECT 'C7' target, array_to_string(path, '>') path, count(*) n_combos FROM p GROUP BY ALL")
 add("trace_edges", lambda s, d: trace.trace(saved(R.ladder(s, d)), ["C7"]).edges(), _sql_trace(R.SQL_LADDER, "'C7'") + f" SELECT st.target, x.src, x.dst, count(*) n_combos FROM st JOIN facts x ON x.dst = st.system_id AND x.concept = st.concept AND x.business = st.business AND x.product = st.product GROUP BY ALL")
 
 
@@ -490,10 +491,13 @@ add("discover_sequence", lambda s, d: discover.from_sequence(table(s, d, "events
 add("discover_copies", lambda s, d: discover.from_copies(table(s, d, "documents")), "WITH x AS (SELECT source src, lead(source) OVER w dst, lead(doc_id) OVER w doc_id FROM documents WHERE text IS NOT NULL WINDOW w AS (PARTITION BY text ORDER BY doc_id)) SELECT * FROM x WHERE dst IS NOT NULL AND src <> dst")
 add("discover_containment", lambda s, d: discover.from_containment(table(s, d, "documents"), table(s, d, "benchmark")), "SELECT DISTINCT doc_id, item_id FROM documents d JOIN benchmark b ON contains(d.text, b.text) WHERE b.text <> ''")
 add("discover_links", lambda s, d: discover.from_text(table(s, d, "pages").withColumn("host", F.regexp_extract("url", "^[a-z]+://([^/]+)", 1)), "host", "html", 'href="/([^/"]+)').groupBy("src", "dst").agg(F.count(F.lit(1)).alias("n")), """SELECT regexp_extract(url, '^[a-z]+://([^/]+)', 1) src, dst, count(*) n FROM (SELECT url, unnest(regexp_extract_all(html, 'href="/([^/"]+)', 1)) dst FROM pages) GROUP BY ALL""")
-_stream_pairs = f"{_SL} SELECT source src, destination dst, count(*) n FROM sl WHERE destination IS NOT NULL GROUP BY ALL"
-add("stream_discover", live.stream_discover, _stream_pairs)
-add("stream_sessions", live.stream_sessions)
-add("stream_stale", live.stream_stale)
+_MARK = "mark AS (SELECT epoch_ms(max(ts)) - 3600000 AS ms FROM events)"  # the watermark when the stream has come to its end
+add("stream_discover", live.stream_discover, f"""WITH {_MARK}, sl AS (SELECT event_type source, ts, lead(event_type) OVER w destination, lead(ts) OVER w later FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id))
+SELECT source src, destination dst, count(*) n FROM sl, mark WHERE epoch_us(later) <= 1000 * ms AND later - ts <= INTERVAL 7 DAY GROUP BY ALL""")
+add("stream_sessions", live.stream_sessions, f"""WITH {_MARK}, a AS (SELECT user_id, ts, CASE WHEN ts <= lag(ts) OVER w + INTERVAL 2 HOUR THEN 0 ELSE 1 END opens FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)),
+b AS (SELECT user_id, ts, sum(opens) OVER (PARTITION BY user_id ORDER BY ts) k FROM a), c AS (SELECT count(*) n_events, max(ts) + INTERVAL 2 HOUR till FROM b GROUP BY user_id, k)
+SELECT n_events, count(*) n_sessions FROM c, mark WHERE epoch_us(till) <= 1000 * ms GROUP BY n_events""")
+add("stream_stale", live.stream_stale, f"WITH {_MARK}, e AS (SELECT user_id, event_type, max(epoch_ms(ts)) seen FROM events GROUP BY ALL) SELECT CAST(user_id AS VARCHAR) src, event_type dst, 'stale' status FROM e, mark WHERE seen + 3 * 86400000 < ms")
 
 # --- contrasts ----------------------------------------------------------------------------------------------------------
 _reach_sql = "WITH RECURSIVE {pre}, e AS (SELECT DISTINCT src, dst FROM facts), st AS (SELECT dst target, dst system_id FROM e WHERE dst = '{t}' UNION SELECT st.target, e.src FROM st JOIN e ON e.dst = st.system_id) SELECT target, system_id FROM st"
@@ -523,7 +527,47 @@ def _contrasts(s: SparkSession, d: str) -> DataFrame:
     return out
 
 
-add("trace_recall_vs_contrasts", _contrasts)
+def _walk(name: str, facts: str, dims: str) -> str:
+    on = "".join(f" AND x.{c} = {name}.{c}" for c in dims.split(", ") if c)
+    more, xs = (f", {dims}", "".join(f", x.{c}" for c in dims.split(", "))) if dims else ("", "")
+    return f"{name} AS (SELECT 'S3' system_id{more} FROM {facts} WHERE dst = 'S3' UNION SELECT x.src{xs} FROM {name} JOIN {facts} x ON x.dst = {name}.system_id{on})"
+
+
+def _sql_recall(found: dict[str, str], truth: str) -> str:
+    n = "SELECT count(*) FROM"
+    return " UNION ALL ".join(f"SELECT '{k}' contrast, ({n} ({q})) n_found, ({n} ({truth})) n_true, ({n} (({q}) INTERSECT ({truth}))) n_both" for k, q in found.items())
+
+
+_ends_of = lambda name: f"SELECT DISTINCT system_id FROM {name}"
+add("trace_recall_vs_contrasts", _contrasts, f"""WITH RECURSIVE {R.SQL_RELAY_MIXED}, e AS (SELECT DISTINCT src, dst FROM facts), co AS (SELECT DISTINCT src, dst, concept FROM facts),
+{_walk("w0", "facts", C3)}, {_walk("w1", "e", "")}, {_walk("w2", "co", "concept")}, {_walk("w3", "raw", C3)} """ + _sql_recall({"topology": _ends_of("w1"), "concept_only": _ends_of("w2"), "flat": _ends_of("w3")}, _ends_of("w0")))
+
+
+def _pairwise_recall(s: SparkSession, d: str) -> DataFrame:
+    """What edge-to-edge matching alone finds, against the trace."""
+    net = saved(R.exchange(s, d))
+    return reports.recall(baselines.trace_pairwise(net, ["N3"]), trace.trace(net, ["N3"]).states, ["target", "system_id"], "pairwise")
+
+
+add("trace_recall_pairwise", _pairwise_recall, _sql_trace(R.SQL_EXCHANGE, "'N3'", dims="concept, product") + """, fo AS (SELECT DISTINCT a.dst node, a.src nxt, b.src aft FROM facts a JOIN facts b ON b.dst = a.src AND b.concept = a.concept AND b.product = a.product),
+pw AS (SELECT DISTINCT dst node, src nxt FROM facts WHERE dst = 'N3' UNION SELECT fo.nxt, fo.aft FROM pw JOIN fo ON fo.node = pw.node AND fo.nxt = pw.nxt) """ + _sql_recall({"pairwise": "SELECT nxt system_id FROM pw UNION SELECT 'N3' FROM pw"}, _ends_of("st")))
+
+
+def _validation_recall(s: SparkSession, d: str) -> DataFrame:
+    """Failing systems by the dimension-wise and the hierarchy-blind check, against the whole check."""
+    net, failed = saved(R.relay_mixed(s, d)), "status = 'fail'"
+    truth = validate.validate(net).where(failed)
+    out = reports.recall(baselines.validate_marginal(net).where(failed), truth, ["system_id"], "marginal")
+    return out.unionByName(reports.recall(baselines.validate_flat(_flat(s, d)).where(failed), truth, ["system_id"], "flat"))
+
+
+def _failing(facts: str, dims: str = C3) -> str:
+    return f"SELECT DISTINCT system_id FROM (SELECT DISTINCT src system_id, {dims} FROM {facts} WHERE src <> dst EXCEPT SELECT DISTINCT dst, {dims} FROM {facts})"
+
+
+add("validate_recall_vs_contrasts", _validation_recall, f"{MIX} " + _sql_recall({"marginal": " UNION ".join(_failing("facts", c) for c in R.DIMS), "flat": _failing("raw")}, _failing("facts")))
+add("base_recursive_cte", lambda s, d: baselines.trace_recursive_sql(R.ladder(s, d), "C7"), _sql_trace(R.SQL_LADDER, "'C7'") + _COUNT)
+add("base_from_documents", lambda s, d: baselines.trace_from_documents(lambda: R.ladder(s, d), ["C7"]), _sql_trace(R.SQL_LADDER, "'C7'") + _COUNT)
 
 
 def _measures(s: SparkSession, d: str) -> DataFrame:
@@ -547,7 +591,9 @@ add("codec_roundtrip", _packed_and_back, f"WITH {R.SQL_EXCHANGE} SELECT src, dst
 add("view_isolated", lambda s, d: views.whole(saved(R.paper_shape(s, d))).nodes.where("n_in = 0 and n_out = 0 and not creates").groupBy("node_type").agg(F.count(F.lit(1)).alias("n")), f"WITH {R.SQL_PAPER_SHAPE} SELECT CASE substr(system_id, 1, 1) WHEN 'C' THEN 'report' WHEN 'S' THEN 'external' ELSE 'model' END node_type, count(*) n FROM sys WHERE system_id NOT IN (SELECT src FROM facts UNION SELECT dst FROM facts) GROUP BY 1")
 add("discover_share", lambda s, d: _reconciled(s, d).groupBy("status").agg(F.count(F.lit(1)).alias("n")), f"""{_RL} SELECT CASE WHEN a.src IS NULL THEN 'new' WHEN b.src IS NULL THEN 'stale' ELSE 'confirmed' END status, count(*) n
 FROM (SELECT DISTINCT src, dst FROM q WHERE od < TIMESTAMP '1998-07-01') a FULL JOIN (SELECT DISTINCT src, dst FROM q WHERE od >= TIMESTAMP '1998-01-01') b ON a.src = b.src AND a.dst = b.dst GROUP BY 1""")
-add("trace_path_status", lambda s, d: trace.trace_paths(saved(R.ladder(s, d)), "C7").groupBy("status").agg(F.count(F.lit(1)).alias("n_paths")))
+add("trace_path_status", lambda s, d: trace.trace_paths(saved(R.ladder(s, d)), "C7").groupBy("status").agg(F.count(F.lit(1)).alias("n_paths")), f"""{_PATHS}, k AS (SELECT DISTINCT path FROM p), e AS (SELECT DISTINCT src, dst FROM facts),
+t AS (SELECT list_append(path, src) path, list_contains(path, src) AND (src <> path[-1] OR (len(path) > 1 AND path[-2] = src)) back FROM k JOIN e ON e.dst = path[-1])
+SELECT status, count(*) n_paths FROM (SELECT 'kept' status FROM k UNION ALL SELECT CASE WHEN back THEN 'loop' ELSE 'empty' END FROM t WHERE back OR path NOT IN (SELECT path FROM k)) GROUP BY status""")
 
 
 def _hll_error(s: SparkSession, d: str) -> DataFrame:
@@ -559,19 +605,96 @@ def _hll_error(s: SparkSession, d: str) -> DataFrame:
 
 
 add("critical_reach_error", _hll_error)
-add("stream_windows", lambda s, d: live.drained(live.windowed(live.events_stream(s, d).select(F.col("event_type").alias("src"), F.lit("log").alias("dst"), "ts")), "windows").groupBy("src", "dst").agg(F.count(F.lit(1)).alias("n_windows")))
+add("stream_windows", lambda s, d: live.drained(live.windowed(live.events_stream(s, d).select(F.col("event_type").alias("src"), F.lit("log").alias("dst"), "ts")), "windows").groupBy("src", "dst").agg(F.count(F.lit(1)).alias("n_windows")), f"WITH {_MARK} SELECT event_type src, 'log' dst, count(DISTINCT date_trunc('day', ts)) n_windows FROM events, mark WHERE epoch_ms(date_trunc('day', ts) + INTERVAL 1 DAY) <= ms GROUP BY event_type")
 
 
-def _latency(s: SparkSession, d: str) -> DataFrame:
-    """Milliseconds and rows of one query as four, as one plan, as parallel jobs and as serial jobs."""
-    import time
-
+def _fusion_rows(s: SparkSession, d: str) -> DataFrame:
+    """Queries and fused rows of one query as four, as one plan, as parallel jobs and as serial jobs; bench.py takes the times."""
     net, rows = saved(R.exchange(s, d)), []
-    for name, how in (("one_plan", {}), ("parallel_jobs", {"single_plan": False}), ("serial_jobs", {"single_plan": False, "parallel": False})):
-        began = time.time()
+    for name, how in FUSIONS.items():
         n = fusion.run(fusion.partition(_pairs(net), "src", 4), ["src", "dst", "n_combos"], **how).count()
-        rows.append({"how": name, "queries": 4, "fused_rows": n, "ms": round(1000 * (time.time() - began))})
-    return local_table(s, rows, "how:string,queries:bigint,fused_rows:bigint,ms:bigint")
+        rows.append({"how": name, "queries": 4, "fused_rows": n})
+    return local_table(s, rows, "how:string,queries:bigint,fused_rows:bigint")
+
+
+FUSIONS = {"one_plan": {}, "parallel_jobs": {"single_plan": False}, "serial_jobs": {"single_plan": False, "parallel": False}}
+add("fusion_rows", _fusion_rows, f"WITH {R.SQL_EXCHANGE} SELECT how, CAST(4 AS BIGINT) queries, (SELECT count(*) FROM (SELECT DISTINCT src, dst FROM facts)) fused_rows FROM (VALUES ('one_plan'), ('parallel_jobs'), ('serial_jobs')) t(how)")
+
+
+def _delay(s: SparkSession, d: str) -> DataFrame:
+    rows = R._relay(R.lines(s, d), F.col("p_type"))
+    rows = Scratch(s).save(rows.select("src", "dst", "o_orderdate"), "relay", release=False)
+    return discover.detection_delay(rows.where("o_orderdate < timestamp_ntz'1998-07-01'"), rows.where("o_orderdate >= timestamp_ntz'1998-01-01'"), "o_orderdate", "1998-07-01")
+
+
+add("discover_delay", _delay, f"""{_RL}, n AS (SELECT src, dst, min(od) od FROM q WHERE od >= TIMESTAMP '1998-01-01' AND (src, dst) NOT IN (SELECT src, dst FROM q WHERE od < TIMESTAMP '1998-07-01') GROUP BY ALL)
+SELECT count(*) n_new, min(x) least_days, max(x) most_days, CAST(sum(x) AS BIGINT) sum_days FROM (SELECT date_diff('day', DATE '1998-07-01', CAST(od AS DATE)) x FROM n)""")
+_SKEW = "SELECT '{k}' AS key, count(*) n_keys, CAST(coalesce(sum(n), 0) AS BIGINT) n_rows, max(n) largest, quantile_disc(n, 0.5) median FROM (SELECT count(*) n FROM facts GROUP BY {k})"
+
+
+def _skews(s: SparkSession, d: str) -> DataFrame:
+    """Why a trace joins on system and combination: rows a key with and without the combination."""
+    facts, out = saved(R.ladder(s, d)).combos(), None
+    for keys in (["dst"], ["dst", *R.DIMS]):
+        row = reports.skew(facts, keys).select(F.lit(", ".join(keys)).alias("key"), "*")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+add("partition_skew", _skews, f"{L} {_SKEW.format(k='dst')} UNION ALL {_SKEW.format(k='dst, ' + C3)}")
+
+
+# --- sources of three kinds ---------------------------------------------------------------------------------------------
+def _systems_read(s: SparkSession, d: str) -> DataFrame:
+    rows = table(s, d, "supplier").join(table(s, d, "nation"), F.col("s_nationkey") == F.col("n_nationkey"))
+    rows = rows.select(F.concat(F.lit(" S"), "s_suppkey", F.lit(" ")).alias("id"), F.col("s_name").alias("label"), F.upper("n_name").alias("kind"))
+    return ingest.systems(rows, "id", "label", "kind", types={"nation_3": "database", "nation_7": "report"})
+
+
+add("ingest_systems", _systems_read, """SELECT 'S' || s_suppkey system_id, trim(s_name) AS name, CASE upper(n_name) WHEN 'NATION_3' THEN 'database' WHEN 'NATION_7' THEN 'report' ELSE upper(n_name) END node_type, CAST(NULL AS VARCHAR) description
+FROM supplier JOIN nation ON n_nationkey = s_nationkey""")
+
+
+def _records(s: SparkSession, d: str) -> Network:
+    """Order lines as records of flows, a record a supplier nation, hub and segment, with lists in cells."""
+    cell = lambda c: F.concat_ws(" ; ", F.array_sort(F.collect_set(c))).alias(c)
+    rows = R.lines(s, d).groupBy("sn", "rh", "c_mktsegment").agg(cell("p_type"), cell("business"))
+    made = ingest.flows(rows, "sn", "rh", "p_type", {"business": "business", "product": "c_mktsegment"})
+    return Network(R.DIMS, R.elements(s, d), table(s, d, "nation").select(F.concat(F.lit("SN"), "n_nationkey").alias("system_id")), **made)
+
+
+_REC = f"""WITH {R.SQL_LINES}, {R.SQL_ELEMENTS}, facts AS (SELECT DISTINCT a.sn src, a.rh dst, x.leaf_id concept, b.business, y.leaf_id product FROM (SELECT DISTINCT sn, rh, seg, p_type FROM f) a JOIN (SELECT DISTINCT sn, rh, seg, business FROM f) b ON b.sn = a.sn AND b.rh = a.rh AND b.seg = a.seg
+JOIN lf x ON x.dim = 'concept' AND x.element_id = a.p_type JOIN lf y ON y.dim = 'product' AND y.element_id = a.seg)"""
+add("ingest_flows", lambda s, d: _records(s, d).combos().groupBy("src", "dst").agg(F.count(F.lit(1)).alias("n_combos"), F.countDistinct("concept").alias("n_concepts")), f"{_REC} SELECT src, dst, count(*) n_combos, count(DISTINCT concept) n_concepts FROM facts GROUP BY ALL")
+add("ingest_unknown", lambda s, d: ingest.unknown(_records(s, d)), "SELECT DISTINCT 'system' AS kind, 'RH' || n_regionkey AS id FROM lineitem JOIN supplier ON s_suppkey = l_suppkey JOIN nation ON n_nationkey = s_nationkey")
+
+
+def _taxonomy_read(s: SparkSession, d: str) -> DataFrame:
+    n = table(s, d, "nation").join(table(s, d, "region"), F.col("n_regionkey") == F.col("r_regionkey"))
+    rows = n.select(F.col("n_name").alias("id"), F.concat(F.lit(" "), "r_name").alias("up")).unionByName(n.select(F.col("r_name").alias("id"), F.lit("").alias("up")))
+    parents = ingest.taxonomy(rows, "business", element_id="id", parent_id="up")
+    return longs(parents.unionByName(ingest.taxonomy(table(s, d, "part"), "concept", ["p_type", "p_brand"])), "rank")
+
+
+add("ingest_taxonomy", _taxonomy_read, """SELECT DISTINCT 'business' dim, n_name element_id, n_name AS name, CAST(2 AS BIGINT) AS rank, r_name parent_id FROM nation JOIN region ON n_regionkey = r_regionkey UNION SELECT 'business', r_name, r_name, 1, NULL FROM nation JOIN region ON n_regionkey = r_regionkey
+UNION SELECT 'concept', p_type, p_type, 1, NULL FROM part UNION SELECT 'concept', p_brand, p_brand, 2, p_type FROM part""")
+
+# --- further forms of the methods ---------------------------------------------------------------------------------------
+add("tax_ancestors", lambda s, d: longs(taxonomy.ancestors(R.elements(s, d), "NATION_3").select("element_id", "ancestor_id", "distance"), "distance"), f"{E} SELECT element_id, ancestor_id, CAST(distance AS BIGINT) distance FROM clo WHERE element_id = 'NATION_3' AND distance > 0")
+add("tax_children", lambda s, d: taxonomy.children(R.elements(s, d), "AFRICA").select("dim", "element_id"), f"{E} SELECT DISTINCT dim, element_id FROM el WHERE parent_id = 'AFRICA'")
+add("flow_elements", lambda s, d: network.flow_elements(_grouped(s, d)).groupBy("src", "dst").agg(F.count(F.lit(1)).alias("n")), f"{GRP} SELECT src, dst, count(*) n FROM (SELECT DISTINCT gc.sn src, gc.rh dst, p_type, business, seg FROM gc JOIN gb ON gb.sn = gc.sn) GROUP BY ALL")
+add("filter_treatment", lambda s, d: filtered(saved(_grouped(s, d)), Filter(treatments=["augment"])).combos().groupBy("src", "dst").agg(F.count(F.lit(1)).alias("n_combos")), f"{GRP} SELECT src, dst, count(*) n_combos FROM facts WHERE (src, dst) IN (SELECT sn, rh FROM gc WHERE treatment = 'augment') GROUP BY ALL")
+add("filter_nodes", lambda s, d: filtered(R.paper_shape(s, d), Filter(node_types=["report", "external"], name_like="%1")).combos().groupBy("src", "dst").agg(F.count(F.lit(1)).alias("n_combos")), f"WITH {R.SQL_PAPER_SHAPE} SELECT src, dst, count(*) n_combos FROM facts WHERE src LIKE '%1' AND dst LIKE '%1' GROUP BY ALL")
+add("view_graph_json", lambda s, d: local_table(s, [{"graph": views.to_graph_json(views.around(saved(R.ladder(s, d)), ["RH1"], "up"))}], "graph:string").select(F.explode(F.from_json("graph", "nodes array<struct<system_id:string>>, edges array<struct<src:string,dst:string,n_combos:bigint>>")["edges"]).alias("e")).select("e.*"), f"{L}, " + _near("SELECT 'RH1' i UNION SELECT src FROM e0 WHERE dst = 'RH1'"))
+add("bgp_union", lambda s, d: triples.union(*[triples.match(_inventory(s, d), Match([Pattern("?s", "in", n)], ["s"])) for n in ("NATION_3", "NATION_7")]), f"{_TR} SELECT DISTINCT s FROM tr WHERE p = 'in' AND o IN ('NATION_3', 'NATION_7')")
+add("clause_order_view", lambda s, d: triples.join_all(t := _flow_triples(s, d), planner.order_patterns(t, _CLAUSES, "view")).select("c", "a").distinct(), _same)
+
+
+def _stored_version(s: SparkSession, d: str) -> DataFrame:
+    """A version written and read back, traced on the layout for its direction."""
+    net, root = R.exchange(s, d), Scratch(s).root
+    admin.write_version(net, root)
+    return trace.trace(admin.read_version(s, root, net.version, net.dims, "src"), ["N3"], "down").nodes().select("target", "system_id", "n_combos")
 
 
-add("fusion_latency", _latency)
+add("admin_versions", _stored_version, _sql_trace(R.SQL_EXCHANGE, "'N3'", "down", "concept, product") + _COUNT)

@@ -2,7 +2,7 @@
 
 import pytest
 
-from flowtrace.operators import baselines, discover, network, slices, taxonomy, trace, triples, validate, views
+from flowtrace.operators import baselines, discover, ingest, network, reports, slices, taxonomy, trace, triples, validate, views
 from flowtrace.operators.filters import Filter, keep_edges
 from flowtrace.operators.network import Network
 from flowtrace.operators.triples import T, Template
@@ -208,3 +208,84 @@ def test_coverage_leaves_unnamed_dimensions_free(spark):
     for mode, want in (("any", ["B", "D"]), ("exact", ["B", "D"])):
         f = Filter({"product": ["p"]}, mode, "coverage")
         assert [r[0] for r in rows(keep_edges(facts, base(spark), f, ("concept", "product")), "dst")] == want
+
+
+def test_flow_records_are_read_as_a_network(spark):
+    cells = [("A ", "B", "c_a; c_b;c_a", "b", "", "read"), ("A", "B", "c_b;c_a", "b", None, "read"), ("A", "C", "c_c", "b;b_x", "p", None), (None, "C", "c_a", "b", "p", None), ("A", "D", " ; ", "b", "p", None)]
+    made = ingest.flows(spark.createDataFrame(cells, "f string, t string, c string, b string, p string, how string"), "f", "t", "c", {"business": "b", "product": "p"}, "how")
+    assert [made[x].count() for x in ("flows", "flow_groups", "group_concepts", "group_sets")] == [2, 2, 3, 4]
+    net = Network(DIMS, base(spark), ingest.systems(spark.createDataFrame([(" A", "x", "DB"), ("A", "w", None), ("", "y", "DB")], "i string, n string, k string"), "i", "n", "k", types={"db": "database"}), **made)
+    assert rows(net.systems, "system_id", "name", "node_type") == [("A", "w", None)]
+    assert rows(net.combos().where("dst = 'B'"), "concept", "product") == [(c, p) for c in ("c_a", "c_b") for p in ("p1", "p2", "q")]
+    assert rows(ingest.unknown(net), "kind", "id") == [("system", "B"), ("system", "C")]
+    assert all(x.isEmpty() for x in ingest.flows(spark.createDataFrame([], "f string, t string, c string, b string"), "f", "t", "c", {"business": "b"}).values())
+
+
+def test_taxonomy_rows_get_their_ranks_from_parents(spark):
+    flat = spark.createDataFrame([("a", None), ("b ", "a"), ("c", "b"), ("x", "elsewhere"), ("r", "s"), ("s", "r"), (None, "a")], "id string, up string")
+    read = ingest.taxonomy(flat, "d", element_id="id", parent_id="up")
+    assert rows(read, "element_id", "rank") == [("a", 1), ("b", 2), ("c", 3), ("r", 0), ("s", 0), ("x", 1)]
+
+
+def test_containment_of_items_of_any_length(spark):
+    texts = {1: "one two three four five six seven eight nine ten eleven twelve", 2: "xone two three fourx", 3: "zab", 4: "a", 5: "", 6: None, 7: "two  three"}
+    wanted = {1: "two three four five six seven eight nine ten eleven", 2: "ne two three f", 3: "two three", 4: "a", 5: "ab", 6: "", 7: None, 8: "three four", 9: "two  three", 10: "two three"}
+    docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    items = spark.createDataFrame(list(wanted.items()), "item_id long, text string")
+    want = sorted((d, i) for d, t in texts.items() for i, w in wanted.items() if t and w and w in t)
+    assert rows(discover.from_containment(docs, items), "doc_id", "item_id") == want
+    assert discover.from_containment(docs, items.where("false")).isEmpty()
+
+
+def test_late_events_take_their_place_in_the_stream(spark, tmp_path):
+    import datetime
+
+    from flowtrace.streaming import discover as live
+
+    day = datetime.datetime(2024, 1, 1)
+    at = lambda minutes: day + datetime.timedelta(minutes=minutes)
+    batches = [[(0, "a"), (30, "c")], [(20, "b"), (50, "d")], [(300, "e")], [(21 * 1440, "f"), (40 * 1440, "g")]]
+    k = 0
+    for i, batch in enumerate(batches):
+        made = [(k := k + 1, at(m), 1, kind) for m, kind in batch]
+        spark.createDataFrame(made, "event_id long, ts timestamp, user_id long, event_type string").coalesce(1).write.mode("append").parquet(str(tmp_path / f"events/p={i}"))
+    raw = spark.readStream.schema("event_id long, ts timestamp, user_id long, event_type string, p int").option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "events"))
+    found = live.drained(live.pairs(raw.withWatermark("ts", "1 hour")), "late")
+    assert rows(found, "src", "dst") == [("a", "b"), ("b", "c"), ("c", "d"), ("d", "e")]
+
+
+def test_recursion_without_memory_of_states_walks_cycles_to_its_limit(spark):
+    net = carried(spark, [("A", "B", "x"), ("B", "A", "x"), ("B", "T", "x")])
+    by = baselines.trace_recursive_sql(net, "T", 6)
+    assert rows(by, "system_id", "n_combos") == rows(trace.trace(net, ["T"]).nodes(), "system_id", "n_combos")
+
+
+def test_cost_of_a_run(spark):
+    used = reports.run_cost(spark, lambda: spark.range(1000).selectExpr("id % 7 k").groupBy("k").count().collect())
+    assert used["stages"] >= 1 and used["shuffle_bytes"] > 0 and used["spill_bytes"] == 0 and used["seconds"] > 0
+
+
+def test_trace_stops_at_origins_on_demand(spark):
+    net = carried(spark, [("A", "A", "x"), ("A", "B", "x"), ("Z", "A", "x"), ("B", "T", "x")])
+    assert {r[0] for r in rows(trace.trace(net, ["T"], stop_at_origin=True).states, "system_id")} == {"T", "B", "A"}
+    assert {r[0] for r in rows(trace.trace(net, ["T"]).states, "system_id")} == {"T", "B", "A", "Z"}
+
+
+def test_fusion_admits_queries_that_share_columns(spark):
+    from flowtrace.operators import fusion
+
+    a, b = spark.createDataFrame([("A", "B", 2)], "src string, dst string, hop int"), spark.createDataFrame([("B", "C")], "src string, dst string")
+    assert rows(fusion.run([a, b], ["src", "dst"]), "src", "dst") == [("A", "B"), ("B", "C")]
+    with pytest.raises(ValueError):
+        fusion.run([a, b], ["hop"])
+    more = a.unionByName(spark.createDataFrame([("Z", "B", 1), ("A", "A", 2)], "src string, dst string, hop int"))
+    assert [tuple(r) for r in fusion.order_for_view(more).collect()] == [("Z", "B", 1), ("A", "A", 2), ("A", "B", 2)]
+
+
+def test_graph_for_a_front_end(spark):
+    import json
+
+    v = views.whole(carried(spark, [("A", "A", "x"), ("A", "B", "x")]))
+    g = json.loads(views.to_graph_json(v))
+    assert [n["system_id"] for n in g["nodes"]] == ["A", "B"] and [(e["src"], e["dst"]) for e in g["edges"]] == [("A", "A"), ("A", "B")]
+    assert '"A" -> "B"' in views.to_dot(v)

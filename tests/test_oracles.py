@@ -9,7 +9,7 @@ from flowtrace import workloads
 from flowtrace.sources.tables import TABLES
 
 SF = "/root/testdata/sf0.001"
-NAMES = ["tax_leaves", "combos_missing_all", "treatments_by_flow", "filter_exact_coverage", "trace_up_dag", "trace_down_cyclic", "trace_origins", "tax_lint", "tax_rename_move", "tax_retire", "refresh_after_extension", "admin_groups", "validate_displayed", "validate_gap", "slice_impacted", "bgp_optional", "clause_order_planned", "fuse_align", "report_cube", "discover_reconcile", "discover_containment", "stream_discover", "base_pairwise"]
+NAMES = ["tax_leaves", "combos_missing_all", "treatments_by_flow", "filter_exact_coverage", "trace_up_dag", "trace_down_cyclic", "trace_origins", "tax_lint", "tax_rename_move", "tax_retire", "refresh_after_extension", "admin_groups", "validate_displayed", "validate_gap", "slice_impacted", "bgp_optional", "clause_order_planned", "fuse_align", "report_cube", "discover_reconcile", "discover_containment", "stream_discover", "stream_sessions", "stream_stale", "stream_windows", "base_pairwise", "base_recursive_cte", "ingest_systems", "ingest_flows", "ingest_taxonomy", "ingest_unknown", "admin_versions", "filter_treatment", "trace_path_status", "discover_delay", "partition_skew"]
 
 
 @pytest.fixture(scope="module")
