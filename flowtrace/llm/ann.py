@@ -1,9 +1,10 @@
-"""Approximate nearest neighbours: an inverted file of coarse centroids with product-quantised residuals.
+"""Nearest neighbours by an inverted file: coarse centroids with product-quantised residuals, and bounds that leave nothing out.
 
-Centroids and code books are fitted on a bounded sample; every row is indexed. A query visits its nearest cells, ranks all their
-rows by asymmetric distances (tables of query to code word), and the first of that list are reranked by the exact distance on the
-original vectors. How many cells and rows that takes is measured on a sample of the table's own rows. A cell with more rows
-than a block is split, so that no cell has to fit one task.
+Centroids and code books are fitted on a bounded sample; every row is indexed, with the distance of its code from it. A query first
+visits its nearest cells, ranks their rows by asymmetric distances (tables of query to code word) and measures the first of that list
+on the original vectors. The k-th distance so found bounds the rest: a row is passed over only where the radius of its cell or
+its coded distance less the error of its code shows it to be farther, and all others are measured. So the result does not
+depend on how well cells and codes suit the rows. A cell with more rows than a block is split; small cells share a block.
 """
 
 from __future__ import annotations
@@ -22,8 +23,8 @@ from flowtrace.llm.vectors import matrix, usable
 
 #: Rows that centroids and code books are fitted on, at most.
 SAMPLE = 20_000
-#: Rows whose true neighbours are sought among all rows, to set how much a query visits.
-CHECKED = 128
+#: One of so many cells is visited first, for the bound.
+FIRST = 16
 
 
 def squared(a: np.ndarray, b: np.ndarray) -> np.ndarray:
@@ -63,18 +64,20 @@ def fit(sample: np.ndarray, cells: int, parts: int = 16, words: int = 256, seed:
     return Model(centroids, [k_means(rest[:, a:b], words, 6, rng) for a, b in cuts], cuts)
 
 
-def asymmetric(m: Model, rows: pd.DataFrame) -> Callable[[np.ndarray], np.ndarray]:
-    """Squared distances (query, vector) to the coded vectors of one cell: with centroid c and code words b, |q - c|^2 + sum(|b|^2 + 2cb - 2qb) over the parts."""
-    code = np.frombuffer(b"".join(rows["code"]), np.uint8).reshape(len(rows), -1)
-    centre = m.centroids[int(rows["cell"].iloc[0])]
+def asymmetric(m: Model, cell: int, code: np.ndarray) -> Callable[[np.ndarray], tuple[np.ndarray, np.ndarray]]:
+    """Squared distances (query, vector) to the coded vectors of one cell, and how far rounding may move them: with the query's residual r and code words b, |r|^2 + sum(|b|^2 - 2rb) over the parts."""
     parts = list(enumerate(zip(m.cuts, m.books, strict=True)))
-    own = sum(((book * book).sum(1) + 2 * book @ centre[a:b])[code[:, j]] for j, ((a, b), book) in parts)
-
-    def about(q: np.ndarray) -> np.ndarray:
-        out = ((q - centre) ** 2).sum(1)[:, None] + own[None, :]
+    norms = [(book * book).sum(1) for book in m.books]
+    own = sum(norms[j][code[:, j]] for j, _ in parts)
+    most = sum(x.max() for x in norms)
+
+    def about(q: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        r = q - m.centroids[cell]
+        size = (r * r).sum(1)
+        out = size[:, None] + own[None, :]
         for j, ((a, b), book) in parts:
-            out -= (2 * q[:, a:b] @ book.T)[:, code[:, j]]  # a query's table of code words, looked up for each vector
-        return out
+            out -= (2 * r[:, a:b] @ book.T)[:, code[:, j]]  # a query's table of code words, looked up for each vector
+        return out, 1e-12 * (size + most)
 
     return about
 
@@ -104,24 +107,13 @@ def nearest(score: np.ndarray, ids: np.ndarray, at: np.ndarray, k: int) -> np.nd
     return at[np.lexsort((ids[at], score[at]))][:k]
 
 
-def probes_of(place: np.ndarray, target: float) -> int:
-    """Cells to visit that hold ``target`` of the true neighbours; ``place`` is where a neighbour's cell stands among a query's cells."""
-    return int(np.sort(place)[math.ceil(target * len(place)) - 1]) + 1 if len(place) else 1
-
-
-def rerank_of(depth: np.ndarray, wanted: int, least: int) -> int:
-    """Vectors to rerank that leave ``wanted`` of the true neighbours in; ``depth`` is how many visited vectors have nearer codes, by neighbour met."""
-    return max(least, int(np.sort(depth)[min(wanted, len(depth)) - 1]) + 1) if len(depth) else least
-
-
-def search(vectors: DataFrame, every: int = 100, k: int = 10, target: float = 0.95, block: int = 8192, sample: int = SAMPLE, checked: int = CHECKED) -> DataFrame:
+def search(vectors: DataFrame, every: int = 100, k: int = 10, block: int = 8192, sample: int = SAMPLE, first: int = FIRST) -> DataFrame:
     """(query_id, rank, vec_id, score, n_coded, n_reranked) for rows whose vec_id is divisible by ``every`` against all rows; score: Euclidean distance.
 
-    Codes rank all vectors of the cells that a query visits (``n_coded``), in one list; its first ``n_reranked`` are measured on the original
-    vectors. Both numbers are set by the table: ``checked`` of its rows, the first by hash, are compared with every row, cells are visited until
-    they hold a little over ``target`` of the true neighbours, and the list is as long as it takes to keep ``target`` of them. Only cells with rows
-    count, and a query goes on to further cells until those visited hold k other rows. Equal vectors are one from start to end, and stand
-    for their rows in the order of ids; vectors whose codes tie at the end of the list are all reranked.
+    The result is exact. A query's nearest cells, one in ``first`` of all and as many as hold k other rows, give a list by codes, whose head is measured
+    and bounds the k-th distance. Then codes rank the vectors of all cells that the bound leaves (``n_coded``), and those whose coded distance,
+    less the error of the code and of rounding, is within it are measured on the original vectors (``n_reranked``). Where cells and
+    codes do not tell rows apart, more rows are measured. Equal vectors are one from start to end, and stand for their rows in the order of ids.
 
     Fewer than k other rows: all of them are found. An empty table gives no rows; zero vectors and those with null or
     non-finite components take no part; a repeated id is never a neighbour of itself; of several vectors under one query id the smallest asks.
@@ -140,93 +132,100 @@ def search(vectors: DataFrame, every: int = 100, k: int = 10, target: float = 0.
     def index(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
             if len(b):
-                cell, code = shared.value.encode(matrix(b["vec"]))
-                yield b.assign(cell=cell.astype(np.int32), code=[x.tobytes() for x in code])
+                m, x = shared.value, matrix(b["vec"])
+                cell, code = m.encode(x)
+                words = np.concatenate([book[code[:, j]] for j, book in enumerate(m.books)], 1)
+                far = [np.nan_to_num(np.sqrt((y * y).sum(1)), nan=np.inf) for y in (x - m.centroids[cell], x - m.centroids[cell] - words)]
+                yield b.assign(cell=cell.astype(np.int32), code=[y.tobytes() for y in code], radius=far[0], error=far[1])
 
-    held = scratch.save(held.mapInPandas(index, "first long, vec array<double>, ids array<long>, n long, cell int, code binary"), "cells")
+    held = scratch.save(held.mapInPandas(index, "first long, vec array<double>, ids array<long>, n long, cell int, code binary, radius double, error double"), "cells")
     scratch.drop("vectors")
-    counts = held.groupBy("cell").agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("vectors")).orderBy("cell").toPandas()
-    full, size = counts["cell"].to_numpy(), counts["n"].to_numpy()
+    counts = held.groupBy("cell").agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("vectors"), F.min("radius").alias("lo"), F.max("radius").alias("hi")).orderBy("cell").toPandas()
+    full, size, hi = counts["cell"].to_numpy(), counts["n"].to_numpy(), counts["hi"].to_numpy()
+    lo = np.where(np.isfinite(hi), counts["lo"].to_numpy(), 0)
     parts = np.ceil(counts["vectors"].to_numpy() / block).astype(int)
-    dealt = dict(zip(full.tolist(), parts.tolist(), strict=True))
-    held = held.withColumn("part", F.pmod(F.xxhash64("vec"), F.get(F.lit([dealt.get(c, 1) for c in range(int(full[-1]) + 1)]), F.col("cell"))).cast("int"))
-
-    asking = rows.orderBy(F.xxhash64("vec_id", F.lit(13)), "vec_id").limit(checked).toPandas()
-    own_ids, wanted = asking["vec_id"].to_numpy(), matrix(asking["vec"])
-    places = squared(wanted, shared.value.centroids[full]).argsort(1, kind="stable").argsort(1)
-    trial = spark.sparkContext.broadcast((own_ids, wanted, places))
-
-    def measure(left: pd.DataFrame) -> pd.DataFrame:
-        own, wanted, place = trial.value
-        (ids, of), x, coded, out = spread(left["ids"]), matrix(left["vec"]), asymmetric(shared.value, left)(wanted), []
-        at = int(np.searchsorted(full, left["cell"].iloc[0]))
-        for i, q in enumerate(wanted):
-            score = np.sqrt(((x - q) ** 2).sum(1))[of]
-            first = nearest(score, ids, np.flatnonzero(ids != own[i]), k)
-            out.append(pd.DataFrame({"trial": i, "place": int(place[i, at]), "coded": coded[i, of[first]], "vec_id": ids[first], "score": score[first]}))
-        return pd.concat(out)
-
-    true = held.groupBy("cell", "part").applyInPandas(measure, "trial int, place int, coded double, vec_id long, score double")
-    true = true.withColumn("rank", F.row_number().over(Window.partitionBy("trial").orderBy("score", "vec_id"))).where(F.col("rank") <= k)
-    true = true.select("trial", "place", "coded").toPandas()
-    probes = probes_of(true["place"].to_numpy(), target + (1 - target) / 5)
-    met = true[true["place"] < probes].sort_values(["trial", "coded"])
-    limits = spark.sparkContext.broadcast([met["coded"].to_numpy()[met["trial"].to_numpy() == i] for i in range(len(own_ids))])
-
-    def deep(left: pd.DataFrame) -> pd.DataFrame:
-        _, wanted, place = trial.value
-        at = int(np.searchsorted(full, left["cell"].iloc[0]))
-        here = np.flatnonzero(place[:, at] < probes)
-        coded = np.sort(asymmetric(shared.value, left)(wanted[here]), axis=1)
-        out = [pd.DataFrame({"trial": i, "of": np.arange(len(limits.value[i])), "depth": np.searchsorted(c, limits.value[i] - 1e-9)}) for i, c in zip(here, coded, strict=True)]
-        return pd.concat(out) if out else pd.DataFrame({"trial": [], "of": [], "depth": []}).astype("int64")
-
-    depth = held.groupBy("cell", "part").applyInPandas(deep, "trial int, of int, depth long").groupBy("trial", "of").agg(F.sum("depth").alias("depth")).toPandas()
-    rerank = rerank_of(depth["depth"].to_numpy(), math.ceil(target * len(true)), 4 * k)
+    start = np.concatenate([[0], np.cumsum(parts)[:-1]])
+    bundle = (np.cumsum(np.repeat(counts["vectors"].to_numpy() / parts, parts)) // block).astype(int)  # parts of cells, by the block they go to
+    by_cell = lambda values: F.get(F.lit(np.bincount(full, values).astype(int).tolist()), F.col("cell"))
+    held = held.withColumn("place", (by_cell(start) + F.pmod(F.xxhash64("vec"), by_cell(parts))).cast("int"))
+    held = held.withColumn("bundle", F.get(F.lit(bundle.tolist()), F.col("place")))
+    probes, least = max(1, math.ceil(len(full) / first)), 8 * k
+
+    def wanted(b: pd.DataFrame) -> np.ndarray:
+        """(query, cell): the nearest cells of a query without a bound, else those that may hold a row within it."""
+        q, centres = matrix(b["vec"]), shared.value.centroids[full]
+        far = np.sqrt(squared(q, centres))
+        if "bound" not in b:
+            near = far.argsort(1, kind="stable")
+            short = (np.cumsum(size[near], axis=1) < (k + b["mine"].to_numpy())[:, None]).sum(1) + 1
+            return near.argsort(1) < np.clip(short, probes, len(full))[:, None]
+        slack = 1e-6 * (np.sqrt((q * q).sum(1))[:, None] + np.sqrt((centres * centres).sum(1))[None, :])
+        bound = b["bound"].to_numpy()[:, None] + slack
+        return ~((far - hi > bound) | (lo - far > bound))
 
     def visit(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
             if len(b):
-                near = squared(matrix(b["vec"]), shared.value.centroids[full]).argsort(1, kind="stable")
-                short = (np.cumsum(size[near], axis=1) < (k + b["mine"].to_numpy())[:, None]).sum(1) + 1
-                near = [x[:m] for x, m in zip(near, np.clip(short, probes, len(full)), strict=True)]
-                each = b.loc[b.index.repeat([parts[x].sum() for x in near])]
-                at = np.concatenate(near)
-                part = np.concatenate([np.arange(parts[x]) for x in at])
-                yield each.assign(cell=full[at.repeat(parts[at])].astype(np.int32), part=part.astype(np.int32))[["vec_id", "vec", "cell", "part", "turn"]]
+                cell_of = np.repeat(np.arange(len(full)), parts)
+                to = [np.unique(bundle[w[cell_of]]) for w in wanted(b)]
+                yield b.loc[b.index.repeat([len(x) for x in to])].assign(bundle=np.concatenate(to).astype(np.int32))
 
     def scan(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
-        """For each query the rows that the head of its list may take from this cell, in one row."""
+        """For each query the k nearest rows it measures in this block, with the numbers of vectors coded and measured."""
         out = []
-        if len(left) and len(right):
-            (ids, of), x, about = spread(left["ids"]), matrix(left["vec"]), asymmetric(shared.value, left)
-            for some in np.array_split(np.arange(len(right)), math.ceil(len(right) / 256)):
-                want = matrix(right["vec"].iloc[some])
-                for own, q, coded in zip(right["vec_id"].to_numpy()[some], want, about(want), strict=True):
-                    other = ids != own
-                    at = np.flatnonzero(np.bincount(of[other], minlength=len(x)))  # vectors with a row of another id
-                    seen = len(at)
-                    edge = np.partition(coded[at], rerank - 1)[rerank - 1] if seen > rerank else np.inf
-                    at = at[coded[at] <= edge]
-                    score = np.full(len(x), np.inf)
-                    score[at] = np.sqrt(((x[at] - q) ** 2).sum(1))
-                    row = np.flatnonzero(other & (score[of] < np.inf))
-                    tied = coded[of[row]] == edge
-                    row = np.concatenate([row[~tied], nearest(score[of], ids, row[tied], k)])  # of those that tie at the end only the nearest can be found
-                    out.append((own, seen, coded[of[row]].tobytes(), score[of[row]].tobytes(), ids[row].tobytes(), of[row].astype(np.int64).tobytes()))
-        return pd.DataFrame(out, columns=["query_id", "seen", "coded", "score", "ids", "of"])
+        if not len(left) or not len(right):
+            return pd.DataFrame(out, columns=["query_id", "seen", "measured", "score", "ids"])
+        left = left.sort_values("cell", kind="stable", ignore_index=True)
+        (ids, of), x, error, cell = spread(left["ids"]), matrix(left["vec"]), left["error"].to_numpy(), left["cell"].to_numpy()
+        code = np.frombuffer(b"".join(left["code"]), np.uint8).reshape(len(left), -1)
+        some, starts, counts = np.unique(cell, return_index=True, return_counts=True)
+        here = list(zip(np.searchsorted(full, some), starts, starts + counts, [asymmetric(shared.value, c, code[a : a + m]) for c, a, m in zip(some, starts, counts, strict=True)], strict=True))
+        ends = np.searchsorted(of, np.arange(len(x) + 1))
+        sole = np.diff(ends) == 1
+        for some in np.array_split(np.arange(len(right)), math.ceil(len(right) / 256)):
+            asks = right.iloc[some]
+            q, own, goes = matrix(asks["vec"]), asks["vec_id"].to_numpy(), wanted(asks)
+            coded = np.full((len(some), len(x)), np.inf)
+            loose = np.zeros((len(some), len(x)), bool)
+            for c, a, b, about in here:
+                to = np.flatnonzero(goes[:, c])
+                if len(to):
+                    coded[to, a:b], delta = about(q[to])
+                    if "bound" in asks:
+                        reach = asks["bound"].to_numpy()[to, None] + error[None, a:b]
+                        reach = reach + 1e-12 * (np.sqrt((q[to] ** 2).sum(1))[:, None] + np.sqrt((x[a:b] ** 2).sum(1))[None, :])
+                        loose[to, a:b] = ~(coded[to, a:b] - delta[:, None] > reach * reach)
+                    else:
+                        loose[to, a:b] = True
+            seen = goes[:, [c for c, *_ in here]] @ counts
+            for i in range(len(some)):
+                at = np.flatnonzero(loose[i])
+                at = at[~(sole[at] & (ids[ends[at]] == own[i]))]
+                if "bound" not in asks and len(at) > least:
+                    at = at[np.argpartition(coded[i, at], least)[:least]]
+                score = np.full(len(x), np.inf)
+                score[at] = np.sqrt(((x[at] - q[i]) ** 2).sum(1))
+                taken = np.zeros(len(x), bool)
+                taken[at] = True
+                row = nearest(score[of], ids, np.flatnonzero(taken[of] & (ids != own[i])), k)
+                out.append((own[i], int(seen[i]), len(at), score[of[row]], ids[row]))
+        return pd.DataFrame(out, columns=["query_id", "seen", "measured", "score", "ids"])
+
+    asked = rows.where(F.col("vec_id") % every == 0).groupBy("vec_id").agg(F.min("vec").alias("vec"), F.count(F.lit(1)).alias("mine"))
+    asked = scratch.save(asked, "asked")
+    turns = max(1, math.ceil(asked.count() / 4096))  # a block's queries in groups of bounded size
+    laid = held.select("vec", "ids", "cell", "code", "error", "bundle", F.explode(F.sequence(F.lit(0), F.lit(turns - 1))).alias("turn"))
+
+    def met(queries: DataFrame) -> DataFrame:
+        kept = [f"{f.name} {f.dataType.simpleString()}" for f in queries.schema]
+        sent = queries.mapInPandas(visit, ", ".join([*kept, "bundle int"])).withColumn("turn", F.pmod(F.xxhash64("vec_id"), F.lit(turns)).cast("int"))
+        return laid.groupBy("bundle", "turn").cogroup(sent.groupBy("bundle", "turn")).applyInPandas(scan, "query_id long, seen long, measured long, score array<double>, ids array<long>")
 
     def merge(group: pd.DataFrame) -> pd.DataFrame:
-        joined = lambda name, kind: np.concatenate([np.frombuffer(x, kind) for x in group[name]])
-        coded, score, ids = joined("coded", float), joined("score", float), joined("ids", np.int64)
-        _, first = np.unique(np.stack([np.repeat(np.arange(len(group)), [len(x) // 8 for x in group["of"]]), joined("of", np.int64)], 1), axis=0, return_index=True)  # rows of one vector count once
-        in_list = coded <= np.partition(coded[first], rerank - 1)[rerank - 1] if len(first) > rerank else np.ones(len(coded), bool)
-        at = nearest(score, ids, np.flatnonzero(in_list), k)
-        return pd.DataFrame({"query_id": group["query_id"].iloc[0], "rank": np.arange(1, len(at) + 1), "vec_id": ids[at], "score": score[at], "n_coded": int(group["seen"].sum()), "n_reranked": int(in_list[first].sum())})
+        score, ids = np.concatenate(group["score"].to_numpy()), np.concatenate(group["ids"].to_numpy())
+        at = nearest(score, ids, np.arange(len(ids)), k)
+        return pd.DataFrame({"query_id": group["query_id"].iloc[0], "rank": np.arange(1, len(at) + 1), "vec_id": ids[at], "score": score[at], "n_coded": int(group["seen"].sum()), "n_reranked": int(group["measured"].sum())})
 
-    asked = rows.where(F.col("vec_id") % every == 0).groupBy("vec_id").agg(F.min("vec").alias("vec"), F.count(F.lit(1)).alias("mine"))
-    turns = max(1, math.ceil(asked.count() * probes / len(full) / 4096))  # a cell's queries in groups of bounded size
-    asked = asked.withColumn("turn", F.pmod(F.xxhash64("vec_id"), F.lit(turns)).cast("int")).mapInPandas(visit, "vec_id long, vec array<double>, cell int, part int, turn int")
-    laid = held.withColumn("turn", F.explode(F.sequence(F.lit(0), F.lit(turns - 1))))
-    found = laid.groupBy("cell", "part", "turn").cogroup(asked.groupBy("cell", "part", "turn")).applyInPandas(scan, "query_id long, seen long, coded binary, score binary, ids binary, of binary")
-    return found.groupBy("query_id").applyInPandas(merge, "query_id long, rank int, vec_id long, score double, n_coded long, n_reranked long")
+    bounds = met(asked).groupBy("query_id").agg(F.get(F.sort_array(F.flatten(F.collect_list("score"))), k - 1).alias("bound"))
+    bounds = asked.join(bounds.withColumnRenamed("query_id", "vec_id"), "vec_id", "left").withColumn("bound", F.coalesce("bound", F.lit(float("inf"))))
+    return met(scratch.save(bounds, "bounds")).groupBy("query_id").applyInPandas(merge, "query_id long, rank int, vec_id long, score double, n_coded long, n_reranked long")

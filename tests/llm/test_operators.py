@@ -256,6 +256,23 @@ def test_inverted_file_with_equal_vectors(spark):
     assert hot > 12 and hits / (10 * len(asked)) >= 0.9
 
 
+def test_inverted_file_is_exact_on_rows_unlike_each_other(spark):
+    rnd = np.random.default_rng(8)
+    n = 3000
+    tables = {
+        "queries far from all rows": np.where((np.arange(n) % 100 == 0)[:, None], rnd.normal(size=(n, 8)) + 40, rnd.normal(size=(n, 8))),
+        "scales": rnd.normal(size=(n, 8)) * 10 ** rnd.uniform(-4, 4, (n, 1)),
+        "one far centre": 1e5 + rnd.normal(size=(n, 8)),
+    }
+    for name, x in tables.items():
+        got = defaultdict(list)
+        for r in ann.search(spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>"), 100, 10).orderBy("query_id", "rank").collect():
+            got[r.query_id].append(r.vec_id)
+        for q in range(0, n, 100):
+            far = np.sqrt(((x - x[q]) ** 2).sum(1))
+            assert got[q] == [i for i in np.lexsort((np.arange(n), far)).tolist() if i != q][:10], name
+
+
 def test_packing(spark):
     docs = awkward(spark)
     path = packing.vocabulary()
