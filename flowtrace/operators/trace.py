@@ -113,17 +113,19 @@ def trace_packed(net: Network, targets: Sequence[str] | DataFrame, direction: st
     return codec.decode(trace(small, targets, direction, **options).states, numbers)
 
 
-def trace_paths(net: Network, target: str, direction: str = "up", max_paths: int = 10_000, scratch: Scratch | None = None) -> DataFrame:
+def trace_paths(net: Network, target: str, direction: str = "up", max_paths: int | None = None, scratch: Scratch | None = None) -> DataFrame:
     """The literal form: (target, path, n_combos, status) for every path looked at, `kept`, `empty` or `loop`.
 
     A path may repeat its end at once (a creation edge), but not come back to a system after another. All open paths of a
-    length go forward together; more than ``max_paths`` of them is an error.
+    length go forward together, as rows, however many there are; only a caller who sets ``max_paths`` gets an error for more. What is carried is
+    looked up among the facts of the target's combinations, as no other can enter later.
     """
     dims = list(net.dims)
     scratch = scratch or Scratch(net.combos().sparkSession)
-    facts = scratch.save(net.oriented(direction), "facts", release=False)
-    pairs = facts.select("node", "next").distinct()
-    opened = scratch.save(facts.where(F.col("node") == target).select(F.array(F.lit(target)).alias("path"), *dims).distinct(), "p0", release=False)
+    every = net.oriented(direction)
+    pairs = scratch.save(every.select("node", "next").distinct(), "pairs", release=False)
+    opened = scratch.save(every.where(F.col("node") == target).select(F.array(F.lit(target)).alias("path"), *dims).distinct(), "p0", release=False)
+    facts = scratch.save(every.join(opened.select(*dims).distinct(), dims, "left_semi"), "facts", release=False)
     out, k = opened.select("path").distinct().withColumn("status", F.lit("kept")).withColumn("n_combos", F.lit(opened.count())), 0
     while not opened.isEmpty():
         k += 1
@@ -132,8 +134,7 @@ def trace_paths(net: Network, target: str, direction: str = "up", max_paths: int
         times = F.size(F.filter("path", lambda x: x == F.col("next")))
         loops = (times > 0) & ((F.col("node") != F.col("next")) | (times > 1))
         tried = scratch.save(tried.withColumn("loop", loops), f"t{k}", release=False)
-        n = tried.where("not loop").count()
-        if n > max_paths:
+        if max_paths is not None and (n := tried.where("not loop").count()) > max_paths:
             raise ValueError(f"{n} open paths; the limit is {max_paths}")
         carried = opened.withColumn("node", F.element_at("path", -1)).join(tried.where("not loop"), ["path", "node"]).join(facts, ["node", "next", *dims], "left_semi")
         opened = scratch.save(carried.select(F.concat("path", F.array("next")).alias("path"), *dims), f"p{k}", release=False)
