@@ -2,11 +2,13 @@
 
 A flow carries boundary groups; a group has concepts (each with a treatment) and boundary sets (each naming elements of some
 boundary dimensions). ``combos`` is the fact table all questions run on: (src, dst, one leaf column a dimension). It is
-either given or expanded from the groups, once per taxonomy version.
+given, lowered from ``stored`` (the same columns, with elements of any level) or expanded from the groups, once per taxonomy version.
+Traces, counts of combinations and failing systems are taken from ``stored`` without lowering all of it.
 """
 
 from __future__ import annotations
 
+from collections.abc import Sequence
 from dataclasses import dataclass, replace
 
 from pyspark.sql import DataFrame
@@ -28,10 +30,26 @@ class Network:
     facts: DataFrame | None = None
     missing: str = "all"
     version: int = 1
+    stored: DataFrame | None = None
 
     def combos(self) -> DataFrame:
+        if self.facts is None and self.stored is not None:
+            return lowered(self.stored, self.elements, self.dims)
         return self.facts if self.facts is not None else expand(self)
 
+    def known(self) -> DataFrame:
+        """Rows of ``stored`` that stand for a combination: the taxonomy has every element."""
+        rows, leaf = self.stored.select("src", "dst", *self.dims), taxonomy.leaves(self.elements)
+        for d in self.dims:
+            rows = rows.join(leaf.where(F.col("dim") == d).select(F.col("element_id").alias(d)).distinct(), d, "left_semi")
+        return rows.select("src", "dst", *self.dims)
+
+    def only(self, *dims: str) -> Network:
+        """The network as these dimensions alone show it."""
+        if self.facts is None and self.stored is not None:
+            return Network(dims, self.elements, self.systems, stored=self.known().select("src", "dst", *dims).distinct())
+        return Network(dims, systems=self.systems, facts=self.combos().select("src", "dst", *dims).distinct())
+
     def created(self) -> DataFrame:
         """(system_id, dims) on reflexive edges."""
         return self.combos().where("src = dst").select(F.col("src").alias("system_id"), *self.dims)
@@ -55,6 +73,8 @@ class Network:
         return listed.unionByName(named.join(listed, "system_id", "left_anti").withColumn("node_type", F.lit(None).cast("string")))
 
     def edges(self) -> DataFrame:
+        if self.facts is None and self.stored is not None:
+            return self.known().select("src", "dst").distinct()
         source = self.flows if self.flows is not None and self.facts is None else self.facts
         return source.select("src", "dst").distinct()
 
@@ -68,6 +88,15 @@ class Network:
         return self.combos().select(F.col(near).alias("node"), F.col(far).alias("next"), *self.dims)
 
 
+def lowered(rows: DataFrame, elements: DataFrame, dims: Sequence[str]) -> DataFrame:
+    """Rows with every dimension lowered to its leaves."""
+    leaf, rest = taxonomy.leaves(elements), [c for c in rows.columns if c not in dims]
+    for d in dims:
+        of = leaf.where(F.col("dim") == d).select(F.col("element_id").alias(d), F.col("leaf_id").alias(f"leaf_{d}"))
+        rows = rows.join(of, d).drop(d).withColumnRenamed(f"leaf_{d}", d)
+    return rows.select(*rest, *dims).distinct()
+
+
 def from_nested(docs: DataFrame) -> dict[str, DataFrame]:
     """Group documents (group_id, concepts array<struct<element_id,treatment>>, sets array<map<string,array<string>>>) as flat tables."""
     concepts = docs.select("group_id", F.inline("concepts")).select("group_id", "element_id", "treatment")

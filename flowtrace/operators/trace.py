@@ -4,7 +4,8 @@ The carried set of a path is the intersection of what its edges carry; it is not
 and a walk that carries a combination contains a simple path that does. So traced systems are reachability per combination:
 states (target, system, combination), grown set at a time. An equi-join on (system, combination) is the intersection.
 
-Before the rounds the facts are cut down to the combinations of the seed, as no other can enter later.
+Before the rounds the facts are cut down to the combinations of the seed, as no other can enter later. Facts stored by elements are
+not lowered: a round joins the newest states on all elements that stand over them, and only states are leaf combinations.
 """
 
 from __future__ import annotations
@@ -16,7 +17,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from flowtrace.functions.codec import Codec, numbered
-from flowtrace.operators.network import Network
+from flowtrace.operators import taxonomy
+from flowtrace.operators.network import Network, lowered
 from flowtrace.plans.fixpoint import Rounds, fixpoint
 from flowtrace.plans.scratch import Scratch
 
@@ -61,29 +63,56 @@ class TraceResult:
         return by.select("target", "system_id", F.col("m.node").alias("via"), F.col("m.hop").alias("hop"))
 
 
+def oriented(rows: DataFrame, dims: Sequence[str], direction: str, *more) -> DataFrame:
+    """Rows (src, dst, dims) as (node, next, dims)."""
+    near, far = {"up": ("dst", "src"), "down": ("src", "dst")}[direction]
+    return rows.select(F.col(near).alias("node"), F.col(far).alias("next"), *dims, *more)
+
+
 def seeds(net: Network, targets: Sequence[str] | DataFrame, direction: str = "up", include_self: bool = True) -> DataFrame:
     """(target, dims): what the edges at each target carry, its reflexive edge included or not."""
-    facts = net.oriented(direction)
+    raw = net.facts is None and net.stored is not None
+    facts = oriented(net.stored, net.dims, direction) if raw else net.oriented(direction)
     at = facts.where(F.col("node").isin(list(targets))) if not isinstance(targets, DataFrame) else facts.join(targets.select(F.col("system_id").alias("node")).distinct(), "node", "left_semi")
     if not include_self:
         at = at.where("node <> next")
-    return at.select(F.col("node").alias("target"), *net.dims).distinct()
+    at = at.select(F.col("node").alias("target"), *net.dims).distinct()
+    return lowered(at, net.elements, net.dims) if raw else at
+
+
+def standing_over(combos: DataFrame, elements: DataFrame, dims: Sequence[str]) -> DataFrame:
+    """(dims, one column ``over_<dim>`` a dimension): leaf combinations with all element combinations that contain them."""
+    leaf = taxonomy.leaves(elements)
+    for d in dims:
+        combos = combos.join(leaf.where(F.col("dim") == d).select(F.col("leaf_id").alias(d), F.col("element_id").alias(f"over_{d}")).distinct(), d)
+    return combos.select(*dims, *[f"over_{d}" for d in dims])
 
 
 def trace(net: Network, targets: Sequence[str] | DataFrame, direction: str = "up", *, seed: DataFrame | None = None, keep: DataFrame | None = None, include_self: bool = True, max_hops: int | None = None, stop_at_origin: bool = False, scratch: Scratch | None = None) -> TraceResult:
     """``seed`` (dims): only these combinations are traced. ``keep`` (src, dst): only these flows are, with all they carry."""
     dims = list(net.dims)
-    scratch = scratch or Scratch(net.combos().sparkSession)
+    scratch = scratch or Scratch((net.stored if net.facts is None and net.stored is not None else net.combos()).sparkSession)
     if keep is not None:
-        net = Network(net.dims, net.elements, net.systems, facts=net.combos().join(keep.select("src", "dst").distinct(), ["src", "dst"], "left_semi"))
+        kept, raw = keep.select("src", "dst").distinct(), net.facts is None and net.stored is not None
+        rows = (net.stored if raw else net.combos()).join(kept, ["src", "dst"], "left_semi")
+        net = Network(net.dims, net.elements, net.systems, **{"stored" if raw else "facts": rows})
     start = seeds(net, targets, direction, include_self)
     if seed is not None:
         start = start.join(seed.select(*dims).distinct(), dims, "left_semi")
     start = scratch.save(start, "seed", release=False)
-    facts = scratch.save(net.oriented(direction).join(start.select(*dims).distinct(), dims, "left_semi"), "facts", release=False)
+    if net.facts is None and net.stored is not None:
+        over = standing_over(start.select(*dims).distinct(), net.elements, dims)
+        over = scratch.save(over.join(net.stored.select(*[F.col(d).alias(f"over_{d}") for d in dims]).distinct(), [f"over_{d}" for d in dims], "left_semi"), "over", release=False)
+        stored = oriented(net.stored, [], direction, *[F.col(d).alias(f"over_{d}") for d in dims])
+        stored = scratch.save(stored.join(over.select(*[f"over_{d}" for d in dims]).distinct(), [f"over_{d}" for d in dims], "left_semi").distinct(), "facts", release=False)
+        facts = stored.join(over, [f"over_{d}" for d in dims]).select("node", "next", *dims).distinct()
+    else:
+        over, facts = None, scratch.save(net.oriented(direction).join(start.select(*dims).distinct(), dims, "left_semi"), "facts", release=False)
 
     def step(newest: DataFrame) -> DataFrame:
         at = newest.select("target", F.col("system_id").alias("node"), *dims)
+        if over is not None:
+            return at.join(over, dims).join(stored, ["node", *[f"over_{d}" for d in dims]]).select("target", F.col("next").alias("system_id"), *dims)
         return at.join(facts, ["node", *dims]).select("target", F.col("next").alias("system_id"), *dims)
 
     def stop(newest: DataFrame) -> bool:
@@ -180,17 +209,6 @@ def trace_laminar(net: Network, elements: DataFrame, targets: Sequence[str], dir
     return fixpoint(first, step, ["target", "system_id", *dims], scratch).states.select("target", "system_id", *dims)
 
 
-def lowered(rows: DataFrame, elements: DataFrame, dims: Sequence[str]) -> DataFrame:
-    """Rows with every dimension lowered to its leaves."""
-    from flowtrace.operators import taxonomy
-
-    leaf, rest = taxonomy.leaves(elements), [c for c in rows.columns if c not in dims]
-    for d in dims:
-        of = leaf.where(F.col("dim") == d).select(F.col("element_id").alias(d), F.col("leaf_id").alias(f"leaf_{d}"))
-        rows = rows.join(of, d).drop(d).withColumnRenamed(f"leaf_{d}", d)
-    return rows.select(*rest, *dims).distinct()
-
-
 def retirement_impact(net: Network, system: str, scratch: Scratch | None = None) -> DataFrame:
     """(system_id, n_lost_combos, n_still_fed_combos, fully_lost) of systems downstream of ``system``.
 

@@ -114,13 +114,11 @@ def relay_fine(spark: SparkSession, d: str) -> Network:
 
 
 def relay_mixed(spark: SparkSession, d: str, lower: bool = True) -> Network:
-    """Flag-R lines carry the coarse concept, others the leaf; product is a segment. ``lower``: as leaves."""
-    from flowtrace.operators.trace import lowered
-
+    """Flag-R lines carry the coarse concept, others the leaf; product is a segment. ``lower``: they stand for their leaves."""
     concept = F.when(F.col("flag") == "R", F.col("p_type")).otherwise(F.col("concept"))
     facts = _relay(lines(spark, d), concept).select("src", "dst", *DIMS).distinct()
     tx = elements(spark, d)
-    return Network(DIMS, tx, facts=lowered(facts, tx, DIMS) if lower else facts)
+    return Network(DIMS, tx, stored=facts) if lower else Network(DIMS, tx, facts=facts)
 
 
 def _sql_relay(concept: str) -> str:

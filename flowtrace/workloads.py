@@ -35,6 +35,8 @@ def saved(net: Network) -> Network:
     """The network with its facts written once, for queries that read them several times."""
     from dataclasses import replace
 
+    if net.facts is None and net.stored is not None:
+        return replace(net, stored=Scratch(net.stored.sparkSession).save(net.stored, "stored", release=False))
     facts = net.combos()
     return replace(net, facts=Scratch(facts.sparkSession).save(facts, "facts", release=False))
 
