@@ -23,7 +23,7 @@ def reach(net: Network, targets: Sequence[str], direction: str = "up") -> DataFr
 def trace_concept_only(net: Network, targets: Sequence[str], direction: str = "up") -> TraceResult:
     """Boundaries ignored: only the concept must survive."""
     c = net.dims[0]
-    return trace(Network((c,), facts=net.combos().select("src", "dst", c).distinct()), targets, direction)
+    return trace(net.only(c), targets, direction)
 
 
 def trace_flat(elements_net: Network, targets: Sequence[str], direction: str = "up") -> TraceResult:

@@ -521,7 +521,7 @@ def _contrasts(s: SparkSession, d: str) -> DataFrame:
     net = saved(R.relay_mixed(s, d))
     truth = trace.trace(net, ["S3"]).states
     key = ["target", "system_id"]
-    found = {"topology": baselines.reach(net, ["S3"]), "concept_only": baselines.trace_concept_only(net, ["S3"]).states, "flat": baselines.trace_flat(_flat(s, d), ["S3"]).states}
+    found = {"topology": baselines.reach(net, ["S3"]), "concept_only": baselines.trace_concept_only(net, ["S3"]).states, "flat": baselines.trace_flat(Network(net.dims, facts=net.stored), ["S3"]).states}
     out = None
     for name, rows in found.items():
         row = reports.recall(rows, truth, key, name)

@@ -31,6 +31,7 @@ def test_traces(mixed):
         same(got.states, want.states, "target", "system_id", "p", "q", "hop")
         same(got.nodes(), want.nodes(), "target", "system_id", "n_combos", "is_creator", "is_terminal")
         same(got.edges(), want.edges(), "target", "src", "dst", "n_combos")
+    same(*[baselines.trace_concept_only(n, ["C"]).states for n in mixed], "target", "system_id", "p")
     same(*[baselines.reach(n, ["C"]) for n in mixed], "target", "system_id")
 
 
