@@ -11,7 +11,7 @@ from __future__ import annotations
 from collections.abc import Sequence
 from dataclasses import dataclass, replace
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from flowtrace.operators import taxonomy
@@ -97,6 +97,37 @@ def lowered(rows: DataFrame, elements: DataFrame, dims: Sequence[str]) -> DataFr
     return rows.select(*rest, *dims).distinct()
 
 
+def edge_counts(net: Network) -> DataFrame:
+    """(src, dst, n_combos, n_concepts): distinct leaf combinations and first-dimension leaves by edge.
+
+    From ``stored``, an element is lowered only on edges that also carry one above or below it; any other stands apart from all the edge's elements
+    and counts with as many leaves as it has. All steps after one shuffle by edge stay in its partitions.
+    """
+    concept = net.dims[0]
+    if net.facts is not None or net.stored is None or not taxonomy.is_forest(net.elements):
+        return net.combos().groupBy("src", "dst").agg(F.count(F.lit(1)).alias("n_combos"), F.countDistinct(concept).alias("n_concepts"))
+    tx, scratch = net.elements, Scratch(net.stored.sparkSession)
+    leaf = taxonomy.leaves(tx).distinct().groupBy("dim", "element_id").agg(F.count(F.lit(1)).alias("n"), F.collect_list("leaf_id").alias("leaves"))
+    above = taxonomy.closure(tx).where(F.col("ancestor_id") != F.col("element_id")).groupBy("dim", "element_id").agg(F.collect_set("ancestor_id").alias("above"))
+    kin = scratch.save(leaf.join(above, ["dim", "element_id"], "left").withColumn("above", F.coalesce("above", F.array().cast("array<string>"))), "kin", release=False)
+    rows, by = net.stored.select("src", "dst", *net.dims).repartition("src", "dst"), Window.partitionBy("src", "dst")
+    for d in net.dims:
+        rows = rows.join(kin.where(F.col("dim") == d).select(F.col("element_id").alias(d), F.col("above").alias(f"above_{d}"), (F.col("leaves") != F.array("element_id")).alias(f"inner_{d}")), d)
+    rows = rows.withColumns({f"has_above_{d}": F.flatten(F.collect_set(f"above_{d}").over(by)) for d in net.dims} | {f"has_{d}": F.collect_set(F.when(F.col(f"inner_{d}"), F.col(d))).over(by) for d in net.dims})
+    meets = {d: F.col(f"inner_{d}") & (F.array_contains(f"has_above_{d}", F.col(d)) | F.coalesce(F.arrays_overlap(f"above_{d}", f"has_{d}"), F.lit(False))) for d in net.dims}
+    rows = rows.select("src", "dst", *net.dims, *[meets[d].alias(f"meets_{d}") for d in net.dims])
+    for d in net.dims:
+        rows = rows.join(kin.where(F.col("dim") == d).select(F.col("element_id").alias(d), F.col("n").alias(f"n_{d}"), "leaves"), d)
+        low = F.explode(F.when(F.col(f"meets_{d}"), F.col("leaves")).otherwise(F.array(d))).alias("low")
+        rows = rows.select("*", low).withColumn(f"n_{d}", F.when(F.col(f"meets_{d}"), 1).otherwise(F.col(f"n_{d}"))).drop(d, "leaves", f"meets_{d}").withColumnRenamed("low", d)
+    rows = rows.groupBy("src", "dst", *net.dims).agg(*[F.first(f"n_{d}").alias(f"n_{d}") for d in net.dims])
+    every = F.lit(1)
+    for d in net.dims:
+        every = every * F.col(f"n_{d}")
+    rows = rows.groupBy("src", "dst", concept).agg(F.sum(every).alias("n"), F.first(f"n_{concept}").alias("c"))
+    return rows.groupBy("src", "dst").agg(F.sum("n").alias("n_combos"), F.sum("c").alias("n_concepts"))
+
+
 def from_nested(docs: DataFrame) -> dict[str, DataFrame]:
     """Group documents (group_id, concepts array<struct<element_id,treatment>>, sets array<map<string,array<string>>>) as flat tables."""
     concepts = docs.select("group_id", F.inline("concepts")).select("group_id", "element_id", "treatment")

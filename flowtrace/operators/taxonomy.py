@@ -46,6 +46,11 @@ def closure(tx: DataFrame) -> DataFrame:
     return _CLOSURES[tx]
 
 
+def is_forest(tx: DataFrame) -> bool:
+    """No element has two parents, so that two elements are nested or share no leaf."""
+    return tx.groupBy("dim", "element_id").agg(F.countDistinct("parent_id").alias("n")).where("n > 1").isEmpty()
+
+
 def childless(tx: DataFrame) -> DataFrame:
     parents = tx.where("parent_id is not null").select("dim", F.col("parent_id").alias("element_id")).distinct()
     return tx.join(parents, ["dim", "element_id"], "left_anti")

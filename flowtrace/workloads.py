@@ -108,7 +108,7 @@ add("tax_retire", lambda s, d: longs(taxonomy.retire(R.elements(s, d), ["ASIA",
 L = f"WITH {R.SQL_LADDER}"
 add("combos_ladder", lambda s, d: R.ladder(s, d).combos().groupBy("src", "dst").agg(F.count(F.lit(1)).alias("n_combos")), f"{L} SELECT src, dst, count(*) n_combos FROM facts GROUP BY ALL")
 MIX = f"WITH {R.SQL_RELAY_MIXED}"
-add("combos_relay_mixed", lambda s, d: R.relay_mixed(s, d).combos().groupBy("src", "dst").agg(F.count(F.lit(1)).alias("n_combos"), F.countDistinct("concept").alias("n_concepts")), f"{MIX} SELECT src, dst, count(*) n_combos, count(DISTINCT concept) n_concepts FROM facts GROUP BY ALL")
+add("combos_relay_mixed", lambda s, d: network.edge_counts(R.relay_mixed(s, d)), f"{MIX} SELECT src, dst, count(*) n_combos, count(DISTINCT concept) n_concepts FROM facts GROUP BY ALL")
 add("combos_missing_all", lambda s, d: R.copies(s, d, "all").combos(), f"WITH {R.SQL_COPIES_ALL} SELECT src, dst, lang, quality FROM facts")
 add("combos_missing_none", lambda s, d: R.copies(s, d, "none").combos(), f"WITH {R.SQL_COPIES_NONE} SELECT src, dst, lang, quality FROM facts")
 

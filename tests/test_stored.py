@@ -4,7 +4,7 @@ import random
 from dataclasses import replace
 
 import pytest
-from flowtrace.operators import baselines, taxonomy, trace
+from flowtrace.operators import baselines, network, taxonomy, trace
 from flowtrace.operators.network import Network
 
 
@@ -25,6 +25,10 @@ def same(a, b, *cols):
     assert got == want and want
 
 
+def test_counts(mixed):
+    same(network.edge_counts(mixed[0]), network.edge_counts(mixed[1]), "src", "dst", "n_combos", "n_concepts")
+
+
 def test_traces(mixed):
     for way in ("up", "down"):
         got, want = (trace.trace(n, ["C", "S1"], way) for n in mixed)
@@ -37,4 +41,4 @@ def test_traces(mixed):
 
 def test_mixed_traces_are_not_lowered_first(mixed, monkeypatch):
     monkeypatch.setattr(Network, "combos", lambda self: pytest.fail("all facts were lowered"))
-    assert trace.trace(mixed[0], ["C"]).states.count()
+    assert trace.trace(mixed[0], ["C"]).states.count() and network.edge_counts(mixed[0]).count()
