@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from flowtrace.operators.network import Network
 from flowtrace.operators.trace import TraceResult, trace
-from flowtrace.operators.validate import validate
+from flowtrace.operators.validate import failing, validate
 from flowtrace.plans.fixpoint import fixpoint
 from flowtrace.plans.scratch import Scratch
 
@@ -57,8 +57,7 @@ def validate_marginal(net: Network) -> DataFrame:
     """(system_id, status): every dimension tested apart, so combinations across are missed."""
     out = net.nodes().select("system_id")
     for d in net.dims:
-        sent = net.sent().select("system_id", d).distinct()
-        bad = sent.join(net.covered().select("system_id", d).distinct(), ["system_id", d], "left_anti").select("system_id").distinct().withColumn(f"bad_{d}", F.lit(True))
+        bad = failing(net.only(d)).withColumn(f"bad_{d}", F.lit(True))
         out = out.join(bad, "system_id", "left")
     fails = F.coalesce(*[F.col(f"bad_{d}") for d in net.dims], F.lit(False))
     return out.select("system_id", F.when(fails, "fail").otherwise("pass").alias("status"))

@@ -4,10 +4,12 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from flowtrace.operators.network import Network
+from flowtrace.operators import taxonomy
+from flowtrace.operators.network import Network, lowered
+from flowtrace.plans.scratch import Scratch
 
 
 def _scope(rows: DataFrame, systems: Sequence[str] | DataFrame | None) -> DataFrame:
@@ -42,6 +44,37 @@ def validate(net: Network, systems: Sequence[str] | DataFrame | None = None, flo
     return out.select("system_id", F.coalesce("s", F.lit(0)).cast("long").alias("n_sent"), n.alias("n_unexplained"), F.when(n == 0, "pass").otherwise("fail").alias("status"))
 
 
+def failing(net: Network) -> DataFrame:
+    """(system_id): systems with something unexplained, from rows as stored.
+
+    In a tree two elements are nested or apart, so rows meet where each dimension has one over the other; lifted to the elements above, they
+    then share a key on which, dimension by dimension, one of both is not lifted. A sent row is explained if one covered row contains it, and a system
+    fails if a sent row meets none. Only the rows left, of systems not failed by then, are lowered to leaves and compared there.
+    """
+    if net.facts is not None or net.stored is None or not taxonomy.is_forest(net.elements):
+        return unexplained(net).select("system_id").distinct()
+    dims, rows, scratch = list(net.dims), net.known(), Scratch(net.stored.sparkSession)
+    ends = F.array(F.struct(F.col("src").alias("system_id"), (F.col("src") != F.col("dst")).alias("sent")), F.struct(F.col("dst").alias("system_id"), F.lit(False).alias("sent")))
+    ends = rows.select(F.explode(F.when(F.col("src") == F.col("dst"), F.slice(ends, 2, 1)).otherwise(ends)).alias("e"), *dims).select("e.*", *dims)
+    ends = ends.repartition("system_id").distinct()  # what follows stays in a system's partition
+    lifts, up = F.lit(0), taxonomy.closure(net.elements).select("dim", "element_id", "ancestor_id").distinct()
+    for i, d in enumerate(dims):
+        used = net.stored.select(F.col(d).alias("ancestor_id")).distinct()
+        to = scratch.save(up.where(F.col("dim") == d).join(used, "ancestor_id", "left_semi").select(F.col("element_id").alias(d), F.col("ancestor_id").alias(f"up_{d}")), f"up_{d}", release=False)
+        ends, lifts = ends.join(to, d), lifts.bitwiseOR(F.when(F.col(d) == F.col(f"up_{d}"), 0).otherwise(1 << i))
+    ends = ends.withColumn("lifts", lifts)
+    others = F.collect_set(F.when(~F.col("sent"), F.col("lifts"))).over(Window.partitionBy("system_id", *[f"up_{d}" for d in dims]))
+    met = ends.withColumn("others", others).where("sent").groupBy("system_id", *dims)
+    met = met.agg(F.max(F.array_contains("others", 0)).alias("inside"), F.max(F.exists("others", lambda x: x.bitwiseAND(F.col("lifts")) == 0)).alias("meets")).where("not inside")
+    failed = F.max(~F.col("meets")).over(Window.partitionBy("system_id"))
+    met = met.withColumn("failed", failed).select("system_id", "failed", *[F.when(~F.col("failed"), F.col(d)).alias(d) for d in dims]).distinct()
+    met = scratch.save(met, "met", release=False)
+    left = met.where("not failed").select("system_id", *dims)
+    covered = rows.select(F.col("dst").alias("system_id"), *dims).join(left.select("system_id").distinct(), "system_id", "left_semi")
+    bad = lowered(left, net.elements, dims).join(lowered(covered, net.elements, dims), ["system_id", *dims], "left_anti")
+    return met.where("failed").select("system_id").union(bad.select("system_id")).distinct()
+
+
 def explained_share(net: Network) -> DataFrame:
     """(system_id, n_sent, n_explained): explained share as two whole numbers."""
     return validate(net).where("n_sent > 0").select("system_id", "n_sent", (F.col("n_sent") - F.col("n_unexplained")).alias("n_explained"))

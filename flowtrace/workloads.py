@@ -557,10 +557,11 @@ pw AS (SELECT DISTINCT dst node, src nxt FROM facts WHERE dst = 'N3' UNION SELEC
 
 def _validation_recall(s: SparkSession, d: str) -> DataFrame:
     """Failing systems by the dimension-wise and the hierarchy-blind check, against the whole check."""
-    net, failed = saved(R.relay_mixed(s, d)), "status = 'fail'"
-    truth = validate.validate(net).where(failed)
-    out = reports.recall(baselines.validate_marginal(net).where(failed), truth, ["system_id"], "marginal")
-    return out.unionByName(reports.recall(baselines.validate_flat(_flat(s, d)).where(failed), truth, ["system_id"], "flat"))
+    net, scratch = saved(R.relay_mixed(s, d)), Scratch(s)
+    truth = scratch.save(validate.failing(net), "truth")
+    marginal = baselines.validate_marginal(net).where("status = 'fail'").select("system_id")
+    out = reports.recall(scratch.save(marginal, "marginal"), truth, ["system_id"], "marginal")
+    return out.unionByName(reports.recall(scratch.save(validate.failing(Network(net.dims, facts=net.stored)), "flat"), truth, ["system_id"], "flat"))
 
 
 def _failing(facts: str, dims: str = C3) -> str:

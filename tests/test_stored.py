@@ -4,7 +4,7 @@ import random
 from dataclasses import replace
 
 import pytest
-from flowtrace.operators import baselines, network, taxonomy, trace
+from flowtrace.operators import baselines, network, taxonomy, trace, validate
 from flowtrace.operators.network import Network
 
 
@@ -39,6 +39,12 @@ def test_traces(mixed):
     same(*[baselines.reach(n, ["C"]) for n in mixed], "target", "system_id")
 
 
+def test_failing_systems(mixed):
+    same(validate.failing(mixed[0]), validate.validate(mixed[1]).where("status = 'fail'"), "system_id")
+    same(baselines.validate_marginal(mixed[0]), baselines.validate_marginal(mixed[1]), "system_id", "status")
+    assert "D" in {r[0] for r in mixed[0].nodes().join(validate.failing(mixed[0]), "system_id", "left_semi").collect()}
+
+
 def test_mixed_traces_are_not_lowered_first(mixed, monkeypatch):
     monkeypatch.setattr(Network, "combos", lambda self: pytest.fail("all facts were lowered"))
-    assert trace.trace(mixed[0], ["C"]).states.count() and network.edge_counts(mixed[0]).count()
+    assert trace.trace(mixed[0], ["C"]).states.count() and network.edge_counts(mixed[0]).count() and validate.failing(mixed[0]).count()
