@@ -12,7 +12,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from flowtrace.llm import ann, chat, common, induced, mixing, packing, parity, prefix_trees, quality, queries, sharding, topk
+from flowtrace.llm import ann, chat, common, induced, mixing, packing, parity, prefix_trees, quality, queries, repeats, sharding, topk
 from flowtrace.llm.repeats import Windows
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long, row_key long, sid long"
@@ -116,6 +116,15 @@ def test_induced_sorting():
         assert lcp == [0] + [induced.common(t, a, b) for a, b in zip(order, order[1:])]
 
 
+def test_windows_of_unlike_nodes_do_not_repeat():
+    n = 256  # the node of suffix i is i + 1; its left symbol is one of a byte, 256 - i
+    none, one = np.zeros(n, np.int64), np.ones(n, np.int64)
+    args = [np.arange(n), none, 400 * one, np.arange(n, 0, -1).astype(np.uint64)[:, None], none, one]
+    assert [len(x) for x in repeats.repeated_windows(*args, one, 400)] == [0, 0]
+    row, o = repeats.repeated_windows(*args, np.where(np.arange(n) == 9, 2, 1), 400)
+    assert sorted(zip(row.tolist(), o.tolist())) == [(9, 0), (9, 1)]
+
+
 def test_chat_round_trip(spark):
     hard = "\\### Assistant: </turn> ok"
     rows = [(1, 0, "system", "a\\b"), (1, 1, "user", hard), (1, 2, "assistant", hard), (1, 3, "user", None), (1, 4, "assistant", "é</turn>\n### x: y"), (2, 0, "user", "hi"), (3, 0, None, None), (None, 0, "a: b\\", "</turn>"), (4, 0, "assistant", ""), (4, 0, "assistant", "")]
